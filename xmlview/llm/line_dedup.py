@@ -254,7 +254,7 @@ def remove(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     id_ = f"c{names.index('doc_id')}"
     gone = duplicates(docs, threshold).groupBy("doc_id").agg(F.collect_list("line_no").alias("gone"))
     joined = plain.join(gone.withColumnRenamed("doc_id", "gone_id"), plain[id_].cast("bigint") == F.col("gone_id"), "left")
-    at, where = names.index("text"), len(names) + 1
+    at, where, places = names.index("text"), len(names) + 1, plain.columns
     chars = names.index("n_chars") if "n_chars" in names else None
 
     def rebuild(batches):
@@ -268,10 +268,10 @@ def remove(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
                     keep[i] = bool(held[i].strip())
                     if sizes is not None:
                         sizes[i] = len(held[i])
-            own = list(b.columns[: len(names)])
+            own = list(b.columns[: len(places)])
             own[at] = pa.array(held, b.schema.field(at).type)
             if sizes is not None:
                 own[chars] = pa.array(sizes, b.schema.field(chars).type)
-            yield pa.RecordBatch.from_arrays(own, names=plain.columns).filter(pa.array(keep))
+            yield pa.RecordBatch.from_arrays(own, names=places).filter(pa.array(keep))
 
     return joined.mapInArrow(rebuild, plain.schema).toDF(*names)
