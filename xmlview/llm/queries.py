@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import decontaminate, line_dedup, ngram_join, sentencepiece_scan, toxicity
+from . import decontaminate, line_dedup, lm_score, ngram_join, sentencepiece_scan, substring_dedup, toxicity
 from .frames import table
 
 
@@ -12,6 +12,14 @@ def op1_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sentencepiece_scan.encode(table(spark, sf_dir, "documents"))
 
 
+def op2_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring_dedup.repeats(table(spark, sf_dir, "documents"))
+
+
+def op4_lm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm_score.score(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
@@ -29,14 +37,21 @@ def op10_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.similar(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_sentencepiece, op5_decontamination, op7_toxicity, op8_line_dedup, op10_ngram_jaccard_join)}
+QUERIES = {f.__name__: f for f in (op1_sentencepiece, op2_substring_dedup, op4_lm_scoring, op5_decontamination, op7_toxicity, op8_line_dedup, op10_ngram_jaccard_join)}
 
 _WORDS = "regexp_extract_all(lower(text), '[a-z0-9\\x{80}-\\x{10FFFF}]+')"
 
 ORACLES = {
+    "op2_substring_dedup": """
+        WITH t AS (SELECT doc_id, list_filter(regexp_split_to_array(text, '[\\x00-\\x20]+'), lambda x: x <> '') AS w FROM documents WHERE doc_id IS NOT NULL),
+        p AS (SELECT doc_id, w, unnest(range(1, len(w) - 48)) AS i FROM t WHERE len(w) >= 50),
+        h AS (SELECT doc_id, i, md5(array_to_string(list_slice(w, i, i + 49), ' ')) AS h FROM p),
+        c AS (SELECT doc_id, i, count(*) OVER (PARTITION BY h) AS n FROM h),
+        g AS (SELECT doc_id, i, n, i - row_number() OVER (PARTITION BY doc_id ORDER BY i) AS island FROM c WHERE n > 1)
+        SELECT doc_id, CAST(min(i) - 1 AS BIGINT) AS start_word, CAST(max(i) + 49 AS BIGINT) AS end_word, CAST(max(n) AS BIGINT) AS copies FROM g GROUP BY doc_id, island""",
     "op10_ngram_jaccard_join": f"""
         WITH w AS (SELECT doc_id, {_WORDS} AS w FROM documents WHERE doc_id IS NOT NULL),
-        s AS (SELECT doc_id, CASE WHEN len(w) >= 3 THEN list_sort(list_distinct(list_transform(range(1, len(w) - 1), i -> w[i] || ' ' || w[i + 1] || ' ' || w[i + 2])))
+        s AS (SELECT doc_id, CASE WHEN len(w) >= 3 THEN list_sort(list_distinct(list_transform(range(1, len(w) - 1), lambda i: w[i] || ' ' || w[i + 1] || ' ' || w[i + 2])))
                                   ELSE [array_to_string(w, ' ')] END AS g FROM w WHERE len(w) > 0),
         k AS (SELECT md5(array_to_string(g, '|')) AS k, min(doc_id) AS rep, list_sort(list(DISTINCT doc_id)) AS ids, any_value(g) AS g FROM s GROUP BY 1),
         e AS (SELECT rep, len(g) AS n, unnest(g) AS x FROM k),
