@@ -4,8 +4,11 @@ A line is a maximal run of text without a line feed. Lines whose stripped bytes
 if the Jaccard coefficient of their sets of byte 8-grams, after case folding, is THRESHOLD at least (a line of less than 8 bytes is one
 shingle). Candidates share one of BANDS bands of ROWS minima: a pair at the threshold is found with probability 0.99.
 
-Two scans of the texts and two exchanges of packed arrays do the work; texts themselves never travel, but for the lines that some band
-pairs with another. Of a component, the line with the least (doc_id, line_no) stays.
+Two scans of the texts and exchanges of packed arrays do the work; texts themselves never travel, but for the lines that share a
+band with another. The lines of a band group are compared where the group is: groups whose first lines share a least neighbour form a tile,
+which holds each line once. A tile's pairs of lines that its union-find has tied together already need no comparison; for all others of a
+group a bitmap of the shingles bounds the coefficient before the sets are intersected. Of a component, the line with the least (doc_id,
+line_no) stays.
 
 Defined results: blank lines are never compared and stay; null texts have no lines; rows with a null doc_id stay as they are and are not
 compared; rows that repeat a doc_id share the verdicts of its lines by number, so repeated rows don't remove each other; other columns
@@ -20,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .components import components
+from .components import components, forest
 from .frames import batch_of, cut, groups, partitions, passes, pick, sieve, split_by, spread
 
 SHINGLE, THRESHOLD, ROWS, BANDS = 8, 0.75, 4, 12
@@ -157,8 +160,8 @@ def all_pairs(starts: np.ndarray, value: np.ndarray, at_once: int = 1 << 20):
 
 
 def _matched(batches):
-    """kind 0: (a, b, c, d) = document and number of a removed exact copy and of the line that stays; kind 1: a candidate pair (a, b) of identities."""
-    schema = pa.schema([("kind", pa.int32()), ("a", pa.int64()), ("b", pa.int64()), ("c", pa.int64()), ("d", pa.int64())])
+    """kind 0: (a, b, c, d) = document and number of a removed exact copy and of the line that stays; kind 1: the lines of a band group, a the first."""
+    schema = pa.schema([("kind", pa.int32()), ("a", pa.int64()), ("b", pa.int64()), ("c", pa.int64()), ("d", pa.int64()), ("lines", pa.list_(pa.int64()))])
     for _, t in groups(batches, "bucket"):
         kind = t["kind"].to_numpy()
         body = t["body"].combine_chunks() if t["body"].num_chunks > 1 else t["body"].chunk(0)
@@ -169,12 +172,16 @@ def _matched(batches):
             new = np.append(True, p[1:] != p[:-1])
             head = np.maximum.accumulate(np.where(new, np.arange(len(p)), 0))
             again = (d != d[head]) | (n != n[head])
-            yield batch_of(schema, np.zeros(again.sum(), np.int32), d[again], n[again], d[head][again], n[head][again])
+            yield batch_of(schema, np.zeros(again.sum(), np.int32), d[again], n[again], d[head][again], n[head][again], pa.nulls(int(again.sum()), pa.list_(pa.int64())))
         high, low, own = _planes((body[i] for i in np.flatnonzero(kind == 1).tolist()), np.uint32, np.uint8, np.int64)
         starts, own = _stars(high.astype(U) << U(8) | low, own)
-        for a, b in all_pairs(starts, own):
-            one = np.ones(len(a), np.int32)
-            yield batch_of(schema, one, a, b, 0 * a, 0 * a)
+        many = np.diff(starts) > 1
+        n = np.diff(starts)[many]
+        inside = np.repeat(many, np.diff(starts))
+        if len(n):
+            lists = pa.ListArray.from_arrays(pa.array(np.concatenate(([0], np.cumsum(n))), pa.int32()), pa.array(own[inside]))
+            zero = np.zeros(len(n), np.int64)
+            yield batch_of(schema, np.ones(len(n), np.int32), own[starts[:-1][many]], zero, zero, zero, lists)
 
 
 def _wanted(held):
@@ -194,35 +201,106 @@ def _wanted(held):
     return run
 
 
-def _verify(threshold: float):
-    schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
+BITMAP_BITS = 2048
 
-    def sets(column):
-        buf, offs = K.texts(column)
-        base = offs[0]
-        grams, starts = shingles(buf[base : offs[-1]], offs[:-1] - base, offs[1:] - base)
-        row = np.repeat(np.arange(len(starts) - 1), np.diff(starts))
-        return K.distinct_in_rows(row, grams)
 
-    def run(batches):
-        for b in batches:
-            for at in range(0, b.num_rows, 1024):
-                c = b.slice(at, 1024)
-                (rx, x), (ry, y) = sets(c.column(2)), sets(c.column(3))
-                n = c.num_rows
-                nx, ny = np.bincount(rx, minlength=n), np.bincount(ry, minlength=n)
-                r, _ = K.distinct_in_rows(*_merge(rx, x, ry, y))
-                union = np.bincount(r, minlength=n)
-                ok = (nx + ny - union) >= threshold * union
-                yield batch_of(schema, c.column(0).filter(pa.array(ok)), c.column(1).filter(pa.array(ok)))
+def bitmaps(grams: np.ndarray, starts: np.ndarray) -> np.ndarray:
+    out = np.empty((len(starts) - 1, BITMAP_BITS // 64), U)
+    slot = (K.mix(grams) & U(BITMAP_BITS - 1)).astype(np.int64)
+    for i in range(0, len(out), 1024):
+        own = starts[i : i + 1025]
+        bits = np.zeros((len(own) - 1, BITMAP_BITS), bool)
+        bits[np.repeat(np.arange(len(own) - 1), np.diff(own)), slot[own[0] : own[-1]]] = True
+        out[i : i + len(bits)] = np.packbits(bits, axis=1).view(U)
+    return out
 
-    return run
 
+class Tile:
+    """The lines of a tile, and which of them are known to be in one component."""
+
+    def __init__(self, bodies: pa.Array, threshold: float):
+        buf, offs = K.texts(bodies)
+        self.grams, self.starts = shingles(buf, offs[:-1], offs[1:])
+        self.total = np.diff(self.starts)
+        self.maps = bitmaps(self.grams, self.starts)
+        self.t, self.root, self.sets = threshold, np.arange(len(self.total)), {}
+
+    def _set(self, i: int) -> np.ndarray:
+        found = self.sets.get(i)
+        if found is None:
+            if len(self.sets) > 20_000:
+                self.sets.clear()
+            found = self.sets[i] = np.unique(self.grams[self.starts[i] : self.starts[i + 1]])
+        return found
+
+    def alike(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+        """Which pairs are alike. Bits in one map only stand for as many shingles in one set only."""
+        ok = np.zeros(len(x), bool)
+        for i in range(0, len(x), 1 << 13):
+            a, b = x[i : i + (1 << 13)], y[i : i + (1 << 13)]
+            apart = np.bitwise_count(self.maps[a] ^ self.maps[b]).sum(1, dtype=np.int64)
+            ok[i : i + len(a)] = apart * (1 + self.t) <= (1 - self.t) * (self.total[a] + self.total[b]) + 1e-9
+        for i in np.flatnonzero(ok).tolist():
+            a, b = self._set(int(x[i])), self._set(int(y[i]))
+            both = np.concatenate((a, b))
+            both.sort(kind="stable")
+            shared = int((both[1:] == both[:-1]).sum())
+            ok[i] = shared >= self.t * (len(both) - shared)
+        return ok
+
+    def _tie(self, x: np.ndarray, y: np.ndarray) -> None:
+        if len(x):
+            node, root = forest(self.root[x], self.root[y])
+            to = np.arange(len(self.root))
+            to[node] = root
+            self.root = to[self.root]
+
+    def resolve(self, members: list[np.ndarray]) -> None:
+        """Compare the lines of each group, all pairs that aren't tied yet."""
+        sizes = np.array([len(m) for m in members])
+        flat = np.concatenate(members)
+        first = np.repeat(np.array([m[0] for m in members]), sizes - 1)
+        rest = np.delete(flat, np.concatenate(([0], np.cumsum(sizes)[:-1])))
+        pairs = np.unique(first * np.int64(len(self.root)) + rest)
+        x, y = pairs // len(self.root), pairs % len(self.root)
+        ok = self.alike(x, y)
+        self._tie(x[ok], y[ok])
+        done = set()
+        for m in members:
+            if len(m) < 3 or (self.root[m] == self.root[m[0]]).all() or (key := m.tobytes()) in done:
+                continue
+            done.add(key)
+            # The first line has been compared with all others; each of these is now compared with those after it.
+            for i in range(1, len(m) - 1):
+                others = m[i + 1 :]
+                others = others[self.root[others] != self.root[m[i]]]
+                if len(others):
+                    here = np.full(len(others), m[i])
+                    ok = self.alike(here, others)
+                    self._tie(here[ok], others[ok])
+                elif (self.root[m] == self.root[m[0]]).all():
+                    break
+
+
+def _resolve(threshold: float):
+    schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
 
-def _merge(rx, x, ry, y):
-    row, key = np.concatenate((rx, ry)), np.concatenate((x, y))
-    order = np.argsort(row, kind="stable")
-    return row[order], key[order]
+    def run(batches):
+        for _, t in groups(batches, "tile"):
+            kind = t["kind"].to_numpy()
+            is_line, is_group = np.flatnonzero(kind == 0), np.flatnonzero(kind == 1)
+            line = t["line"].to_numpy()[is_line]
+            order = np.argsort(line)
+            line = line[order]
+            body = t["body"].combine_chunks().take(pa.array(is_line[order]))
+            tile = Tile(body, threshold)
+            lists = t["lines"].combine_chunks().take(pa.array(is_group))
+            at, ends = np.searchsorted(line, lists.values.to_numpy()[lists.offsets[0].as_py() : lists.offsets[-1].as_py()]), lists.offsets.to_numpy() - lists.offsets[0].as_py()
+            tile.resolve([at[i:j] for i, j in zip(ends, ends[1:])])
+            far = tile.root != np.arange(len(line))
+            yield batch_of(schema, line[far], line[tile.root[far]])
+
+    return run
 
 
 def duplicates(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
@@ -230,13 +308,16 @@ def duplicates(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     spark = docs.sparkSession
     texts = pick(docs, "doc_id", "text").select(F.col("doc_id").cast("bigint"), "text").where("doc_id IS NOT NULL AND text IS NOT NULL")
     packed = texts.mapInArrow(_packed(partitions(spark)), "bucket int, kind int, body binary")
-    matched = cut(spread(packed, "bucket").sortWithinPartitions("bucket").mapInArrow(_matched, "kind int, a bigint, b bigint, c bigint, d bigint"))
-    pairs = matched.where("kind = 1").select("a", "b").distinct()
-    named = pairs.select(F.explode(F.array("a", "b")).alias("line"))
-    wanted = cut(texts.mapInArrow(_wanted(sieve(named)), "line bigint, doc_id bigint, number bigint, body string"))
+    matched = cut(spread(packed, "bucket").sortWithinPartitions("bucket").mapInArrow(_matched, "kind int, a bigint, b bigint, c bigint, d bigint, lines array<bigint>"))
+    band_groups = matched.where("kind = 1").select("a", "lines").distinct()
+    low = cut(band_groups.select("a", F.explode("lines").alias("line")).groupBy("line").agg(F.min("a").alias("tile")))
+    tiled = cut(band_groups.join(low, band_groups.a == low.line).select("tile", "lines"))
+    wanted = cut(texts.mapInArrow(_wanted(sieve(low.select("line"))), "line bigint, doc_id bigint, number bigint, body string"))
     bodies = wanted.groupBy("line").agg(F.first("body").alias("body"))
-    sided = pairs.join(bodies.select(F.col("line").alias("a"), F.col("body").alias("x")), "a").join(bodies.select(F.col("line").alias("b"), F.col("body").alias("y")), "b")
-    alike = sided.select("a", "b", "x", "y").mapInArrow(_verify(threshold), "a bigint, b bigint")
+    needed = tiled.select("tile", F.explode("lines").alias("line")).distinct()
+    rows = needed.join(bodies, "line").select("tile", F.lit(0).alias("kind"), "line", "body", F.lit(None).cast("array<bigint>").alias("lines"))
+    rows = rows.union(tiled.select("tile", F.lit(1), F.lit(0).cast("bigint"), F.lit(None).cast("string"), "lines"))
+    alike = spread(rows, "tile").sortWithinPartitions("tile").mapInArrow(_resolve(threshold), "a bigint, b bigint")
     roots = cut(components(alike))
     spot = F.struct("doc_id", "number")
     members = wanted.select("line", "doc_id", "number").join(roots, wanted.line == roots.node).select("root", "doc_id", "number")
