@@ -11,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .frames import batch_of, cut
+from .frames import batch_of, cut, lean
 
 #: Edges that a single task may hold: 16 bytes each.
 EDGES_PER_TASK = 4_000_000
@@ -51,10 +51,10 @@ def components(edges: DataFrame, per_task: int = EDGES_PER_TASK) -> DataFrame:
     Loops and repeated edges don't matter; edges with a null end are ignored; no edges give no rows.
     """
     kind = "a bigint, b bigint"
-    e = cut(edges.toDF("a", "b").where("a <> b").mapInArrow(_contract, kind))
+    e = cut(edges.toDF("a", "b").where("a <> b").mapInArrow(lean(_contract), kind))
     n = e.count()
     while n > per_task:
-        e = cut(e.repartition(max(2, -(-2 * n // per_task)), "b").mapInArrow(_contract, kind))
+        e = cut(e.repartition(max(2, -(-2 * n // per_task)), "b").mapInArrow(lean(_contract), kind))
         both = e.union(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
         # Large star: every greater neighbour is tied to the least of the neighbourhood; small star: the rest.
         low = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
@@ -68,5 +68,5 @@ def components(edges: DataFrame, per_task: int = EDGES_PER_TASK) -> DataFrame:
         if same:
             break
     else:
-        e = cut(e.coalesce(1).mapInArrow(_contract, kind))
+        e = cut(e.coalesce(1).mapInArrow(lean(_contract), kind))
     return e.select(F.col("a").alias("node"), F.col("b").alias("root")).union(e.select("b", "b").distinct())

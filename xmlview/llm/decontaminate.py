@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .frames import batch_of, cut, passes, pick, sieve
+from .frames import batch_of, cut, lean, passes, pick, sieve
 
 WINDOW, LITERALS, COVERED = 8, 5, 13
 UNITS = (
@@ -104,9 +104,9 @@ def leaks(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, literals:
     """(doc_id, item_id, covered, item_tokens, same_values): the items that each document holds, as they are or with other values."""
     d = pick(docs, "doc_id", "text").select(F.col("doc_id").cast("bigint"), "text").where("doc_id IS NOT NULL AND text IS NOT NULL")
     b = pick(benchmark, "item_id", "text").select(F.col("item_id").cast("bigint"), "text").where("item_id IS NOT NULL AND text IS NOT NULL").distinct()
-    items = cut(b.mapInArrow(_windows(window, literals), _KIND)).toDF("item_id", "i_at", "hash", "i_slots", "item_tokens")
+    items = cut(b.mapInArrow(lean(_windows(window, literals)), _KIND)).toDF("item_id", "i_at", "hash", "i_slots", "item_tokens")
     held = sieve(items.select("hash"), SIEVE_BITS)
-    found = cut(d.mapInArrow(_windows(window, literals, held), _KIND)).toDF("doc_id", "d_at", "hash", "d_slots", "d_tokens")
+    found = cut(d.mapInArrow(lean(_windows(window, literals, held)), _KIND)).toDF("doc_id", "d_at", "hash", "d_slots", "d_tokens")
     both = found.join(items, "hash").withColumn("shift", F.col("d_at") - F.col("i_at"))
     run = ["doc_id", "item_id", "shift"]
     reach = both.groupBy(*run).agg(F.max("item_tokens").alias("item_tokens"), F.size(F.array_distinct(F.flatten(F.transform(F.collect_set("i_at"), lambda p: F.sequence(p, p + window - 1))))).cast("bigint").alias("covered"))

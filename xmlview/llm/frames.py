@@ -55,8 +55,24 @@ def spread(df: DataFrame, key: str) -> DataFrame:
     return df.repartition(partitions(df.sparkSession), key)
 
 
-def columns_of(batch: pa.RecordBatch, *names: str) -> list[np.ndarray]:
-    return [batch.column(batch.schema.get_field_index(n)).to_numpy(zero_copy_only=False) for n in names]
+def lean(step):
+    """The same step of mapInArrow, which gives freed memory back to the system when its task ends: workers are used again."""
+
+    def run(batches):
+        try:
+            yield from step(batches)
+        finally:
+            import ctypes
+            import gc
+
+            gc.collect()
+            pa.default_memory_pool().release_unused()
+            try:
+                ctypes.CDLL("libc.so.6").malloc_trim(0)
+            except OSError:
+                pass
+
+    return run
 
 
 def batch_of(schema: pa.Schema, *columns) -> pa.RecordBatch:
@@ -120,7 +136,7 @@ def sieve(keys: DataFrame, bits: int = SIEVE_BITS):
 
     kind = "page int, body binary"
     first = pick(keys, keys.columns[0]).selectExpr(f"`{keys.columns[0]}` AS k")
-    pages = spread(first.mapInArrow(local, kind), "page").sortWithinPartitions("page").mapInArrow(merge, kind).toArrow()
+    pages = spread(first.mapInArrow(lean(local), kind), "page").sortWithinPartitions("page").mapInArrow(lean(merge), kind).toArrow()
     full = np.zeros((1 << bits) // 8, np.uint8)
     width = (1 << page_bits) // 8
     for page, body in zip(pages["page"].to_pylist(), pages["body"]):

@@ -34,7 +34,7 @@ def _powers(base: int, n: int) -> tuple[np.ndarray, np.ndarray]:
 
         return run(base), run(pow(base, -1, 1 << 64))
 
-    size = 1 << max(21, (n - 1).bit_length())
+    size = 1 << max(20, (n - 1).bit_length())
     if size > 1 << 23:
         return build(n)
     return kept(f"powers {base} {size}", lambda: build(size))

@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .frames import batch_of, pick
+from .frames import batch_of, lean, pick
 
 SHINGLE, ROWS, BANDS, CONTAINMENT = 2, 2, 16, 0.8
 U = np.uint64
@@ -146,7 +146,7 @@ def scan(docs: DataFrame, templates: dict[str, str] | None = None, least: float
                     row, t, c = zip(*found)
                     yield batch_of(schema, ids.take(pa.array([r + i for i in row])), [lib.names[i] for i in t], list(c))
 
-    return pick(docs, "doc_id", "text").select(F.col("doc_id").cast("bigint"), "text").mapInArrow(run, "doc_id bigint, license string, containment double")
+    return pick(docs, "doc_id", "text").select(F.col("doc_id").cast("bigint"), "text").mapInArrow(lean(run), "doc_id bigint, license string, containment double")
 
 
 def brute(text: str | None, templates: dict[str, str] | None = None, least: float = CONTAINMENT) -> dict[str, float]:

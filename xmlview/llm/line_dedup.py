@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from . import kernels as K
 from .components import components, forest
-from .frames import batch_of, cut, groups, partitions, passes, pick, sieve, split_by, spread
+from .frames import batch_of, cut, groups, lean, partitions, passes, pick, sieve, split_by, spread
 
 SHINGLE, THRESHOLD, ROWS, BANDS = 8, 0.75, 4, 12
 U = np.uint64
@@ -204,13 +204,12 @@ def _wanted(held):
 BITMAP_BITS = 2048
 
 
-def bitmaps(grams: np.ndarray, starts: np.ndarray) -> np.ndarray:
-    out = np.empty((len(starts) - 1, BITMAP_BITS // 64), U)
-    slot = (K.mix(grams) & U(BITMAP_BITS - 1)).astype(np.int64)
-    for i in range(0, len(out), 1024):
-        own = starts[i : i + 1025]
-        bits = np.zeros((len(own) - 1, BITMAP_BITS), bool)
-        bits[np.repeat(np.arange(len(own) - 1), np.diff(own)), slot[own[0] : own[-1]]] = True
+def bitmaps(buf: np.ndarray, s: np.ndarray, e: np.ndarray) -> np.ndarray:
+    out = np.empty((len(s), BITMAP_BITS // 64), U)
+    for i in range(0, len(out), 512):
+        grams, starts = shingles(buf, s[i : i + 512], e[i : i + 512])
+        bits = np.zeros((len(starts) - 1, BITMAP_BITS), bool)
+        bits[np.repeat(np.arange(len(bits)), np.diff(starts)), (K.mix(grams) & U(BITMAP_BITS - 1)).astype(np.int64)] = True
         out[i : i + len(bits)] = np.packbits(bits, axis=1).view(U)
     return out
 
@@ -219,18 +218,18 @@ class Tile:
     """The lines of a tile, and which of them are known to be in one component."""
 
     def __init__(self, bodies: pa.Array, threshold: float):
-        buf, offs = K.texts(bodies)
-        self.grams, self.starts = shingles(buf, offs[:-1], offs[1:])
-        self.total = np.diff(self.starts)
-        self.maps = bitmaps(self.grams, self.starts)
+        self.buf, offs = K.texts(bodies)
+        self.s, self.e = offs[:-1], offs[1:]
+        self.total = np.maximum(self.e - self.s - SHINGLE + 1, 1)
+        self.maps = bitmaps(self.buf, self.s, self.e)
         self.t, self.root, self.sets = threshold, np.arange(len(self.total)), {}
 
     def _set(self, i: int) -> np.ndarray:
         found = self.sets.get(i)
         if found is None:
-            if len(self.sets) > 20_000:
+            if len(self.sets) > 4000:
                 self.sets.clear()
-            found = self.sets[i] = np.unique(self.grams[self.starts[i] : self.starts[i + 1]])
+            found = self.sets[i] = np.unique(shingles(self.buf, self.s[i : i + 1], self.e[i : i + 1])[0])
         return found
 
     def alike(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
@@ -307,17 +306,17 @@ def duplicates(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """(doc_id, line_no, keep_doc_id, keep_line_no): every line that goes, and the line of its component that stays."""
     spark = docs.sparkSession
     texts = pick(docs, "doc_id", "text").select(F.col("doc_id").cast("bigint"), "text").where("doc_id IS NOT NULL AND text IS NOT NULL")
-    packed = texts.mapInArrow(_packed(partitions(spark)), "bucket int, kind int, body binary")
-    matched = cut(spread(packed, "bucket").sortWithinPartitions("bucket").mapInArrow(_matched, "kind int, a bigint, b bigint, c bigint, d bigint, lines array<bigint>"))
+    packed = texts.mapInArrow(lean(_packed(partitions(spark))), "bucket int, kind int, body binary")
+    matched = cut(spread(packed, "bucket").sortWithinPartitions("bucket").mapInArrow(lean(_matched), "kind int, a bigint, b bigint, c bigint, d bigint, lines array<bigint>"))
     band_groups = matched.where("kind = 1").select("a", "lines").distinct()
     low = cut(band_groups.select("a", F.explode("lines").alias("line")).groupBy("line").agg(F.min("a").alias("tile")))
     tiled = cut(band_groups.join(low, band_groups.a == low.line).select("tile", "lines"))
-    wanted = cut(texts.mapInArrow(_wanted(sieve(low.select("line"))), "line bigint, doc_id bigint, number bigint, body string"))
+    wanted = cut(texts.mapInArrow(lean(_wanted(sieve(low.select("line")))), "line bigint, doc_id bigint, number bigint, body string"))
     bodies = wanted.groupBy("line").agg(F.first("body").alias("body"))
     needed = tiled.select("tile", F.explode("lines").alias("line")).distinct()
     rows = needed.join(bodies, "line").select("tile", F.lit(0).alias("kind"), "line", "body", F.lit(None).cast("array<bigint>").alias("lines"))
     rows = rows.union(tiled.select("tile", F.lit(1), F.lit(0).cast("bigint"), F.lit(None).cast("string"), "lines"))
-    alike = spread(rows, "tile").sortWithinPartitions("tile").mapInArrow(_resolve(threshold), "a bigint, b bigint")
+    alike = spread(rows, "tile").sortWithinPartitions("tile").mapInArrow(lean(_resolve(threshold)), "a bigint, b bigint")
     roots = cut(components(alike))
     spot = F.struct("doc_id", "number")
     members = wanted.select("line", "doc_id", "number").join(roots, wanted.line == roots.node).select("root", "doc_id", "number")
@@ -355,4 +354,4 @@ def remove(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
                 own[chars] = pa.array(sizes, b.schema.field(chars).type)
             yield pa.RecordBatch.from_arrays(own, names=places).filter(pa.array(keep))
 
-    return joined.mapInArrow(rebuild, plain.schema).toDF(*names)
+    return joined.mapInArrow(lean(rebuild), plain.schema).toDF(*names)

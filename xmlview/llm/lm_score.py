@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .frames import batch_of, cut, groups, passes, pick, sieve, spread
+from .frames import batch_of, cut, groups, lean, passes, pick, sieve, spread
 
 ORDER, BITS = 3, 7
 CLASSES = 1 << BITS
@@ -49,7 +49,7 @@ def _characters(batches):
 
 def vocabulary(texts: DataFrame) -> np.ndarray:
     """The characters of the classes from 2 on, most frequent first."""
-    counted = texts.select("text").mapInArrow(_characters, "char int, n bigint").groupBy("char").agg(F.sum("n").alias("n"))
+    counted = texts.select("text").mapInArrow(lean(_characters), "char int, n bigint").groupBy("char").agg(F.sum("n").alias("n"))
     return np.array([r.char for r in counted.orderBy(F.desc("n"), "char").limit(VOCABULARY).collect()], np.uint32)
 
 
@@ -106,7 +106,7 @@ def _add(batches):
 
 def counts(texts: DataFrame, chars: np.ndarray) -> np.ndarray:
     kind = "slice int, body binary"
-    rows = spread(texts.select("text").mapInArrow(_tally(chars), kind), "slice").sortWithinPartitions("slice").mapInArrow(_add, kind).toArrow()
+    rows = spread(texts.select("text").mapInArrow(lean(_tally(chars)), kind), "slice").sortWithinPartitions("slice").mapInArrow(lean(_add), kind).toArrow()
     total = np.zeros(CLASSES**ORDER, np.int64)
     for s, body in zip(rows["slice"].to_pylist(), rows["body"]):
         part = np.frombuffer(body.as_buffer(), np.int64)
@@ -139,7 +139,7 @@ def score(docs: DataFrame, labels: DataFrame) -> DataFrame:
         for b in batches:
             yield b.filter(pa.array(passes(held, b.column(0).to_numpy(zero_copy_only=False))))
 
-    target = full.where("doc_id IS NOT NULL").mapInArrow(may_be_good, "doc_id bigint, text string").join(good, "doc_id", "left_semi")
+    target = full.where("doc_id IS NOT NULL").mapInArrow(lean(may_be_good), "doc_id bigint, text string").join(good, "doc_id", "left_semi")
     tables = spark.sparkContext.broadcast((losses(counts(target, chars)).tobytes(), losses(counts(full, chars)).tobytes()))
 
     def run(batches):
@@ -154,4 +154,4 @@ def score(docs: DataFrame, labels: DataFrame) -> DataFrame:
                 null = b.column(1).slice(r, e - r).is_null().to_numpy(zero_copy_only=False)
                 yield batch_of(schema, b.column(0).slice(r, e - r), *(pa.array(v, mask=null) for v in (n, x, y, x - y)))
 
-    return d.mapInArrow(run, "doc_id bigint, n_tokens bigint, target_loss double, background_loss double, score double")
+    return d.mapInArrow(lean(run), "doc_id bigint, n_tokens bigint, target_loss double, background_loss double, score double")

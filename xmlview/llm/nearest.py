@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .frames import batch_of, cut, groups, pick, spread
+from .frames import batch_of, cut, groups, lean, pick, spread
 
 LIST, REPLICAS, CLOSURE = 96, 4, 1.10
 PROBES, RATIO = 64, 1.6
@@ -120,7 +120,7 @@ def _graph(spark, centres: np.ndarray) -> Graph:
                 near = np.argsort(d, axis=1, kind="stable")[:, :degree]
                 yield batch_of(schema, own, near.astype(np.int32).tolist())
 
-    rows = spark.range(-(-len(centres) // 1024)).mapInArrow(run, "at bigint, links array<int>").toArrow().sort_by("at")
+    rows = spark.range(-(-len(centres) // 1024)).mapInArrow(lean(run), "at bigint, links array<int>").toArrow().sort_by("at")
     return Graph(centres, np.stack([np.array(x) for x in rows["links"].to_pylist()]).astype(np.int64))
 
 
@@ -155,7 +155,7 @@ def neighbours(vectors: DataFrame, k: int = 10, probes: int = PROBES, ratio: flo
             for at in _halved(x, np.arange(len(x)), size):
                 yield batch_of(schema, [x[at].mean(0).tolist()], [len(at)])
 
-    lists = spread(v.mapInArrow(nearest_seed, "seed bigint, vec_id bigint, embedding array<float>"), "seed").sortWithinPartitions("seed").mapInArrow(balance, "centre array<float>, members bigint")
+    lists = spread(v.mapInArrow(lean(nearest_seed), "seed bigint, vec_id bigint, embedding array<float>"), "seed").sortWithinPartitions("seed").mapInArrow(lean(balance), "centre array<float>, members bigint")
     centres = matrix(cut(lists).orderBy("centre").toArrow()["centre"])
     graph = spark.sparkContext.broadcast(_graph(spark, centres))
 
@@ -210,6 +210,6 @@ def neighbours(vectors: DataFrame, k: int = 10, probes: int = PROBES, ratio: flo
             p = p[np.lexsort((p["id"], p["d"]))][:k]
             yield batch_of(schema, np.full(len(p), q), np.arange(1, len(p) + 1, dtype=np.int32), p["id"].copy(), np.sqrt(p["d"].astype(float)))
 
-    placed = v.mapInArrow(place, "list int, kind int, vec_id bigint, embedding array<float>")
-    partial = spread(placed, "list").sortWithinPartitions("list").mapInArrow(compare, "vec_id bigint, found binary")
-    return spread(partial, "vec_id").sortWithinPartitions("vec_id").mapInArrow(merge, out)
+    placed = v.mapInArrow(lean(place), "list int, kind int, vec_id bigint, embedding array<float>")
+    partial = spread(placed, "list").sortWithinPartitions("list").mapInArrow(lean(compare), "vec_id bigint, found binary")
+    return spread(partial, "vec_id").sortWithinPartitions("vec_id").mapInArrow(lean(merge), out)

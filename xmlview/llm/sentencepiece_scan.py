@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .frames import batch_of, cut, pick
+from .frames import batch_of, cut, lean, pick
 
 GIANT, CHUNK = 1 << 16, 1 << 14
 SPACE = "▁"
@@ -293,7 +293,7 @@ def encode(docs: DataFrame, model: str | None = None, giant: int = GIANT, chunk:
     model = model or default_model()
     d = pick(docs, "doc_id", "text").select(F.col("doc_id").cast("bigint"), "text")
     out = "doc_id bigint, ids array<int>, intact boolean"
-    plain = d.where(F.length("text").isNull() | (F.length("text") <= giant)).mapInArrow(_encode(model), out)
+    plain = d.where(F.length("text").isNull() | (F.length("text") <= giant)).mapInArrow(lean(_encode(model)), out)
     whole = plain.union(_encode_giant(d.where(F.length("text") > giant), model, chunk))
     return whole.select("doc_id", "ids", F.when(F.col("ids").isNull(), None).otherwise(F.size("ids")).cast("bigint").alias("n_tokens"), "intact")
 
@@ -314,7 +314,7 @@ def _encode_giant(d: DataFrame, model: str, chunk: int) -> DataFrame:
 
     # A document is known by its id and its text's digest; copies of a row are counted and put back at the end.
     # The chunks are in the shared folder before they are used twice; the even spread lets all cores share the giants.
-    rows = d.mapInArrow(split, "doc_id bigint, mark binary, no int, of int, before string, body string, after string")
+    rows = d.mapInArrow(lean(split), "doc_id bigint, mark binary, no int, of int, before string, body string, after string")
     chunks = cut(rows.groupBy("doc_id", "mark", "no", "of").agg(F.first("before").alias("before"), F.first("body").alias("body"), F.first("after").alias("after"), F.count("*").alias("copies")))
 
     def matrices(batches):
@@ -332,7 +332,7 @@ def _encode_giant(d: DataFrame, model: str, chunk: int) -> DataFrame:
         pdf["enter"], pdf["leave"] = [0, *leave[:-1]], leave
         return pdf.astype({"enter": "int32", "leave": "int32"})
 
-    ways = chunks.mapInArrow(matrices, "doc_id bigint, mark binary, no int, matrix binary, high int").groupBy("doc_id", "mark").applyInPandas(combine, "doc_id bigint, mark binary, no int, enter int, leave int")
+    ways = chunks.mapInArrow(lean(matrices), "doc_id bigint, mark binary, no int, matrix binary, high int").groupBy("doc_id", "mark").applyInPandas(combine, "doc_id bigint, mark binary, no int, enter int, leave int")
     same = [F.col(f"w.{c}").eqNullSafe(F.col(f"c.{c}")) for c in ("doc_id", "mark", "no")]
     ready = chunks.alias("c").join(ways.alias("w"), same[0] & same[1] & same[2]).select("c.*", "w.enter", "w.leave")
 
@@ -352,9 +352,9 @@ def _encode_giant(d: DataFrame, model: str, chunk: int) -> DataFrame:
             same = [blake2b(x.encode(), digest_size=16).digest() == m for x, m in zip(decode_batch(b.column(2), p).to_pylist(), b.column(1).to_pylist())]
             yield batch_of(out, b.column(0), b.column(2), same, b.column(3))
 
-    done = ready.mapInArrow(traces, "doc_id bigint, mark binary, copies bigint, no int, ids array<int>")
+    done = ready.mapInArrow(lean(traces), "doc_id bigint, mark binary, copies bigint, no int, ids array<int>")
     whole = done.groupBy("doc_id", "mark", "copies").agg(F.flatten(F.sort_array(F.collect_list(F.struct("no", "ids"))).getField("ids")).alias("ids"))
-    checked = whole.select("doc_id", "mark", "ids", "copies").mapInArrow(compare, "doc_id bigint, ids array<int>, intact boolean, copies bigint")
+    checked = whole.select("doc_id", "mark", "ids", "copies").mapInArrow(lean(compare), "doc_id bigint, ids array<int>, intact boolean, copies bigint")
     return checked.select("doc_id", "ids", "intact", F.explode(F.array_repeat(F.lit(1), F.col("copies").cast("int")))).drop("col")
 
 
@@ -367,4 +367,4 @@ def decode(encoded: DataFrame, model: str | None = None) -> DataFrame:
         for b in batches:
             yield batch_of(pa.schema([("doc_id", pa.int64()), ("text", pa.string())]), b.column(0), decode_batch(b.column(1), p).cast(pa.string()))
 
-    return pick(encoded, "doc_id", "ids").mapInArrow(run, "doc_id bigint, text string")
+    return pick(encoded, "doc_id", "ids").mapInArrow(lean(run), "doc_id bigint, text string")

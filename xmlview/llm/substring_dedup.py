@@ -18,7 +18,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .frames import batch_of, cut, groups, partitions, passes, pick, sieve, split_by, spread
+from .frames import batch_of, cut, groups, lean, partitions, passes, pick, sieve, split_by, spread
 
 WINDOW, MINIMISER = 50, 16
 U = np.uint64
@@ -159,10 +159,10 @@ def repeats(docs: DataFrame, window: int = WINDOW, minimiser: int = MINIMISER) -
     spark = docs.sparkSession
     d = pick(docs, "doc_id", "text").select(F.col("doc_id").cast("bigint"), "text").where("doc_id IS NOT NULL AND text IS NOT NULL")
     n = partitions(spark)
-    light = spread(d.mapInArrow(_light(n, window, minimiser), "bucket int, body binary"), "bucket")
-    often = cut(light.sortWithinPartitions("bucket").mapInArrow(_repeated, "hash bigint"))
-    packed = d.mapInArrow(_heavy(sieve(often), n, window, minimiser), "bucket int, doc binary, first binary, count binary, size binary, packed binary")
-    runs = spread(packed, "bucket").sortWithinPartitions("bucket").mapInArrow(_counted(window), "doc_id bigint, start bigint, stop bigint, copies bigint")
+    light = spread(d.mapInArrow(lean(_light(n, window, minimiser)), "bucket int, body binary"), "bucket")
+    often = cut(light.sortWithinPartitions("bucket").mapInArrow(lean(_repeated), "hash bigint"))
+    packed = d.mapInArrow(lean(_heavy(sieve(often), n, window, minimiser)), "bucket int, doc binary, first binary, count binary, size binary, packed binary")
+    runs = spread(packed, "bucket").sortWithinPartitions("bucket").mapInArrow(lean(_counted(window)), "doc_id bigint, start bigint, stop bigint, copies bigint")
     # Neighbouring windows in different buckets are joined: a run goes on while the next one's first window follows on or overlaps.
     by_doc = Window.partitionBy("doc_id").orderBy("start", "stop")
     reach = F.max("stop").over(by_doc.rowsBetween(Window.unboundedPreceding, -1))

@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .frames import batch_of, cut, groups, pick, spread
+from .frames import batch_of, cut, groups, lean, pick, spread
 
 ORDERS = (4, 5, 6)
 BITS = 20
@@ -147,8 +147,8 @@ def train(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAINING_ROWS,
     none = Model(np.zeros(0, np.int32), np.zeros(0), -np.inf)
     if not n_toxic or not n_clean:
         return none
-    counted = spread(rows.select("text", (F.col("toxic") > 0).alias("toxic")).coalesce(12).mapInArrow(_counts, "slice int, toxic binary, clean binary"), "slice")
-    kept = counted.sortWithinPartitions("slice").mapInArrow(_select(n_toxic, n_clean, least), "slot int, toxic bigint, clean bigint, chi double")
+    counted = spread(rows.select("text", (F.col("toxic") > 0).alias("toxic")).coalesce(12).mapInArrow(lean(_counts), "slice int, toxic binary, clean binary"), "slice")
+    kept = counted.sortWithinPartitions("slice").mapInArrow(lean(_select(n_toxic, n_clean, least)), "slot int, toxic bigint, clean bigint, chi double")
     best = kept.orderBy(F.desc("chi"), "slot").limit(features + SLICES).toArrow().to_pandas()
     total = best[best.slot < 0]
     best = best[best.slot >= 0]
@@ -157,7 +157,7 @@ def train(docs: DataFrame, labels: DataFrame, max_rows: int = MAX_TRAINING_ROWS,
     p, q = best.toxic.to_numpy() + 1.0, best.clean.to_numpy() + 1.0
     ratio = np.log((p / (total.toxic.sum() + len(ORDERS) * 2**BITS)) / (q / (total.clean.sum() + len(ORDERS) * 2**BITS)))
     slots = best.slot.to_numpy().astype(np.int32)
-    seen = rows.mapInArrow(_features(slots), "toxic int, features binary").toArrow()
+    seen = rows.mapInArrow(lean(_features(slots)), "toxic int, features binary").toArrow()
     y = (seen["toxic"].to_numpy() > 0).astype(float)
     each = [np.frombuffer(x.as_buffer(), np.int32) for x in seen["features"]]
     weights, bias = _fit(y, np.repeat(np.arange(len(y)), [len(x) for x in each]), np.concatenate(each), ratio, penalty)
@@ -183,7 +183,7 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
             p = np.concatenate([probabilities(model, mask, buf, offs) for _, _, buf, offs in K.blocks(b.column(1))]) if b.num_rows else np.zeros(0)
             yield batch_of(schema, b.column(0), p, p >= model.threshold)
 
-    return pick(docs, "doc_id", "text").select(F.col("doc_id").cast("bigint"), "text").mapInArrow(run, "doc_id bigint, score double, toxic boolean")
+    return pick(docs, "doc_id", "text").select(F.col("doc_id").cast("bigint"), "text").mapInArrow(lean(run), "doc_id bigint, score double, toxic boolean")
 
 
 def reject(docs: DataFrame, model: Model) -> DataFrame:
@@ -198,4 +198,4 @@ def reject(docs: DataFrame, model: Model) -> DataFrame:
                 p = np.concatenate([probabilities(model, mask, buf, offs) for _, _, buf, offs in K.blocks(b.column(at))])
                 yield b.filter(pa.array(p < model.threshold))
 
-    return plain.mapInArrow(run, plain.schema).toDF(*docs.columns)
+    return plain.mapInArrow(lean(run), plain.schema).toDF(*docs.columns)

@@ -25,7 +25,7 @@ from pyarrow import fs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .frames import batch_of, cut, pick, shared_folder, spread
+from .frames import batch_of, cut, lean, pick, shared_folder, spread
 
 MAGIC = b"WARC/1."
 RANGE = 4 << 20
@@ -66,7 +66,7 @@ def write(pages: DataFrame, folder: str) -> DataFrame:
             yield pa.RecordBatch.from_pydict({"path": [f"{folder}/{name.rsplit('/', 1)[1]}.warc"], "size": pa.array([size], pa.int64())})
 
     plain = pick(pages, "page_id", "url", "html").select(F.col("page_id").cast("bigint"), "url", "html")
-    return cut(plain.mapInArrow(run, "path string, size bigint"))
+    return cut(plain.mapInArrow(lean(run), "path string, size bigint"))
 
 
 def parse(data: bytes, at: int) -> tuple[int, int, bytes, bytes] | None:
@@ -161,13 +161,13 @@ def records(files: DataFrame, range_bytes: int = RANGE) -> DataFrame:
     ranges = ranges.select("path", "size", "begin", F.least(F.col("begin") + range_bytes, "size").alias("stop"))
     # Ranges are few and small rows; an even spread gives each core some.
     kind = "path string, size bigint, start bigint, next bigint, place bigint, length bigint, id binary, target binary"
-    found = spread(ranges.withColumn("spot", F.xxhash64("path", "begin")), "spot").drop("spot").mapInArrow(_candidates, kind)
+    found = spread(ranges.withColumn("spot", F.xxhash64("path", "begin")), "spot").drop("spot").mapInArrow(lean(_candidates), kind)
     return found.groupBy("path").applyInPandas(_chain, kind).drop("size")
 
 
 def read(files: DataFrame, range_bytes: int = RANGE) -> DataFrame:
     """(page_id, url, html) of every record of files (path, size)."""
-    return records(files, range_bytes).mapInArrow(_payloads, "page_id bigint, url string, html string")
+    return records(files, range_bytes).mapInArrow(lean(_payloads), "page_id bigint, url string, html string")
 
 
 def list_files(spark: SparkSession, folder: str) -> DataFrame:
