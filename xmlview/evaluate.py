@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .dtd import recursive_types
-from .grammar import FIXED, STEP, ViewGrammar, collapse_entities, node_rows, root_frontier, step
+from .grammar import FIXED, STEP, EmptyRule, TextRule, ViewGrammar, collapse_entities, node_rows, root_frontier, step
 from .lineage import stored
 from .plans.choice import fragmentation
 from .plans.costs import Costs, Weights
@@ -22,7 +22,7 @@ class DepthExceeded(RuntimeError):
 
 @dataclass
 class EvalOptions:
-    depth: int = 4
+    depth: int = 8
     adaptive_depth: bool = False
     fragmenting: str = "greedy"
     anchors: str = "dp"
@@ -32,6 +32,9 @@ class EvalOptions:
     checks: bool = True
     max_rounds: int = 50
     max_rows: int = 1 << 40
+    store: str = "auto"
+    """Where anchors and open leaves are kept: memory (recomputed if an executor is lost), parquet, or auto: memory up to memory_cells estimated cells."""
+    memory_cells: int = 4_000_000
     one_job: bool = True
     """Write the fragments of a round in one job; else each in its own, as a client of a database would."""
     stop_after: int | None = None
@@ -116,6 +119,14 @@ def evaluate(vg: ViewGrammar, spark: SparkSession, options: EvalOptions | None =
     parts: list[DataFrame] = []
     rounds = queries = anchored = joins = rows = 0
     estimated, depth, first = 0.0, o.depth, True
+    cached: list[DataFrame] = []
+
+    def keep(frame: DataFrame, rows: float) -> DataFrame:
+        if o.store == "memory" or (o.store == "auto" and rows * len(frame.columns) <= o.memory_cells):
+            cached.append(frame.persist())
+            return frame
+        return stored(frame)
+
     while handles:
         if rounds == o.max_rounds:
             raise DepthExceeded(f"not done after {rounds} rounds: the data may be cyclic")
@@ -137,7 +148,7 @@ def evaluate(vg: ViewGrammar, spark: SparkSession, options: EvalOptions | None =
                 # Members that no rule below refers to are still cheap in columns; all that a frontier has are attributes.
                 fresh: dict[int, DataFrame] = {}
                 joins += _joins(tree, store, a)
-                made = stored(_compose(vg, tree, store, a, fresh, o.checks, []))
+                made = keep(_compose(vg, tree, store, a, fresh, o.checks, []), costs.nodes[a].rows)
                 store[a] = made
                 anchored += a in anchors
             for fragment in fragments:
@@ -169,9 +180,9 @@ def evaluate(vg: ViewGrammar, spark: SparkSession, options: EvalOptions | None =
         if survivors and o.path_ids != "off":
             full = {s: f.join(dictionary, "pid").withColumn("whole", F.concat("whole", "path")).drop("pid", "path") for s, f in survivors.items()}
             ids = assign_path_ids(reduce(DataFrame.unionAll, [f.select("whole") for f in full.values()]), ["whole"], o.path_ids == "dense")
-            ids = stored(ids.withColumnRenamed("path_id", "pid"))
+            ids = ids.withColumnRenamed("path_id", "pid")
             dictionary = ids.select("pid", "whole")
-            survivors = {s: stored(f.join(ids, "whole").withColumn("path", F.array().cast(f"array<{STEP}>")).select(*FIXED, *[c for c in f.columns if c.startswith("m_")])) for s, f in full.items()}
+            survivors = {s: keep(f.join(ids, "whole").withColumn("path", F.array().cast(f"array<{STEP}>")).select(*FIXED, *[c for c in f.columns if c.startswith("m_")]), float(alive[s])) for s, f in full.items()}
         elif survivors and rounds == 1:
             dictionary = spark.createDataFrame([(0, [])], f"pid bigint, whole array<{STEP}>")
         handles = [(s, f, float(alive[s])) for s, f in survivors.items()]
@@ -179,6 +190,8 @@ def evaluate(vg: ViewGrammar, spark: SparkSession, options: EvalOptions | None =
             # Leaves that survive well promise full levels below; few survivors, empty ones.
             opened = sum(len(f) for f in merged.values())
             depth = depth + 2 if opened and len(survivors) == len(merged) else max(2, depth - 2)
+    for frame in cached:
+        frame.unpersist()
     nodes = reduce(DataFrame.unionAll, parts)
     return Result(nodes, rounds, queries, anchored, joins, estimated, rows)
 
@@ -191,35 +204,39 @@ def publish(vg: ViewGrammar, spark: SparkSession, options: EvalOptions | None =
 def shared_states(vg: ViewGrammar, spark: SparkSession, max_rounds: int = 100) -> tuple[DataFrame, DataFrame]:
     """The distinct (symbol, attribute) states that occur in the view, and its edges between them; paths are never enumerated.
 
-    Returns states (sid, symbol, members) and edges (src, dst, slot). Semi-naive: each round expands the states that are new.
+    Returns states (sid, symbol, members) and edges (src, dst, slot), text and empty leaves left out. Semi-naive: each round expands the states
+    that are new.
     """
     def keyed(frame: DataFrame, symbol: str) -> DataFrame:
         members = F.to_json(F.struct(*(F.col(f"m_{m}").alias(m) for m in vg.attributes.get(symbol, ()))), {"ignoreNullFields": "false"}) if vg.attributes.get(symbol) else F.lit("{}")
         return frame.withColumn("symbol", F.lit(symbol)).withColumn("members", members).withColumn("sid", F.sha2(F.concat_ws("|", "symbol", "members"), 256))
 
-    empty = F.array().cast(f"array<{STEP}>")
+    leaf = {s for s, r in vg.rules.items() if isinstance(r, (TextRule, EmptyRule))}
     start = root_frontier(spark).select("pid", "path", F.lit(1).alias("depth"), F.array(F.lit(vg.dtd.root)).alias("names"))
     fresh = {vg.dtd.root: stored(keyed(start, vg.dtd.root))}
-    seen = stored(fresh[vg.dtd.root].select("sid", "symbol", "members"))
+    seen = [fresh[vg.dtd.root].select("sid", "symbol", "members")]
     edges: list[DataFrame] = []
     for _ in range(max_rounds):
         found: dict[str, list[DataFrame]] = {}
         for symbol, frame in fresh.items():
-            ids = stored(frame.withColumn("pid", F.monotonically_increasing_id()).withColumn("path", empty))
+            # The state that a tuple comes from travels in the place of its ancestors' names.
+            own = frame.withColumn("names", F.array("sid")).select(*FIXED, *[c for c in frame.columns if c.startswith("m_")])
             for slot, child, f in vg.edges(symbol):
-                below = step(ids.select(*FIXED, *[c for c in ids.columns if c.startswith("m_")]), vg, symbol, slot, child, f, False)
-                below = stored(keyed(below, child).join(ids.select("pid", F.col("sid").alias("src")), "pid"))
-                edges.append(below.select("src", F.col("sid").alias("dst"), F.lit(slot).alias("slot")).distinct())
-                found.setdefault(child, []).append(below.drop("src"))
+                if child not in leaf:
+                    below = keyed(step(own, vg, symbol, slot, child, f, False), child)
+                    found.setdefault(child, []).append(below.withColumn("src", F.element_at("names", 1)).withColumn("slot", F.lit(slot)))
         fresh = {}
+        known = reduce(DataFrame.unionAll, seen).select("sid")
         for child, frames in found.items():
-            new = stored(reduce(DataFrame.unionAll, frames).dropDuplicates(["sid"]).join(seen.select("sid"), "sid", "left_anti"))
+            all_ = stored(reduce(DataFrame.unionAll, frames))
+            edges.append(all_.select("src", F.col("sid").alias("dst"), "slot"))
+            new = all_.drop("src", "slot").dropDuplicates(["sid"]).join(known, "sid", "left_anti").persist()
             if not new.isEmpty():
                 fresh[child] = new
+        seen += [f.select("sid", "symbol", "members") for f in fresh.values()]
         if not fresh:
             none = spark.createDataFrame([], "src string, dst string, slot int")
-            return seen, stored(reduce(DataFrame.unionAll, edges).distinct()) if edges else none
-        seen = stored(reduce(DataFrame.unionAll, [seen, *(f.select("sid", "symbol", "members") for f in fresh.values())]))
+            return reduce(DataFrame.unionAll, seen), stored(reduce(DataFrame.unionAll, edges).distinct()) if edges else none
     raise DepthExceeded(f"states still grow after {max_rounds} rounds")
 
 

@@ -112,7 +112,7 @@ def q_part_tree_nodes(spark, d):
 
 
 def q_part_tree_unfold1(spark, d):
-    return _plain(_tree(spark, d, depth=2))
+    return _plain(_tree(spark, d, depth=2, anchors="none", path_ids="sparse"))
 
 
 def q_part_tree_unfold10(spark, d):

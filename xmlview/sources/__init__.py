@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..lineage import stored
+
 TABLES = "region nation customer supplier part orders lineitem events documents labels embeddings pages benchmark conversations".split()
 
 
@@ -43,12 +45,23 @@ def supplier_addr(spark: SparkSession, sf_dir: str) -> DataFrame:
     return relation(spark, sf_dir, "supplier").select(F.col("s_suppkey").alias("suppkey"), F.expr("concat('No.', s_suppkey * 37 % 900 + 100, ' Depot Road')").alias("addr"))
 
 
-def register(spark: SparkSession, sf_dir: str, full: bool = False, cyclic: bool = False, dense: bool = False, brand: str | None = None) -> None:
+_kept: dict[tuple, DataFrame] = {}
+
+
+def _base(spark: SparkSession, key: tuple, make) -> DataFrame:
+    """A derived relation as a table of its own, made once for a session: every rule reads it, and none should compute it anew."""
+    key = (id(spark), spark.sparkContext.applicationId, *key)
+    if key not in _kept:
+        _kept[key] = stored(make())
+    return _kept[key]
+
+
+def register(spark: SparkSession, sf_dir: str, full: bool = False, cyclic: bool = False, dense: bool = False) -> None:
     """Make all relations views of the session, by their names."""
     for t in TABLES:
         relation(spark, sf_dir, t).createOrReplaceTempView(t)
-    (supply_all(spark, sf_dir) if dense else supply(spark, sf_dir)).createOrReplaceTempView("supply")
-    made_of(spark, sf_dir, full, cyclic).createOrReplaceTempView("made_of")
+    _base(spark, ("supply", sf_dir, dense), lambda: supply_all(spark, sf_dir) if dense else supply(spark, sf_dir)).createOrReplaceTempView("supply")
+    _base(spark, ("made_of", sf_dir, full, cyclic), lambda: made_of(spark, sf_dir, full, cyclic)).createOrReplaceTempView("made_of")
     supplier_addr(spark, sf_dir).createOrReplaceTempView("supplier_addr")
 
 
