@@ -120,6 +120,7 @@ def evaluate(vg: ViewGrammar, spark: SparkSession, options: EvalOptions | None =
     rounds = queries = anchored = joins = rows = 0
     estimated, depth, first = 0.0, o.depth, True
     cached: list[DataFrame] = []
+    plans: dict[tuple[str, int], tuple] = {}
 
     def keep(frame: DataFrame, rows: float) -> DataFrame:
         if o.store == "memory" or (o.store == "auto" and rows * len(frame.columns) <= o.memory_cells):
@@ -137,7 +138,11 @@ def evaluate(vg: ViewGrammar, spark: SparkSession, options: EvalOptions | None =
             tree = unfold(vg, symbol, depth, recursive)
             costs = Costs.modelled(tree, vg, o.weights, size)
             # The root of a later round's tree is stored already, and was written as a node in its own round.
-            fragments, anchors = fragmentation(costs, o.fragmenting, o.anchors)
+            # All costs are in proportion to the rows at the root, so one choice holds for every round with the same tree.
+            shape = (symbol, depth)
+            if shape not in plans:
+                plans[shape] = fragmentation(costs, o.fragmenting, o.anchors)
+            fragments, anchors = plans[shape]
             estimated += costs.total(fragments, anchors)
             memo: dict[int, DataFrame] = {}
             store = {0: handle}

@@ -276,7 +276,7 @@ def q_plan_choice(spark, d):
             tree = unfold(vg, "db", depth)
             costs = Costs.modelled(tree, vg, w)
             fragments, anchors, trace = greedy(costs)
-            rows.append((depth, w.fetch, len(tree.nodes), len(fragments), len(anchors), float(trace[-1]), float(greedy(costs, "none")[2][-1])))
+            rows.append((depth, float(w.fetch), len(tree.nodes), len(fragments), len(anchors), float(trace[-1]), float(greedy(costs, "none")[2][-1])))
     return spark.createDataFrame(rows, "depth int, fetch_weight double, nodes int, fragments int, anchors int, cost double, cost_without double")
 
 
