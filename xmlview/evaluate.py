@@ -32,7 +32,7 @@ class EvalOptions:
     checks: bool = True
     max_rounds: int = 50
     max_rows: int = 1 << 40
-    store: str = "auto"
+    store: str = "parquet"
     """Where anchors and open leaves are kept: memory (recomputed if an executor is lost), parquet, or auto: memory up to memory_cells estimated cells."""
     memory_cells: int = 4_000_000
     one_job: bool = True
@@ -125,6 +125,8 @@ def evaluate(vg: ViewGrammar, spark: SparkSession, options: EvalOptions | None =
     def keep(frame: DataFrame, rows: float) -> DataFrame:
         if o.store == "memory" or (o.store == "auto" and rows * len(frame.columns) <= o.memory_cells):
             cached.append(frame.persist())
+            # Filled at once, so that the joins over it know its size and needn't shuffle.
+            frame.count()
             return frame
         return stored(frame)
 
