@@ -319,6 +319,19 @@ def test_neighbours(spark):
     assert nearest.neighbours(table.limit(0)).count() == 0 and nearest.neighbours(table.where("vec_id = 7")).count() == 0
 
 
+def test_neighbours_without_clusters(spark):
+    """Hundreds of lists, nearly all within the ratio: none of them may be cut."""
+    x = np.random.default_rng(6).normal(size=(4000, 48)).astype(np.float32)
+    table = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id bigint, embedding array<float>")
+    got = defaultdict(set)
+    for r in nearest.neighbours(table, k=10, list_size=8).collect():
+        got[r.vec_id].add(r.neighbour_id)
+    d = nearest.distances(x, x)
+    np.fill_diagonal(d, np.inf)
+    near = np.argsort(d, axis=1, kind="stable")[:, :10]
+    assert np.mean([len(got[i] & set(near[i].tolist())) / 10 for i in range(len(x))]) > 0.99
+
+
 def test_pipeline(spark, tmp_path, docs):
     rng = random.Random(8)
     toxic = [(3000 + i, prose(50, rng) + (" scumword " + prose(20, rng) if i % 4 == 0 else "")) for i in range(200)]

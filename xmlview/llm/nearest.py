@@ -4,8 +4,12 @@ Vectors are clustered around a spread of seeds that grows with the table, and cl
 none holds more than LIST vectors: the lists are balanced by construction. A vector is put in its own list and, near a
 boundary, in up to REPLICAS lists in all: those whose centroid is not much farther, and nearer to the vector than to a centroid chosen already.
 A search finds the nearest centroids by a beam over their neighbour graph, which is held in memory, and keeps the lists whose centroid's distance is
-within a ratio of the nearest one's. Queries travel to their lists; each list compares its queries with its vectors in one
-matrix product, and the partial results of a query are merged.
+within a ratio of the nearest one's, or, if lists are so small, of the first one's by which they hold more than k vectors: a vector alone in its list is its
+own centroid. The ratio alone decides: a query whose beam ends within it is measured against all centroids. Lists that lie
+together form a tile. A query travels once to each tile that has lists of it, where it is compared with these, or, if they are a good part
+of the tile, with all its vectors in one matrix product; the partial results of a query are merged.
+
+Where distances hardly differ (many dimensions without clusters), nearly all lists lie within the ratio, and the work is that of comparing all pairs.
 
 There are MAX_LISTS lists at most, so that the broadcast centroids have a bound; beyond it lists grow instead.
 
@@ -26,9 +30,11 @@ from pyspark.sql import functions as F
 from .frames import batch_of, cut, groups, lean, pick, spread
 
 LIST, REPLICAS, CLOSURE = 96, 4, 1.10
-PROBES, RATIO = 64, 1.6
+RATIO = 1.6
 MAX_LISTS = 200_000
 DEGREE, BEAM = 24, 96
+#: Lists of a tile at most, and the share of them from which on a query is compared with the whole tile.
+TILE, WHOLE = 32, 0.25
 
 
 def matrix(column) -> np.ndarray:
@@ -86,6 +92,25 @@ class Graph:
         return ids[:, :n], d[:, :n]
 
 
+    def within(self, x: np.ndarray, ids: np.ndarray, d: np.ndarray, ratio: float, members: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+        """Rows and indices of all centroids within a ratio of each row's nearest that together hold more than k; ids and d: what search() found."""
+        enough = np.cumsum(members[ids] * np.isfinite(d), 1) > k
+        base = np.where(enough.any(1), d[np.arange(len(d)), enough.argmax(1)], np.inf)[:, None]
+        reach = (ratio * np.sqrt(base) + 1e-6) ** 2
+        inside = (d <= reach) & np.isfinite(d)
+        more = inside.all(1) & (ids.shape[1] < len(self.centres))
+        r, j = np.nonzero(inside & ~more[:, None])
+        rows, found = [r], [ids[r, j]]
+        many = np.flatnonzero(more)
+        step = max(1, (1 << 23) // len(self.centres))
+        for i in range(0, len(many), step):
+            at = many[i : i + step]
+            r, c = np.nonzero(distances(x[at], self.centres) <= reach[at])
+            rows.append(at[r])
+            found.append(c)
+        return np.concatenate(rows), np.concatenate(found)
+
+
 def _halved(x: np.ndarray, at: np.ndarray, most: int):
     """Index groups of no more than most rows: medians along the main direction."""
     if len(at) <= most:
@@ -124,7 +149,7 @@ def _graph(spark, centres: np.ndarray) -> Graph:
     return Graph(centres, np.stack([np.array(x) for x in rows["links"].to_pylist()]).astype(np.int64))
 
 
-def neighbours(vectors: DataFrame, k: int = 10, probes: int = PROBES, ratio: float = RATIO, list_size: int = LIST) -> DataFrame:
+def neighbours(vectors: DataFrame, k: int = 10, ratio: float = RATIO, list_size: int = LIST) -> DataFrame:
     """(vec_id, rank, neighbour_id, distance): about the k nearest other vectors of every vector."""
     spark = vectors.sparkSession
     v = pick(vectors, "vec_id", "embedding").select(F.col("vec_id").cast("bigint"), F.col("embedding").cast("array<float>").alias("embedding"))
@@ -156,18 +181,23 @@ def neighbours(vectors: DataFrame, k: int = 10, probes: int = PROBES, ratio: flo
                 yield batch_of(schema, [x[at].mean(0).tolist()], [len(at)])
 
     lists = spread(v.mapInArrow(lean(nearest_seed), "seed bigint, vec_id bigint, embedding array<float>"), "seed").sortWithinPartitions("seed").mapInArrow(lean(balance), "centre array<float>, members bigint")
-    centres = matrix(cut(lists).orderBy("centre").toArrow()["centre"])
+    balanced = cut(lists).orderBy("centre").toArrow()
+    centres = matrix(balanced["centre"])
     graph = spark.sparkContext.broadcast(_graph(spark, centres))
+    tile_of = np.zeros(len(centres), np.int32)
+    for t, at in enumerate(_halved(centres, np.arange(len(centres)), TILE)):
+        tile_of[at] = t
+    tiles = spark.sparkContext.broadcast((tile_of, np.bincount(tile_of), balanced["members"].to_numpy()))
 
     def place(batches):
-        """kind 0: a vector in a list, kind 1: a query to a list."""
-        schema = pa.schema([("list", pa.int32()), ("kind", pa.int32()), ("vec_id", pa.int64()), ("embedding", pa.list_(pa.float32()))])
-        g = graph.value
+        """kind 0: a vector in a list of a tile, kind 1: a query to lists of a tile."""
+        schema = pa.schema([("tile", pa.int32()), ("kind", pa.int32()), ("lists", pa.list_(pa.int32())), ("vec_id", pa.int64()), ("embedding", pa.list_(pa.float32()))])
+        g, (tile_of, _, members) = graph.value, tiles.value
         for b in batches:
             for i in range(0, b.num_rows, 256):
                 c = b.slice(i, 256)
                 x = matrix(c.column(1))
-                ids, d = g.search(x, max(probes, 2 * REPLICAS))
+                ids, d = g.search(x, BEAM)
                 row, to = [], []
                 near = np.sqrt(d)
                 for r in range(len(x)):
@@ -180,26 +210,55 @@ def neighbours(vectors: DataFrame, k: int = 10, probes: int = PROBES, ratio: flo
                             chosen.append(ids[r, j])
                     row += [r] * len(chosen)
                     to += chosen
-                yield batch_of(schema, np.array(to, np.int32), np.zeros(len(to), np.int32), *(c.column(j).take(pa.array(row)) for j in (0, 1)))
-                ask = (near[:, :probes] <= ratio * near[:, :1] + 1e-6) & np.isfinite(near[:, :probes])
-                r, j = np.nonzero(ask)
-                yield batch_of(schema, ids[r, j].astype(np.int32), np.ones(len(r), np.int32), *(c.column(m).take(pa.array(r)) for m in (0, 1)))
+                to = np.array(to, np.int32)
+                one = pa.ListArray.from_arrays(pa.array(np.arange(len(to) + 1), pa.int32()), pa.array(to))
+                yield batch_of(schema, tile_of[to], np.zeros(len(to), np.int32), one, *(c.column(j).take(pa.array(row)) for j in (0, 1)))
+                r, asked = g.within(x, ids, d, ratio, members, k)
+                order = np.lexsort((asked, tile_of[asked], r))
+                r, asked = r[order], asked[order].astype(np.int32)
+                tile = tile_of[asked]
+                new = np.flatnonzero(np.append(True, (r[1:] != r[:-1]) | (tile[1:] != tile[:-1])))
+                ends = np.append(new, len(r)).astype(np.int32)
+                for lo in range(0, len(new), 4096):
+                    at = new[lo : lo + 4096]
+                    offs = ends[lo : lo + len(at) + 1]
+                    lists = pa.ListArray.from_arrays(pa.array(offs - offs[0]), pa.array(asked[offs[0] : offs[-1]]))
+                    yield batch_of(schema, tile[at], np.ones(len(at), np.int32), lists, *(c.column(m).take(pa.array(r[at])) for m in (0, 1)))
 
     def compare(batches):
         schema = pa.schema([("vec_id", pa.int64()), ("found", pa.binary())])
-        for _, t in groups(batches, "list"):
-            kind, ids, x = t["kind"].to_numpy(), t["vec_id"].to_numpy(), matrix(t["embedding"])
-            own, asks = np.flatnonzero(kind == 0), np.flatnonzero(kind == 1)
-            for at in range(0, len(asks) if len(own) else 0, 2048):
-                q = asks[at : at + 2048]
-                d = distances(x[q], x[own])
-                d[ids[q][:, None] == ids[own][None, :]] = np.inf
+
+        def nearest(q, own, ids, x):
+            step = max(64, (1 << 22) // len(own))
+            for at in range(0, len(q), step):
+                asks = q[at : at + step]
+                d = distances(x[asks], x[own])
+                d[ids[asks][:, None] == ids[own][None, :]] = np.inf
                 m = min(k, len(own))
                 top = np.argpartition(d, m - 1, axis=1)[:, :m]
-                near = np.take_along_axis(d, top, 1).astype(np.float32)
                 pair = np.zeros(top.shape, [("id", np.int64), ("d", np.float32)])
-                pair["id"], pair["d"] = ids[own][top], near
-                yield batch_of(schema, ids[q], [p.tobytes() for p in pair])
+                pair["id"], pair["d"] = ids[own][top], np.take_along_axis(d, top, 1)
+                yield batch_of(schema, ids[asks], [p.tobytes() for p in pair])
+
+        for tile, t in groups(batches, "tile"):
+            kind, ids, x = t["kind"].to_numpy(), t["vec_id"].to_numpy(), matrix(t["embedding"])
+            lists = t["lists"].combine_chunks()
+            offs = np.concatenate(([0], np.cumsum(lists.value_lengths().to_numpy())))
+            flat = lists.flatten().to_numpy()
+            own, asks = np.flatnonzero(kind == 0), np.flatnonzero(kind == 1)
+            if not len(own) or not len(asks):
+                continue
+            whole = np.diff(offs)[asks] >= WHOLE * tiles.value[1][tile]
+            yield from nearest(asks[whole], own[np.unique(ids[own], return_index=True)[1]], ids, x)
+            row = np.repeat(np.arange(len(kind)), np.diff(offs))
+            some = np.isin(row, asks[~whole])
+            order = np.argsort(flat[some], kind="stable")
+            wanted, q = flat[some][order], row[some][order]
+            home = flat[offs[own]]
+            for one in np.unique(wanted).tolist():
+                lo, hi = np.searchsorted(wanted, [one, one + 1])
+                if (home == one).any():
+                    yield from nearest(q[lo:hi], own[home == one], ids, x)
 
     def merge(batches):
         schema = pa.schema([("vec_id", pa.int64()), ("rank", pa.int32()), ("neighbour_id", pa.int64()), ("distance", pa.float64())])
@@ -210,6 +269,6 @@ def neighbours(vectors: DataFrame, k: int = 10, probes: int = PROBES, ratio: flo
             p = p[np.lexsort((p["id"], p["d"]))][:k]
             yield batch_of(schema, np.full(len(p), q), np.arange(1, len(p) + 1, dtype=np.int32), p["id"].copy(), np.sqrt(p["d"].astype(float)))
 
-    placed = v.mapInArrow(lean(place), "list int, kind int, vec_id bigint, embedding array<float>")
-    partial = spread(placed, "list").sortWithinPartitions("list").mapInArrow(lean(compare), "vec_id bigint, found binary")
+    placed = v.mapInArrow(lean(place), "tile int, kind int, lists array<int>, vec_id bigint, embedding array<float>")
+    partial = spread(placed, "tile").sortWithinPartitions("tile").mapInArrow(lean(compare), "vec_id bigint, found binary")
     return spread(partial, "vec_id").sortWithinPartitions("vec_id").mapInArrow(lean(merge), out)
