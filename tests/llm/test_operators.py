@@ -289,6 +289,20 @@ def test_warc(spark):
     assert warc.reached(start, np.array([10, 20, 40, 99, 50])).tolist() == [True, True, False, True, False]
 
 
+def test_warc_urls(spark):
+    long = "data:text/html," + "é/x" * 30_000
+    rows = [(1, "http://a", "x"), (2, long, "y" * 300), (3, "", "z"), (4, " blank ", ""), (5, "two\r\n\r\nlines%20\u2003", "WARC/1.1\r\nA: "), (6, "http://b", "end")]
+    files = warc.write(spark.createDataFrame(rows, "page_id bigint, url string, html string").coalesce(1), warc.shared_folder(spark) + "/test-urls")
+    for size in (1000, 1 << 22):
+        assert sorted(map(tuple, warc.read(files, size).collect())) == rows
+    whole = b"".join(warc.record(*r) for r in rows)
+    for broken in (whole[:-9], whole + b"more", whole[3:]):
+        with open(f"{warc.shared_folder(spark)}/broken.warc", "wb") as f:
+            f.write(broken)
+        with pytest.raises(Exception, match="the file ends at|no record begins"):
+            warc.read(spark.createDataFrame([(f.name, len(broken))], "path string, size bigint"), 1000).collect()
+
+
 def test_licenses(spark, docs, empty):
     texts = license_scan.TEMPLATES
     rows = [(i, prose(50) + "\n" + t + "\n" + prose(30)) for i, t in enumerate(texts.values())]

@@ -1,7 +1,7 @@
 """WARC files, written from a table of pages and read in splits with boundary-chain verification.
 
-A file is cut into ranges of any size. The task of a range finds every place in it where a record may begin, parses the header there
-and emits the candidate with the offset of its successor. A payload may hold text that looks like a record; only candidates that the chain from the
+A file is cut into ranges of any size. The task of a range finds every place in it where a record may begin (the file's start, or after an empty
+line), parses the header there, which may be of any length and end in a later range, and emits the candidate with the offset of its successor. A payload may hold text that looks like a record; only candidates that the chain from the
 file's start reaches are records. Reachability is found by pointer jumping: with each step the reached set follows jumps of twice the
 length. Files are independent, so that a file's candidates (two numbers each) are one group, and its payloads never travel: they are
 read where they are used, record by record of the survivors.
@@ -10,14 +10,16 @@ Any storage that Arrow's file systems know can hold the files. A task writes und
 or repeated task leaves no half file.
 
 Defined results: an empty page table gives no file and no record; a null html is an empty payload, a null url a record without a
-target; a null page_id a record without one; repeated rows are repeated records; other columns are ignored. A truncated last record, or bytes after it, ends
-the chain: complete records before it are returned.
+target; a url with line breaks, or blanks at its ends, is written percent-encoded and marked as such; a null page_id is a record without one; repeated rows
+are repeated records; other columns are ignored. A file whose chain doesn't end at the file's end (a truncated last record, or bytes after it) is an error.
 """
 
 from __future__ import annotations
 
 import os
+import re
 import uuid
+from urllib.parse import quote, unquote_to_bytes
 
 import numpy as np
 import pyarrow as pa
@@ -27,11 +29,13 @@ from pyspark.sql import functions as F
 
 from .frames import batch_of, cut, lean, pick, shared_folder, spread
 
-MAGIC = b"WARC/1."
+BLANK = b"\r\n\r\n"
+MAGIC = re.compile(rb"WARC/1\.[0-9]+\r\n")
 RANGE = 4 << 20
-#: A header longer than this isn't one.
-LONGEST_HEADER = 64 << 10
+#: What is read beyond a range at first for the header that its end cuts; twice as much each time that isn't enough.
+AHEAD = 64 << 10
 ID = "urn:xmlview:page:"
+ENCODED = b"X-Target-Encoding"
 
 
 def record(page_id: int | None, url: str | None, html: str | None) -> bytes:
@@ -40,7 +44,8 @@ def record(page_id: int | None, url: str | None, html: str | None) -> bytes:
     if page_id is not None:
         head.append(f"WARC-Record-ID: <{ID}{page_id}>".encode())
     if url is not None:
-        head.append(b"WARC-Target-URI: " + url.replace("\r", " ").replace("\n", " ").encode())
+        plain = url == url.strip() and "\r" not in url and "\n" not in url
+        head += [b"WARC-Target-URI: " + (url if plain else quote(url)).encode(), *([] if plain else [ENCODED + b": percent"])]
     return b"\r\n".join([*head, b"Content-Length: %d" % len(body), b"", b""]) + body + b"\r\n\r\n"
 
 
@@ -69,10 +74,10 @@ def write(pages: DataFrame, folder: str) -> DataFrame:
     return cut(plain.mapInArrow(lean(run), "path string, size bigint"))
 
 
-def parse(data: bytes, at: int) -> tuple[int, int, bytes, bytes] | None:
+def parse(data: bytes, at: int) -> tuple[int, int, bytes, bytes | None] | None:
     """(payload's place, its length, id, target) of the record whose header begins at a place of the bytes; None if none does."""
-    end = data.find(b"\r\n\r\n", at, at + LONGEST_HEADER)
-    if end < 0 or not data.startswith(MAGIC, at):
+    end = data.find(BLANK, at)
+    if end < 0 or not MAGIC.match(data, at):
         return None
     fields = {}
     for line in data[at:end].split(b"\r\n")[1:]:
@@ -83,7 +88,10 @@ def parse(data: bytes, at: int) -> tuple[int, int, bytes, bytes] | None:
     length = fields.get(b"content-length", b"")
     if not length.isdigit():
         return None
-    return end + 4, int(length), fields.get(b"warc-record-id", b""), fields.get(b"warc-target-uri", b"")
+    target = fields.get(b"warc-target-uri")
+    if target is not None and fields.get(ENCODED.lower()) == b"percent":
+        target = unquote_to_bytes(target)
+    return end + 4, int(length), fields.get(b"warc-record-id", b""), target
 
 
 def reached(start: np.ndarray, following: np.ndarray) -> np.ndarray:
@@ -109,15 +117,22 @@ def _candidates(batches):
     for b in batches:
         for path, size, begin, end in zip(*(b.column(i).to_pylist() for i in range(4))):
             where, name = open_fs(path)
+            base, more = max(0, begin - len(BLANK)), AHEAD
             with where.open_input_file(name) as f:
-                data = f.read_at(min(end + LONGEST_HEADER, size) - begin, begin)
-            out, at = [], data.find(MAGIC)
-            while 0 <= at < end - begin:
+                data = f.read_at(min(end + more, size) - base, base)
+                # A place counts if a blank line is before it, so that headers can't lie within each other and only the last one may need more.
+                places = [m.start() for m in MAGIC.finditer(data) if begin <= base + m.start() < end and (base + m.start() == 0 or data.endswith(BLANK, 0, m.start()))]
+                while places and data.find(BLANK, places[-1]) < 0 and base + len(data) < size:
+                    data += f.read_at(min(more, size - base - len(data)), base + len(data))
+                    more *= 2
+            out = []
+            for at in places:
                 found = parse(data, at)
                 if found:
                     place, length, id_, target = found
-                    out.append((path, size, begin + at, begin + place + length + 4, begin + place, length, id_, target))
-                at = data.find(MAGIC, at + 1)
+                    out.append((path, size, base + at, base + place + length + 4, base + place, length, id_, target))
+            if begin == 0 and size and not (out and out[0][2] == 0):
+                raise ValueError(f"no record begins at the start of {path}")
             if out:
                 yield batch_of(schema, *(list(c) for c in zip(*out)))
 
@@ -125,7 +140,10 @@ def _candidates(batches):
 def _chain(key, pdf):
     pdf = pdf.drop_duplicates("start").sort_values("start")
     keep = reached(pdf.start.to_numpy(), pdf.next.to_numpy())
-    return pdf[keep & (pdf.next.to_numpy() <= pdf["size"].to_numpy())]
+    size, end = int(pdf["size"].iloc[0]), int(pdf.next.to_numpy()[keep].max())
+    if end != size:
+        raise ValueError(f"the records of {key[0]} lead to {end}, but the file ends at {size}")
+    return pdf[keep]
 
 
 def _payloads(batches):
@@ -145,7 +163,7 @@ def _payloads(batches):
                 base, held = place[i], f.read_at(max(length[i], 1 << 20), place[i])
             body = held[place[i] - base : place[i] - base + length[i]]
             key = id_[i].strip(b"<>").decode(errors="replace")
-            out.append((int(key[len(ID) :]) if key.startswith(ID) else None, target[i].decode(errors="replace") if target[i] else None, body.decode(errors="replace")))
+            out.append((int(key[len(ID) :]) if key.startswith(ID) else None, target[i].decode(errors="replace") if target[i] is not None else None, body.decode(errors="replace")))
             if len(out) == 1000:
                 yield batch_of(schema, *(list(c) for c in zip(*out)))
                 out = []
