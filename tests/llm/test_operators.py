@@ -250,6 +250,23 @@ def test_decontamination(spark, docs, empty):
     assert decontaminate.leaks(empty, bench).count() == 0 and decontaminate.leaks(docs, bench.limit(0)).count() == 0
 
 
+def found_items(spark, items, texts):
+    bench = spark.createDataFrame(list(enumerate(items)), "item_id bigint, text string")
+    return {(r.doc_id, r.item_id): r.same_values for r in decontaminate.leaks(frame(spark, list(enumerate(texts))), bench).collect()}
+
+
+def test_decontamination_values(spark):
+    item = "Alice has 5 apples. Alice gives 3 of them to Bob. Bob then sells the rest of his apples for 12 dollars at the old market."
+    texts = [
+        item.replace("Alice", "Maria"),
+        item.replace("Alice", "Mary Ann").replace("12", "1,200"),
+        prose(9) + " " + item.replace("Bob", "Tom Lee").replace("5", "3.5") + " " + prose(9),
+        item.replace("Bob then", "Sam then"),
+        item.replace("of them to", "of all of them to"),
+    ]
+    assert found_items(spark, [item], texts) == {(0, 0): False, (1, 0): False, (2, 0): False, (4, 0): True}
+
+
 def test_sentencepiece(spark, docs, empty):
     p = sentencepiece_scan.pieces(sentencepiece_scan.default_model())
     odd = [(500, " lead"), (501, "a  b"), (502, "日本語😀" * 40), (503, "nospaces" * 60), (504, "trail "), (504, "trail ")]
