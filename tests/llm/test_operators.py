@@ -267,6 +267,13 @@ def test_decontamination_values(spark):
     assert found_items(spark, [item], texts) == {(0, 0): False, (1, 0): False, (2, 0): False, (4, 0): True}
 
 
+def test_decontamination_dense_and_short(spark):
+    items = ["What is the capital of France?", "12 + 7 - 3 = 16 and 4 * 5 + 9 * 2 - 8 = 30, 6 + 1 = 7", "Anna Bell, Carl Dane, Eve Ford, Gil Hart, Ida Jung, Kim Lund, Max Nye, Oda Penn, Rex Sims", "Tom Lee was born where?"]
+    texts = [prose(12) + " " + x + " " + prose(12) for x in items] + ["Ask Mr Tom Lee was born where?", items[1].replace("12", "15").replace("9", "8").replace("30", "28"), items[0].upper(), "What was the capital of France?"]
+    got = found_items(spark, items, texts)
+    assert got == {(0, 0): True, (1, 1): True, (2, 2): True, (3, 3): True, (4, 3): True, (6, 0): True}
+
+
 def test_sentencepiece(spark, docs, empty):
     p = sentencepiece_scan.pieces(sentencepiece_scan.default_model())
     odd = [(500, " lead"), (501, "a  b"), (502, "日本語😀" * 40), (503, "nospaces" * 60), (504, "trail "), (504, "trail ")]

@@ -1,15 +1,18 @@
 """Benchmark decontamination by template canonicalisation.
 
 Texts become token templates: numbers with their separators, names (runs of capitalised words, also at the start of a sentence, but for the words of
-PLAIN) and units after a number are each replaced by one typed placeholder, other words are case-folded. Windows of WINDOW template tokens, LITERALS of them words at least, are joined
-by hash with those of the benchmark; a
+PLAIN) and units after a number are each replaced by one typed placeholder, other words are case-folded. Windows of WINDOW template tokens are joined
+by hash with those of the benchmark, by their templates if LITERALS of their tokens are words at least, else by their exact tokens; a
 sieve of fixed size keeps windows that occur in no item from leaving the scan. The windows that a document and
 an item share at one offset form a run, and those at neighbouring offsets (up to NEAR tokens from one to the next) one more. A run counts if
 it covers COVERED tokens (the whole item, if that is shorter) and its slots are
 consistent: one value of the item is always replaced by one value of the document, so that re-parameterised questions are caught
 and chance template matches aren't.
 
-Defined results: null, empty and short texts have no windows; items of fewer than WINDOW template tokens can't be found; rows with a null doc_id or
+An item of fewer than WINDOW template tokens is one window. Since a capitalised word beside an item may join the name at its border, items of less
+than COVERED + 2 template tokens are also looked for by all their exact words.
+
+Defined results: null and empty texts have no windows; rows with a null doc_id or
 item_id are ignored by leaks() and stay in remove(); repeated rows of either table change nothing; an item that several rows of
 the benchmark share under different ids is reported for each id; other columns are ignored, and kept by remove().
 """
@@ -83,7 +86,7 @@ def templates(buf: np.ndarray, offs: np.ndarray) -> tuple[tuple[np.ndarray, np.n
 
 
 def windows(code: np.ndarray, value: np.ndarray, bounds: np.ndarray, n: int, literals: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Row, place in the row, place in the block and hash of each window: that has enough literals."""
+    """Row, place in the row, place in the block and hash of each window: of its templates if there are enough literals, else of its exact tokens."""
     g, row = K.ngram_hashes(code, bounds, n)
     if not len(g):
         return row, row, row, g
@@ -92,7 +95,8 @@ def windows(code: np.ndarray, value: np.ndarray, bounds: np.ndarray, n: int, lit
     place = bounds[row] + at
     free = np.concatenate(([0], np.cumsum(value == 0)))
     exact = free[place + n] - free[place] < literals
-    row, at, place, g = row[~exact], at[~exact], place[~exact], g[~exact]
+    if exact.any():
+        g[exact] = K.mix(K.ngram_hashes(np.where(value == 0, code, value), bounds, n)[0][exact] ^ EXACT)
     return row, at, place, g
 
 
@@ -106,7 +110,7 @@ def _windows(n: int, literals: int, covered: int, short: tuple[list[int], list[i
             for r, e, buf, offs in K.blocks(b.column(1)):
                 (code, value, bounds), (word, of_words) = templates(buf, offs)
                 size, words = np.diff(bounds), np.diff(of_words)
-                lengths = [n], []
+                lengths = ([n, *np.unique(size[(size > 0) & (size < n)]).tolist()], np.unique(words[(size > 0) & (size < covered + 2)]).tolist()) if short is None else ([n, *short[0]], short[1])
                 jobs = [(m, False, code, value, bounds, size) for m in lengths[0]] + [(m, True, word, np.zeros(len(word), U), of_words, words) for m in lengths[1]]
                 for m, exact, codes, values, limits, total in jobs:
                     row, at, place, g = windows(codes, values, limits, m, 0 if exact else literals)
