@@ -136,13 +136,10 @@ def test_ngram_join(spark, docs, empty):
         for b in sets:
             if a < b and (j := len(sets[a] & sets[b]) / len(sets[a] | sets[b])) >= ngram_join.THRESHOLD:
                 want[a, b] = j
-    got = {}
-    for r in ngram_join.similar(docs).collect():
-        left, right = r.doc_ids[: r.n_left], r.doc_ids[r.n_left :]
-        for a in left or right:
-            for b in right:
-                if a != b:
-                    got[min(a, b), max(a, b)] = r.jaccard
+    rows = ngram_join.similar(docs)
+    got = {(r.left_id, r.right_id): r.jaccard for r in ngram_join.every_pair(rows).collect()}
+    least = {d: min(x for x in sets if sets[x] == s) for d, s in sets.items()}
+    assert sorted((r.left_id, r.right_id) for r in rows.collect()) == sorted({(a, b) for a, b in want if (least[a], least[b]) == (a, b)} | {(h, d) for d, h in least.items() if h != d})
     assert got == want and len(want) >= 8
     kept = ngram_join.keep_one(docs)
     ids = [r.doc_id for r in kept.collect()]
@@ -150,6 +147,27 @@ def test_ngram_join(spark, docs, empty):
     assert ngram_join.similar(empty).count() == 0 and ngram_join.keep_one(empty).count() == 0
 
 
+def test_ngram_join_splits_large_tiles(spark, monkeypatch):
+    """A hundred variants of a text, in tiles that are split; and a doc_id with two texts, of which the greater set counts."""
+    rng = random.Random(8)
+    base = prose(90, rng).split()
+    rows = [(i, " ".join(w if rng.random() > 0.03 else rng.choice(WORDS) for w in base)) for i in range(100)] + [(7, "other words than these"), (2**62, " ".join(base)), (-5, " ".join(base))]
+    sets = {}
+    for d, t in rows:
+        sets[d] = max(sets.get(d, set()), sets_of(t), key=len)
+    want = {(a, b): len(sets[a] & sets[b]) / len(sets[a] | sets[b]) for a in sets for b in sets if a < b}
+    want = {k: j for k, j in want.items() if j >= ngram_join.THRESHOLD}
+    monkeypatch.setattr(ngram_join, "TILE_PAIRS", 64)
+    assert {(r.left_id, r.right_id): r.jaccard for r in ngram_join.every_pair(ngram_join.similar(frame(spark, rows))).collect()} == want
+
+
+def test_bodies():
+    rng = np.random.default_rng(2)
+    planes = [np.array([-(2**63), 2**63 - 1]), np.array([2**63 - 1, -(2**63)]), np.zeros(0, np.int64), np.array([5, 5, 9, 70000]), rng.integers(-9, 9, 50), rng.integers(0, 2**64, 9, dtype=np.uint64).view(np.int64)]
+    for x, y in zip(planes, ngram_join._arrays(pa.array([ngram_join._body(*planes)])[0])):
+        assert (x == y).all() and len(x) == len(y)
+
+
 def test_bitmap_bounds_overlap():
     rng = np.random.default_rng(5)
     for _ in range(200):

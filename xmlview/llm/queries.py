@@ -70,7 +70,6 @@ ORACLES = {
         e AS (SELECT rep, len(g) AS n, unnest(g) AS x FROM k),
         p AS (SELECT a.rep AS a, b.rep AS b, a.n AS na, b.n AS nb, count(*) AS overlap FROM e a JOIN e b ON a.x = b.x AND a.rep < b.rep
               AND 2 * least(a.n, b.n) >= greatest(a.n, b.n) GROUP BY ALL HAVING 3 * count(*) >= a.n + b.n)
-        SELECT list_concat(l.ids, r.ids) AS doc_ids, CAST(len(l.ids) AS BIGINT) AS n_left, CAST(overlap AS BIGINT) AS overlap, CAST(na AS BIGINT) AS size_left,
-               CAST(nb AS BIGINT) AS size_right, overlap / (na + nb - overlap) AS jaccard FROM p JOIN k l ON l.rep = a JOIN k r ON r.rep = b
-        UNION ALL SELECT ids, 0, 0, 0, 0, 1.0 FROM k WHERE len(ids) > 1""",
+        SELECT a AS left_id, b AS right_id, CAST(overlap AS BIGINT) AS overlap, CAST(na AS BIGINT) AS size_left, CAST(nb AS BIGINT) AS size_right, overlap / (na + nb - overlap) AS jaccard FROM p
+        UNION ALL SELECT rep, x, len(g), len(g), len(g), 1.0 FROM (SELECT rep, g, unnest(ids) AS x FROM k) WHERE x <> rep""",
 }
