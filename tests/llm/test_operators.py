@@ -9,7 +9,7 @@ import pyarrow as pa
 import pytest
 
 import corpus_pipeline
-from xmlview.llm import components, decontaminate, kernels, license_scan, line_dedup, lm_score, nearest, ngram_join, sentencepiece_scan, substring_dedup, toxicity, warc
+from xmlview.llm import components, decontaminate, frames, kernels, license_scan, line_dedup, lm_score, nearest, ngram_join, sentencepiece_scan, substring_dedup, toxicity, warc
 
 random.seed(11)
 WORDS = ["".join(random.choice("abcdefgéüñ") for _ in range(random.randint(2, 8))) for _ in range(400)]
@@ -164,7 +164,7 @@ def test_ngram_join_splits_large_tiles(spark, monkeypatch):
 def test_bodies():
     rng = np.random.default_rng(2)
     planes = [np.array([-(2**63), 2**63 - 1]), np.array([2**63 - 1, -(2**63)]), np.zeros(0, np.int64), np.array([5, 5, 9, 70000]), rng.integers(-9, 9, 50), rng.integers(0, 2**64, 9, dtype=np.uint64).view(np.int64)]
-    for x, y in zip(planes, ngram_join._arrays(pa.array([ngram_join._body(*planes)])[0])):
+    for x, y in zip(planes, frames.arrays_of(pa.array([frames.body_of(*planes)])[0])):
         assert (x == y).all() and len(x) == len(y)
 
 
@@ -210,49 +210,58 @@ def test_substring_dedup(spark, docs, empty):
     assert (substring_dedup.window_counts(ids, begin, 7) == substring_dedup._ranked_counts(ids, begin, 7)).all()
 
 
-def test_lm_score(spark, docs, empty):
+def test_lm_score(spark, docs, empty, monkeypatch):
     labels = spark.createDataFrame([(i, int(i % 2)) for i in range(30)] + [(None, 1)], "doc_id bigint, quality int")
+    monkeypatch.setattr(lm_score, "BLOCK", 3000)
     got = {r.doc_id: r for r in lm_score.score(docs, labels).collect() if r.doc_id is not None}
-    every = [t for _, t in ROWS + EDGE if t is not None]
-    chars = [c for c, _ in sorted(Counter("".join(every)).items(), key=lambda x: (-x[1], ord(x[0])))[:126]]
-    cls = {c: i + 2 for i, c in enumerate(chars)}
+    every = [(i, t) for i, t in ROWS + EDGE if t is not None]
 
     def seq(t):
-        return [1, 1, *(cls.get(c, 0) for c in t), 1]
-
-    def model(texts):
-        c = [Counter() for _ in range(3)]
-        for t in texts:
-            s = seq(t)
-            for i in range(2, len(s)):
-                for o in range(3):
-                    c[o][tuple(s[i - o : i + 1])] += 1
-        kinds = [defaultdict(set) for _ in range(3)]
-        total = [Counter() for _ in range(3)]
-        for o in range(3):
-            for g, n in c[o].items():
-                kinds[o][g[:-1]].add(g[-1])
-                total[o][g[:-1]] += n
-
-        def p(g):
-            if not g:
-                return 1 / 128
-            o, h = len(g) - 1, g[:-1]
-            lower = p(g[1:]) if o else 1 / 128
-            return (c[o][g] + len(kinds[o][h]) * lower) / (total[o][h] + len(kinds[o][h])) if total[o][h] else lower
-
-        return lambda t: -float(np.mean([np.log(p(tuple(seq(t)[i - 2 : i + 1]))) for i in range(2, len(seq(t)))]))
-
-    target, background = model([t for i, t in known() if i < 30 and i % 2]), model(every)
-    for i in (0, 1, 7, 200, 401, 402):
+        return [*re.findall("[a-z0-9\x80-\U0010ffff]+|[^\x00-\x20a-z0-9\x80-\U0010ffff]", t.lower()), ""]
+
+    def loss(t, texts, inside):
+        """The mean loss of t under the model of texts, of which it is one if inside."""
+        spell, words, pairs = Counter(), Counter(), Counter()
+        for x in texts:
+            for w in seq(x):
+                spell.update(zip(b"\0" + w.encode(), w.encode() + b"\0"))
+        for x, sign in [(x, 1) for x in texts] + [(t, -1)] * inside:
+            for v, w in zip(["", *seq(x)], seq(x)):
+                words[w] += sign
+                pairs[v, w] += sign
+        after = Counter()
+        for (a, _), n in spell.items():
+            after[a] += n
+        total, out = sum(words.values()), []
+        for v, w in zip(["", *seq(t)], seq(t)):
+            p = np.prod([(spell[a, b] + 1 / 256) / (after[a] + 1) for a, b in zip(b"\0" + w.encode(), w.encode() + b"\0")])
+            p = (words[w] + 100 * p) / (total + 100)
+            out.append(-np.log((pairs[v, w] + 4 * p) / (words[v] + 4)))
+        return np.mean(out)
+
+    good = [t for i, t in every if i is not None and i < 30 and i % 2]
+    for i in (0, 1, 7, 101, 200, 302, 401, 402):
         t = dict(known())[i]
-        assert got[i].n_tokens == len(t) + 1
-        assert got[i].score == pytest.approx(target(t) - background(t), abs=1e-9)
+        assert got[i].n_tokens == len(seq(t))
+        assert got[i].background_loss == pytest.approx(loss(t, [x for _, x in every], True), abs=1e-9)
+        assert got[i].target_loss == pytest.approx(loss(t, good, i < 30 and i % 2 == 1), abs=1e-9)
+        assert got[i].score == pytest.approx(got[i].target_loss - got[i].background_loss)
     assert got[400].score is None
-    assert np.mean([got[i].score for i in range(1, 30, 2)]) < np.mean([got[i].score for i in range(0, 30, 2)])
+    # Known from its copy; the rest aren't.
+    assert got[100].background_loss < min(got[i].background_loss for i in range(10, 20)) - 1
     assert lm_score.score(empty, labels).count() == 0 and lm_score.score(docs, labels.limit(0)).count() == docs.count()
 
 
+def test_lm_score_any_script(spark):
+    """Rare characters are told apart like others: of two texts in a script that few documents have, the one like the good text scores lower."""
+    rng = random.Random(3)
+    words = [["".join(chr(0x4E00 + rng.randrange(3000)) for _ in range(2)) for _ in range(40)] for _ in range(2)]
+    rows = [(i, prose(60, rng)) for i in range(40)] + [(100 + i, " ".join(rng.choice(words[i % 2]) for _ in range(60))) for i in range(12)]
+    labels = spark.createDataFrame([(100, 1), (101, 0)], "doc_id bigint, quality int")
+    got = {r.doc_id: r.score for r in lm_score.score(frame(spark, rows), labels).collect()}
+    assert max(got[i] for i in range(102, 112, 2)) < min(got[i] for i in range(103, 112, 2))
+
+
 ITEM = "In the morning Alice gave 3 kg of sweet apples to Robert, and then Alice walked 12 km back to the old house by the river with Robert and a dog."
 
 

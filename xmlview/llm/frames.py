@@ -178,3 +178,39 @@ def split_by(key: np.ndarray, *values: np.ndarray) -> Iterator[tuple]:
     sorted_values = [v[order] for v in values]
     for s, e in zip(starts.tolist(), ends.tolist()):
         yield (int(k[s]), *(v[s:e] for v in sorted_values))
+
+
+_WIDTHS = (np.uint8, np.uint16, np.uint32, np.uint64)
+
+
+def body_of(*planes: np.ndarray) -> bytes:
+    """Arrays of integers one after the other: each as its steps where it ascends, else less its minimum, in the narrowest type that holds them."""
+    head, parts = [len(planes)], []
+    for p in planes:
+        p = p.view(np.int64) if p.dtype == np.uint64 else p.astype(np.int64)
+        base, code, v = 0, 3, p
+        if len(p):
+            steps = np.diff(p, prepend=p[:1])
+            up = steps.min() >= 0
+            low = p[0] if up else p.min()
+            rest = (steps if up else p - low).view(np.uint64)
+            need = int(rest.max())
+            # Arithmetic wraps, so that any steps that fit give the values back.
+            code = next(i for i, w in enumerate(_WIDTHS) if need <= np.iinfo(w).max)
+            if code < 3:
+                base, v, code = int(low), rest.astype(_WIDTHS[code]), code + 4 * bool(up)
+        head += [len(p) << 3 | code, base]
+        parts.append(v.tobytes())
+    return b"".join([np.array(head, np.int64).tobytes(), *parts])
+
+
+def arrays_of(body) -> list[np.ndarray]:
+    x = body.as_buffer()
+    n = int(np.frombuffer(x, np.int64, 1)[0])
+    head, at, out = np.frombuffer(x, np.int64, 2 * n, 8), 8 + 16 * n, []
+    for size, base in zip(head[::2].tolist(), head[1::2]):
+        code, size = size & 7, size >> 3
+        v = np.frombuffer(x, _WIDTHS[code & 3], size, at)
+        at += v.nbytes
+        out.append(v.view(np.int64) if code == 3 else np.cumsum(v, dtype=np.int64) + base if code & 4 else v.astype(np.int64) + base)
+    return out
