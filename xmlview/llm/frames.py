@@ -214,3 +214,14 @@ def arrays_of(body) -> list[np.ndarray]:
         at += v.nbytes
         out.append(v.view(np.int64) if code == 3 else np.cumsum(v, dtype=np.int64) + base if code & 4 else v.astype(np.int64) + base)
     return out
+
+
+def squeezed(body: bytes) -> bytes:
+    """The body compressed, after its length: for planes of small counts, which the exchange's own compression leaves large."""
+    return len(body).to_bytes(8, "little") + pa.compress(body, codec="zstd", asbytes=True)
+
+
+def unsqueezed(body) -> list[np.ndarray]:
+    """The planes of a compressed body."""
+    x = body.as_buffer()
+    return arrays_of(pa.scalar(pa.decompress(x[8:], int.from_bytes(x[:8].to_pybytes(), "little"), codec="zstd", asbytes=True)))

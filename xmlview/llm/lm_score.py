@@ -25,12 +25,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .frames import arrays_of, batch_of, body_of, cut, forget, groups, lean, partitions, passes, pick, sieve, split_by, spread
+from .frames import batch_of, body_of, cut, forget, groups, lean, partitions, passes, pick, sieve, split_by, spread, squeezed, unsqueezed
 
 #: How many tokens the prior of a pair, and that of a word, weigh.
 PAIR_PRIOR, WORD_PRIOR = 4.0, 100.0
 #: Bytes of text in a block.
-BLOCK = 1 << 22
+BLOCK = 1 << 20
 U = np.uint64
 _BORDER = U(0x5851F42D4C957F2D)
 _SLICES = 16
@@ -156,7 +156,7 @@ def _sent(buckets: int):
                 every = np.concatenate((np.bincount(x.word, minlength=len(x.words)), np.bincount(x.pair, minlength=len(x.pairs))))
                 fine = np.concatenate((np.bincount(x.word, good, len(x.words)), np.bincount(x.pair, good, len(x.pairs)))).astype(np.int64)
                 keys, parts = x.entries(buckets)
-                out = [(k, block, body_of(keys[at] >> U(32), every[at], fine[at])) for k, at in parts]
+                out = [(k, block, squeezed(body_of(keys[at] >> U(32), every[at], fine[at]))) for k, at in parts]
                 yield batch_of(schema, *([list(c) for c in zip(*out)] if out else [[], [], []]))
 
     return run
@@ -177,11 +177,11 @@ def _summed(batches):
     """(block, bucket, sums): for each block the sums of what it sent to a bucket, in its order."""
     schema = pa.schema([("block", pa.int64()), ("bucket", pa.int32()), ("body", pa.binary())])
     for bucket, t in groups(batches, "bucket"):
-        found = [arrays_of(x) for x in t["body"]]
+        found = [[v.astype(np.uint32) for v in unsqueezed(x)] for x in t["body"]]
         keys, at = np.unique(np.concatenate([f[0] for f in found]), return_inverse=True)
         sums = [np.bincount(at, np.concatenate([f[i] for f in found]), len(keys)).astype(np.int64) for i in (1, 2)]
         cut_ = np.cumsum([0] + [len(f[0]) for f in found])
-        out = [body_of(*_split(sums[0][at[i:j]]), *_split(sums[1][at[i:j]])) for i, j in zip(cut_, cut_[1:])]
+        out = [squeezed(body_of(*_split(sums[0][at[i:j]]), *_split(sums[1][at[i:j]]))) for i, j in zip(cut_, cut_[1:])]
         for i in range(0, len(out), 256):
             yield batch_of(schema, t["block"].combine_chunks().slice(i, 256), [bucket] * len(out[i : i + 256]), out[i : i + 256])
 
@@ -201,7 +201,7 @@ def _scored(buckets: int, held):
         for _, t in groups(batches, "block"):
             bucket, bodies = t["bucket"].to_numpy(), t["body"].combine_chunks()
             x = Block(bodies[int(np.flatnonzero(bucket < 0)[0])].as_buffer()).index()
-            back = {int(k): arrays_of(bodies[i]) for i, k in enumerate(bucket) if k >= 0}
+            back = {int(k): unsqueezed(bodies[i]) for i, k in enumerate(bucket) if k >= 0}
             keys, parts = x.entries(buckets)
             sums = np.zeros((2, len(keys)), np.int64)
             for k, at in parts:
