@@ -82,7 +82,7 @@ WORKED = [
 
 
 def plain(nodes):
-    return [(r.depth, r.tag, r.text) for r in nodes.orderBy("path").select("depth", F.element_at("names", -1).alias("tag"), "text").collect()]
+    return [(r.depth, r.tag, r.text) for r in nodes.orderBy("path").select("depth", "tag", "text").collect()]
 
 
 def test_worked_instance_every_way(spark):
@@ -91,7 +91,7 @@ def test_worked_instance_every_way(spark):
     want = [(d, t, x) for d, _, t, x in WORKED]
     naive = baselines.naive_publish(vg, spark)
     assert [(t, x) for _, t, x in naive] == [(t, x) for _, t, x in want]
-    for o in (EvalOptions(depth=2), EvalOptions(depth=3, anchors="none"), EvalOptions(depth=6, fragmenting="single", anchors="all", store="parquet"), EvalOptions(depth=4, fragmenting="singletons", path_ids="sparse", one_job=False), EvalOptions(depth=20)):
+    for o in (EvalOptions(depth=2), EvalOptions(depth=3, anchors="none"), EvalOptions(depth=6, fragmenting="single", anchors="all", path_ids="dense"), EvalOptions(depth=4, fragmenting="singletons", path_ids="sparse", one_job=False), EvalOptions(depth=3, path_ids="off"), EvalOptions(depth=20), EvalOptions(depth=4, statistics="catalyst")):
         nodes = evaluate.publish(vg, spark, o)
         assert plain(nodes) == want, o
     text = tag.document(tag.tag(nodes.repartition(5)))
@@ -108,14 +108,14 @@ def test_damaged_trees_are_caught(spark):
     workloads.register_worked_instance(spark)
     vg = workloads.part_hierarchy("Sel")
     nodes = evaluate.publish(vg, spark).cache()
-    name = F.element_at("names", -1)
+    name = F.col("tag")
 
     def reasons(df):
         return {r.reason for r in conformance_violations(df, vg.dtd).collect()}
 
     assert reasons(nodes.where(name != "sname")) == {"children not in the content model"}
     assert reasons(nodes.where("depth > 1")) >= {"not one root"} or reasons(nodes.union(nodes.where("depth = 1"))) >= {"not one root"}
-    assert "unknown label" in reasons(nodes.withColumn("names", F.when(name == "pname", F.array(F.lit("odd"))).otherwise(F.col("names"))))
+    assert "unknown label" in reasons(nodes.withColumn("tag", F.when(name == "pname", "odd").otherwise(name)))
     assert "text where none belongs, or none where it does" in reasons(nodes.withColumn("kind", F.when(name == "supplier", "text").otherwise(F.col("kind"))))
     full = evaluate.evaluate(vg, spark).nodes
     assert "unknown label" in reasons(full) and collapse_entities(full).count() == len(WORKED)

@@ -42,8 +42,8 @@ def naive_publish(vg: ViewGrammar, spark: SparkSession, max_nodes: int = 10_000)
             members = vg.attributes[rule.child]
             distinct = {tuple(r[m] for m in members): {m: r[m] for m in members} for r in rows(rule.query, value)}
             keyed = [(spark.sql("SELECT " + rule.order_by, args={p: v[p] for p in set(PARAMETER.findall(rule.order_by))}).head()[0], v) for v in distinct.values()]
-            for key, v in sorted(keyed, key=lambda x: x[0]):
-                expand(rule.child, v, (*path, (1, key)))
+            for key, v in keyed:
+                expand(rule.child, v, (*path, (1, key, "" if rule.unique else str(v))))
             return
         edges = vg.edges(symbol)
         if isinstance(rule, AltRule):
@@ -54,7 +54,7 @@ def naive_publish(vg: ViewGrammar, spark: SparkSession, max_nodes: int = 10_000)
             edges = [edges[chosen - 1]]
         for slot, child, f in edges:
             v = one(f, value, f"rule {symbol} -> {child}")
-            expand(child, v, (*path, (slot, 0)))
+            expand(child, v, (*path, (slot, 0, "")))
 
     expand(vg.dtd.root, {}, ())
     return sorted(out)

@@ -1,7 +1,15 @@
-"""Recursive publishing in rounds: unfold, choose fragments and anchors, run the fragment queries, until no leaf gives tuples."""
+"""Recursive publishing in rounds: unfold, choose fragments and anchors, run the fragment queries, until no leaf gives tuples.
+
+A fragment's query is an outer union with one branch for each group of its template nodes that share their tuples: a star's child, say, and all
+that it holds once. Its rows are path tuples: the id of the nearest stored ancestor, the steps from there, the branch, and a text column
+for each text node of the fragment, null in other branches. A parent without children stays, as its own branch has it. Node rows are
+made from path tuples when the result is read, and ids are turned back into whole paths there and then, once a round.
+"""
 
 from __future__ import annotations
 
+from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
 from functools import reduce
 
@@ -9,11 +17,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .dtd import recursive_types
-from .grammar import FIXED, STEP, EmptyRule, TextRule, ViewGrammar, collapse_entities, node_rows, root_frontier, step
-from .lineage import stored
+from .grammar import PARAMETER, STEP, Copy, EmptyRule, SeqRule, TextRule, ViewGrammar, bind, collapse_entities, root_frontier, step, steps
+from .lineage import Store, stored
 from .plans.choice import fragmentation
-from .plans.costs import Costs, Weights
-from .plans.template import TemplateTree, unfold
+from .plans.costs import Costs, Weights, probe
+from .plans.template import TemplateTree, is_join, unfold
 
 
 class DepthExceeded(RuntimeError):
@@ -26,26 +34,64 @@ class EvalOptions:
     adaptive_depth: bool = False
     fragmenting: str = "greedy"
     anchors: str = "dp"
-    anchor_columns: str = "needed"
-    path_ids: str = "dense"
+    path_ids: str = "plain"
+    """Ids of stored tuples: dense or sparse follow the order of the keys, by a range sort; plain ones don't, and cost nothing; off keeps the keys."""
+    statistics: str = "model"
+    """Costs from the grammar's fan-outs, or from Catalyst's estimates of each node's query: catalyst."""
     weights: Weights = field(default_factory=Weights)
     checks: bool = True
     max_rounds: int = 50
     max_rows: int = 1 << 40
-    store: str = "parquet"
-    """Where anchors and open leaves are kept: memory (recomputed if an executor is lost), parquet, or auto: memory up to memory_cells estimated cells."""
-    memory_cells: int = 4_000_000
     one_job: bool = True
-    """Write the fragments of a round in one job; else each in its own, as a client of a database would."""
+    """Write the fragments of a round as one table in one job; else each as its own, as a client of a database would."""
     stop_after: int | None = None
     """Rounds after which to stop without an error, for depth-bounded experiments."""
 
 
+@dataclass(frozen=True)
+class Emitted:
+    """A node that a path tuple stands for: the steps below the tuple's path, and what else its row holds."""
+
+    slots: tuple[int, ...]
+    tag: str
+    kind: str
+    depth: int
+    up: int
+    to_root: bool
+    text: str | None
+
+
+@dataclass
+class PathTable:
+    """tuples: (pid, path, branch, text columns); branches: the nodes of each branch's tuples; whole: (pid, whole, depth, up) of the ids."""
+
+    tuples: DataFrame
+    branches: dict[int, list[Emitted]]
+    whole: DataFrame
+
+    def nodes(self) -> DataFrame:
+        """(path, depth, up, tag, kind, text) of each node."""
+        kind = f"array<struct<slots:array<{STEP}>,depth:int,up:int,to_root:boolean,tag:string,kind:string,text:string>>"
+
+        def row(n: Emitted):
+            text = F.col(n.text) if n.text else F.lit(None).cast("string")
+            return F.struct(steps(list(n.slots)).alias("slots"), F.lit(n.depth).alias("depth"), F.lit(n.up).alias("up"), F.lit(n.to_root).alias("to_root"), F.lit(n.tag).alias("tag"), F.lit(n.kind).alias("kind"), text.alias("text"))
+
+        by_branch = None
+        for branch, found in self.branches.items():
+            made = F.array(*map(row, found)).cast(kind)
+            by_branch = F.when(F.col("branch") == branch, made) if by_branch is None else by_branch.when(F.col("branch") == branch, made)
+        full = self.tuples.join(self.whole.withColumnsRenamed({"depth": "depth_", "up": "up_"}), "pid").select(F.concat("whole", "path").alias("path"), "depth_", "up_", F.explode(by_branch).alias("n"))
+        up = F.col("n.up") + F.when(F.col("n.to_root"), F.col("up_")).otherwise(0)
+        return full.select(F.concat("path", "n.slots").alias("path"), (F.col("depth_") + F.col("n.depth")).alias("depth"), up.alias("up"), "n.tag", "n.kind", "n.text")
+
+
 @dataclass
 class Result:
-    """nodes: (path, depth, names, kind, text), entities included; and what the run did."""
+    """What an evaluation stored and did."""
 
-    nodes: DataFrame
+    tables: list[PathTable]
+    store: Store
     rounds: int
     queries: int
     anchors: int
@@ -53,27 +99,31 @@ class Result:
     estimated: float
     rows: int
 
+    @property
+    def nodes(self) -> DataFrame:
+        """(path, depth, up, tag, kind, text), entities included; up: how many steps above lies the parent that isn't an entity."""
+        return reduce(DataFrame.unionAll, [t.nodes() for t in self.tables])
+
 
-def assign_path_ids(df: DataFrame, keys: list[str], dense: bool = True) -> DataFrame:
-    """(keys, path_id) in the order of the keys: ranges are sorted in parallel and numbered from their counts, never in one partition.
+def assign_path_ids(df: DataFrame, keys: list[str], dense: bool = True, put: Callable[[DataFrame], DataFrame] = stored, first: int = 1, distinct: bool = True) -> DataFrame:
+    """The rows with a path_id in the order of the keys: ranges are sorted in parallel and numbered from their counts, never in one partition.
 
-    Sparse ids only need the range sort. Either must be stored before it is used twice: a recomputed table may number anew.
+    With distinct, just the different keys. Sparse ids only need the range sort. The result is stored: a recomputed table might be numbered anew.
     """
-    distinct = df.select(*keys).distinct()
-    ranged = distinct.repartitionByRange(*keys).sortWithinPartitions(*keys)
-    numbered = stored(ranged.withColumn("sparse_id", F.monotonically_increasing_id()))
+    rows = df.select(*keys).distinct() if distinct else df
+    numbered = put(rows.repartitionByRange(*keys).sortWithinPartitions(*keys).withColumn("sparse_id", F.monotonically_increasing_id()))
     if not dense:
-        return numbered.withColumnRenamed("sparse_id", "path_id")
+        return numbered.withColumn("path_id", F.col("sparse_id") + first).drop("sparse_id")
     part = F.shiftright("sparse_id", 33)
     sizes = numbered.groupBy(part.alias("part")).count().orderBy("part").collect()
-    start, base = {}, 0
+    start, base = {}, first
     for r in sizes:
         start[r.part], base = base, base + r["count"]
     if not start:
         return numbered.withColumnRenamed("sparse_id", "path_id")
     # One number for each partition of the sort: bounded by the shuffle partitions, not by the data.
     offsets = F.create_map(*[F.lit(x).cast("bigint") for kv in start.items() for x in kv])
-    return numbered.withColumn("path_id", offsets[part] + F.col("sparse_id").bitwiseAND(F.lit((1 << 33) - 1)) + 1).drop("sparse_id")
+    return numbered.withColumn("path_id", offsets[part] + F.col("sparse_id").bitwiseAND(F.lit((1 << 33) - 1))).drop("sparse_id")
 
 
 def expand_keys(df: DataFrame, dictionary: DataFrame, on: str = "path_id") -> DataFrame:
@@ -81,179 +131,249 @@ def expand_keys(df: DataFrame, dictionary: DataFrame, on: str = "path_id") -> Da
     return df.join(dictionary, on)
 
 
-def outer_union(branches: list[tuple[str, DataFrame]], keys: list[str]) -> DataFrame:
-    """One wide table of all branches, padded with nulls and sorted by the keys within ranges of them; branch tells them apart."""
+def outer_union(branches: list[tuple[object, DataFrame]], keys: list[str], ordered: bool = True) -> DataFrame:
+    """One wide table of all branches, padded with nulls and, if ordered, sorted by the keys within ranges of them; branch tells them apart."""
     tagged = [b.withColumn("branch", F.lit(name)) for name, b in branches]
     wide = reduce(lambda a, b: a.unionByName(b, allowMissingColumns=True), tagged)
-    return wide.repartitionByRange(*keys, "branch").sortWithinPartitions(*keys, "branch")
-
-
-def _compose(vg: ViewGrammar, tree: TemplateTree, base: dict[int, DataFrame], node: int, memo: dict[int, DataFrame], checks: bool, joins: list[int]) -> DataFrame:
-    """The frontier of a template node from the nearest stored one above it."""
-    if node in base:
-        return base[node]
-    if node not in memo:
-        n = tree.nodes[node]
-        above = _compose(vg, tree, base, n.parent, memo, checks, joins)
-        memo[node] = step(above, vg, tree.nodes[n.parent].symbol, n.slot, n.symbol, n.function, checks)
-    return memo[node]
-
-
-def _joins(tree: TemplateTree, base: dict[int, DataFrame], node: int) -> int:
-    from .plans.template import is_join
-
-    count = 0
-    while node not in base:
-        count += is_join(tree.nodes[node].function)
-        node = tree.nodes[node].parent
-    return count
+    return wide.repartitionByRange(*keys, "branch").sortWithinPartitions(*keys, "branch") if ordered else wide
+
+
+class _Round:
+    """One template tree over one stored handle: its frontiers, branches and stored tables."""
+
+    def __init__(self, vg: ViewGrammar, tree: TemplateTree, handle: DataFrame, checks: bool, needed: dict[str, set[str]]):
+        self.vg, self.tree, self.checks, self.needed = vg, tree, checks, needed
+        self.base: dict[int, DataFrame] = {0: handle}
+        self.depth, self.up = {0: 0}, {0: (0, True)}
+        for n in tree.nodes[1:]:
+            above = tree.nodes[n.parent].symbol in vg.dtd.entities
+            self.depth[n.id] = self.depth[n.parent] + (n.symbol not in vg.dtd.entities)
+            steps_, root = self.up[n.parent]
+            self.up[n.id] = (steps_ + 1, root) if above else (1, False)
+
+    def frontier(self, node: int) -> DataFrame:
+        """The tuples of a template node, by the rules on the way from the nearest stored one above it."""
+        if node in self.base:
+            return self.base[node]
+        n = self.tree.nodes[node]
+        above = self.tree.nodes[n.parent].symbol
+        return step(self.frontier(n.parent), self.vg, above, n.slot, n.symbol, n.function, self.checks, self.needed[n.symbol])
+
+    def joins(self, node: int) -> int:
+        count = 0
+        while node not in self.base:
+            count += is_join(self.tree.nodes[node].function)
+            node = self.tree.nodes[node].parent
+        return count
+
+    def groups(self, own: set[int]) -> dict[int, list[tuple[int, tuple[int, ...], dict[str, str]]]]:
+        """The nodes of a fragment by the first of those that share its tuples: (node, steps from there, its members as expressions over that one's)."""
+        vg, out, home = self.vg, {}, {}
+        for i in sorted(own):
+            n = self.tree.nodes[i]
+            if n.parent in home and isinstance(vg.rules[self.tree.nodes[n.parent].symbol], SeqRule) and isinstance(n.function, Copy):
+                head, slots, env = home[n.parent]
+                mine = {m: PARAMETER.sub(lambda x, env=env: f"({env[x[1]]})", n.function.members[m]) for m in vg.attributes.get(n.symbol, ()) if m in self.needed[n.symbol]}
+                home[i] = (head, (*slots, n.slot), mine)
+            else:
+                home[i] = (i, (), {m: bind(f":{m}") for m in vg.attributes.get(n.symbol, ()) if m in self.needed[n.symbol]})
+            out.setdefault(home[i][0], []).append((i, *home[i][1:]))
+        return out
+
+    def branches(self, own: set[int], number: int) -> list[tuple[int, DataFrame, list[Emitted], int]]:
+        """(branch, tuples, nodes, joins) of a fragment."""
+        out = []
+        for head, members in self.groups(own).items():
+            texts, emitted = [], []
+            for i, slots, env in members:
+                n, rule = self.tree.nodes[i], self.vg.rules[self.tree.nodes[i].symbol]
+                column = None
+                if isinstance(rule, TextRule):
+                    column = f"t{i}"
+                    texts.append(F.expr(env[rule.member]).cast("string").alias(column))
+                kind = "entity" if n.symbol in self.vg.dtd.entities else "text" if column else "element"
+                emitted.append(Emitted(slots, n.symbol, kind, self.depth[i], *self.up[i], column))
+            out.append((number + len(out), self.frontier(head).select("pid", "path", *texts), emitted, self.joins(head)))
+        return out
 
 
 def evaluate(vg: ViewGrammar, spark: SparkSession, options: EvalOptions | None = None) -> Result:
     """All nodes of the view. The relations that its queries name must be views of the session."""
     o = options or EvalOptions()
+    store = Store(spark)
     recursive = {s for group in recursive_types(vg.dtd) for s in group}
-    base = root_frontier(spark).select("pid", "path", F.lit(1).alias("depth"), F.array(F.lit(vg.dtd.root)).alias("names"))
-    handles: list[tuple[str, DataFrame, float]] = [(vg.dtd.root, base, 1.0)]
-    dictionary = spark.createDataFrame([(0, [])], f"pid bigint, whole array<{STEP}>")
-    parts: list[DataFrame] = []
+    needed = vg.needed()
+    handles: list[tuple[str, DataFrame, float]] = [(vg.dtd.root, root_frontier(spark), 1.0)]
+    dictionary = spark.createDataFrame([(0, [], 1, 0)], f"pid bigint, whole array<{STEP}>, depth int, up int")
+    tables: list[PathTable] = []
     rounds = queries = anchored = joins = rows = 0
     estimated, depth, first = 0.0, o.depth, True
-    cached: list[DataFrame] = []
     plans: dict[tuple[str, int], tuple] = {}
-
-    def keep(frame: DataFrame, rows: float) -> DataFrame:
-        if o.store == "memory" or (o.store == "auto" and rows * len(frame.columns) <= o.memory_cells):
-            cached.append(frame.persist())
-            # Filled at once, so that the joins over it know its size and needn't shuffle.
-            frame.count()
-            return frame
-        return stored(frame)
+    next_id = 1
+    codes: dict[int, tuple[int, int]] = {0: (1, 0)}
+
+    def keep(frame: DataFrame) -> tuple[DataFrame, DataFrame | None, int]:
+        """The stored tuples under ids of their own, their ids with what they stand for, and how many they are."""
+        nonlocal next_id
+        members = [c for c in frame.columns if c.startswith("m_")]
+        if o.path_ids == "off":
+            kept, n = store.counted(frame)
+            return kept, None, n
+        if o.path_ids == "plain":
+            kept, n = store.counted(frame.withColumn("path_id", F.monotonically_increasing_id() + next_id))
+            # Ids of a stored table lie in a range of its own: 2**19 partitions of 2**33 rows, 2**11 tables.
+            next_id += 1 << 52
+        else:
+            kept = assign_path_ids(frame, ["pid", "path"], o.path_ids == "dense", store.put, next_id, False)
+            n = kept.count()
+            next_id += n if o.path_ids == "dense" else 1 << 52
+        return kept.select(F.col("path_id").alias("pid"), steps([]).alias("path"), *members), kept.select(F.col("path_id").alias("id"), "pid", "path"), n
 
     while handles:
         if rounds == o.max_rounds:
             raise DepthExceeded(f"not done after {rounds} rounds: the data may be cyclic")
         rounds += 1
-        following: list[tuple[str, DataFrame]] = []
-        tables: list[DataFrame] = []
+        final = rounds == o.stop_after
+        following: list[tuple[str, DataFrame, DataFrame, int]] = []
+        branches: list[list[tuple[int, DataFrame, list[Emitted], int]]] = []
+        whole = [dictionary]
+        following_codes: dict[tuple[int, int], int] = {}
         for symbol, handle, size in handles:
             tree = unfold(vg, symbol, depth, recursive)
-            costs = Costs.modelled(tree, vg, o.weights, size)
-            # The root of a later round's tree is stored already, and was written as a node in its own round.
-            # All costs are in proportion to the rows at the root, so one choice holds for every round with the same tree.
-            shape = (symbol, depth)
-            if shape not in plans:
-                plans[shape] = fragmentation(costs, o.fragmenting, o.anchors)
+            r = _Round(vg, tree, handle, o.checks, needed)
+            costs = Costs.modelled(tree, vg, o.weights, size) if o.statistics == "model" else Costs.probed(tree, vg, o.weights, {n.id: probe(r.frontier(n.id)) for n in tree.nodes})
+            # All modelled costs are in proportion to the rows at the root, so one choice holds for every round with the same tree.
+            # From the second round on, the root of the tree is what is stored already.
+            shape = (symbol, depth, first)
+            if shape not in plans or o.statistics != "model":
+                plans[shape] = fragmentation(costs, o.fragmenting, o.anchors, None if first else 0)
             fragments, anchors = plans[shape]
-            estimated += costs.total(fragments, anchors)
-            memo: dict[int, DataFrame] = {}
-            store = {0: handle}
-            final = rounds == o.stop_after
+            estimated += costs.total(fragments, anchors, None if first else 0)
+            expand: dict[int, DataFrame] = {0: dictionary}
+
+            def nearest(node: int) -> int:
+                node = tree.nodes[node].parent  # noqa: B023 - called within the iteration
+                while node not in expand:  # noqa: B023
+                    node = tree.nodes[node].parent  # noqa: B023
+                return node
+
             for a in sorted(anchors if final else anchors | tree.open):
                 if a == 0:
                     continue
-                # Members that no rule below refers to are still cheap in columns; all that a frontier has are attributes.
-                fresh: dict[int, DataFrame] = {}
-                joins += _joins(tree, store, a)
-                made = keep(_compose(vg, tree, store, a, fresh, o.checks, []), costs.nodes[a].rows)
-                store[a] = made
+                joins += r.joins(a)
+                r.base[a], made, n = keep(r.frontier(a))
                 anchored += a in anchors
+                above = expand[nearest(a)]
+                expand[a] = above if made is None else made.join(above, "pid").select(F.col("id").alias("pid"), F.concat("whole", "path").alias("whole"), "depth", "up")
+                if made is not None:
+                    whole.append(expand[a])
+                to_parent, root = r.up[a]
+                if a in tree.open and not final and made is None:
+                    code = {c: following_codes.setdefault((d + r.depth[a], to_parent + (u if root else 0)), len(following_codes)) for c, (d, u) in codes.items()}
+                    recoded = F.create_map(*[F.lit(x).cast("bigint") for kv in code.items() for x in kv])
+                    following.append((tree.nodes[a].symbol, r.base[a].withColumn("pid", recoded[F.col("pid")]), above, n))
+                elif a in tree.open and not final:
+                    ends = expand[a].withColumn("depth", F.col("depth") + r.depth[a]).withColumn("up", F.lit(to_parent) + (F.col("up") if root else 0))
+                    following.append((tree.nodes[a].symbol, r.base[a], ends, n))
             for fragment in fragments:
-                own = [i for i in sorted(fragment) if first or i != 0]
-                if not own:
-                    continue
-                queries += 1
-                if not o.anchors == "none":
-                    memo = {}
-                joins += sum(_joins(tree, store, i) for i in own if not any(c in fragment for c in tree.nodes[i].children))
-                union = reduce(DataFrame.unionAll, [node_rows(_compose(vg, tree, store, i, memo, o.checks, []), vg, tree.nodes[i].symbol) for i in own])
-                tables.append(union.join(dictionary, "pid").select(F.concat("whole", "path").alias("path"), "depth", "names", "kind", "text") if not first else union.select("path", "depth", "names", "kind", "text"))
-            for leaf in sorted(() if final else tree.open):
-                following.append((tree.nodes[leaf].symbol, store[leaf]))
-        parts += [stored(reduce(DataFrame.unionAll, tables))] if o.one_job else [stored(t) for t in tables]
+                own = {i for i in fragment if first or i != 0}
+                if own:
+                    queries += 1
+                    found = r.branches(own, sum(map(len, branches)))
+                    joins += sum(b[3] for b in found)
+                    branches.append(found)
+        together = reduce(DataFrame.unionAll, whole) if o.path_ids != "off" else dictionary
+        jobs = [sum(branches, [])] if o.one_job else branches
+        wide = [outer_union([(b, t) for b, t, _, _ in job], ["pid", "path"], False) for job in jobs if job]
+        with ThreadPoolExecutor(1 if o.one_job else 4) as pool:
+            kept = list(pool.map(store.put, wide))
+        tables += [PathTable(t, {b: e for b, _, e, _ in job}, together) for t, job in zip(kept, (j for j in jobs if j))]
         first = False
-        handles = []
-        merged: dict[str, list[DataFrame]] = {}
-        for symbol, frame in following:
-            merged.setdefault(symbol, []).append(frame)
-        pending = {s: reduce(DataFrame.unionAll, f) for s, f in merged.items()}
-        alive = {s: f.count() for s, f in pending.items()}
-        # Empty leaves end here; the rest starts the next round under short path ids.
-        survivors = {s: pending[s] for s, n in alive.items() if n}
-        total = sum(alive.values())
+        # Empty leaves end here; the rest starts the next round.
+        alive = [(s, f, e, n) for s, f, e, n in following if n]
+        total = sum(n for *_, n in alive)
         rows += total
         if total > o.max_rows:
             raise DepthExceeded(f"{total} open nodes exceed max_rows")
-        if survivors and o.path_ids != "off":
-            full = {s: f.join(dictionary, "pid").withColumn("whole", F.concat("whole", "path")).drop("pid", "path") for s, f in survivors.items()}
-            ids = assign_path_ids(reduce(DataFrame.unionAll, [f.select("whole") for f in full.values()]), ["whole"], o.path_ids == "dense")
-            ids = ids.withColumnRenamed("path_id", "pid")
-            dictionary = ids.select("pid", "whole")
-            survivors = {s: keep(f.join(ids, "whole").withColumn("path", F.array().cast(f"array<{STEP}>")).select(*FIXED, *[c for c in f.columns if c.startswith("m_")]), float(alive[s])) for s, f in full.items()}
-        elif survivors and rounds == 1:
-            dictionary = spark.createDataFrame([(0, [])], f"pid bigint, whole array<{STEP}>")
-        handles = [(s, f, float(alive[s])) for s, f in survivors.items()]
+        if alive and o.path_ids != "off":
+            dictionary = store.put(reduce(DataFrame.unionAll, [e for _, _, e, _ in alive]))
+        elif alive:
+            # Whole paths stay with the tuples; a code tells what they lack, the depth and the parent's place.
+            codes = {c: v for v, c in following_codes.items()}
+            dictionary = spark.createDataFrame([(c, [], *v) for c, v in codes.items()], dictionary.schema)
+        merged: dict[str, list[tuple[DataFrame, int]]] = {}
+        for s, f, _, n in alive:
+            merged.setdefault(s, []).append((f, n))
+        handles = [(s, reduce(DataFrame.unionAll, [f for f, _ in v]), float(sum(n for _, n in v))) for s, v in merged.items()]
         if o.adaptive_depth:
             # Leaves that survive well promise full levels below; few survivors, empty ones.
-            opened = sum(len(f) for f in merged.values())
-            depth = depth + 2 if opened and len(survivors) == len(merged) else max(2, depth - 2)
-    for frame in cached:
-        frame.unpersist()
-    nodes = reduce(DataFrame.unionAll, parts)
-    return Result(nodes, rounds, queries, anchored, joins, estimated, rows)
+            depth = depth + 2 if following and len(alive) == len(following) else max(2, depth - 2)
+    return Result(tables, store, rounds, queries, anchored, joins, estimated, rows)
 
 
 def publish(vg: ViewGrammar, spark: SparkSession, options: EvalOptions | None = None) -> DataFrame:
-    """The document's nodes without entities: (path, depth, names, kind, text)."""
+    """The document's nodes without entities: (path, depth, up, tag, kind, text)."""
     return collapse_entities(evaluate(vg, spark, options).nodes)
 
 
-def shared_states(vg: ViewGrammar, spark: SparkSession, max_rounds: int = 100) -> tuple[DataFrame, DataFrame]:
+def shared_states(vg: ViewGrammar, spark: SparkSession, max_rounds: int | None = None, store: Store | None = None) -> tuple[DataFrame, DataFrame]:
     """The distinct (symbol, attribute) states that occur in the view, and its edges between them; paths are never enumerated.
 
     Returns states (sid, symbol, members) and edges (src, dst, slot), text and empty leaves left out. Semi-naive: each round expands the states
-    that are new.
+    that are new, in one job for all symbols, whose edges are stored with the states that they lead to; a state space is finite, so this ends.
     """
-    def keyed(frame: DataFrame, symbol: str) -> DataFrame:
-        members = F.to_json(F.struct(*(F.col(f"m_{m}").alias(m) for m in vg.attributes.get(symbol, ()))), {"ignoreNullFields": "false"}) if vg.attributes.get(symbol) else F.lit("{}")
-        return frame.withColumn("symbol", F.lit(symbol)).withColumn("members", members).withColumn("sid", F.sha2(F.concat_ws("|", "symbol", "members"), 256))
-
+    store = store or Store(spark)
     leaf = {s for s, r in vg.rules.items() if isinstance(r, (TextRule, EmptyRule))}
-    start = root_frontier(spark).select("pid", "path", F.lit(1).alias("depth"), F.array(F.lit(vg.dtd.root)).alias("names"))
-    fresh = {vg.dtd.root: stored(keyed(start, vg.dtd.root))}
-    seen = [fresh[vg.dtd.root].select("sid", "symbol", "members")]
-    edges: list[DataFrame] = []
-    for _ in range(max_rounds):
-        found: dict[str, list[DataFrame]] = {}
-        for symbol, frame in fresh.items():
-            # The state that a tuple comes from travels in the place of its ancestors' names.
-            own = frame.withColumn("names", F.array("sid")).select(*FIXED, *[c for c in frame.columns if c.startswith("m_")])
+    types: dict[str, str] = {}
+
+    def keyed(frame: DataFrame, symbol: str) -> DataFrame:
+        own = vg.attributes.get(symbol, ())
+        types.setdefault(symbol, ", ".join(f"`{m}` {frame.schema[f'm_{m}'].dataType.simpleString()}" for m in own))
+        members = F.to_json(F.struct(*(F.col(f"m_{m}").alias(m) for m in own)), {"ignoreNullFields": "false"}) if own else F.lit("{}")
+        return frame.select(F.lit(symbol).alias("symbol"), members.alias("members"), F.sha2(F.concat(F.lit(symbol + "|"), members), 256).alias("sid"), "src", "slot")
+
+    def frontier(fresh: DataFrame, symbol: str) -> DataFrame:
+        """New states as a frontier: the state stands in the place of a stored ancestor's id."""
+        mine = fresh.where(F.col("symbol") == symbol)
+        if types[symbol]:
+            mine = mine.withColumn("v", F.from_json("members", types[symbol]))
+        return mine.select(F.col("sid").alias("pid"), steps([]).alias("path"), *(F.col("v")[m].alias(f"m_{m}") for m in vg.attributes.get(symbol, ())))
+
+    start = spark.range(1).select(F.lit(None).cast("string").alias("src"), F.lit(None).cast("int").alias("slot"))
+    seen = [store.put(keyed(start, vg.dtd.root).select("sid", "symbol", "members", "src", "slot"))]
+    fresh, symbols, edges, rounds = seen[0], [vg.dtd.root], [], 0
+    while symbols:
+        if rounds == max_rounds:
+            raise DepthExceeded(f"states still grow after {max_rounds} rounds")
+        rounds += 1
+        found = []
+        for symbol in symbols:
             for slot, child, f in vg.edges(symbol):
                 if child not in leaf:
-                    below = keyed(step(own, vg, symbol, slot, child, f, False), child)
-                    found.setdefault(child, []).append(below.withColumn("src", F.element_at("names", 1)).withColumn("slot", F.lit(slot)))
-        fresh = {}
+                    below = step(frontier(fresh, symbol), vg, symbol, slot, child, f, False)
+                    found.append(keyed(below.withColumnRenamed("pid", "src").withColumn("slot", F.lit(slot)), child))
+        if not found:
+            break
+        reached = store.put(reduce(DataFrame.unionAll, found).select("sid", "symbol", "members", "src", "slot"))
+        edges.append(reached.select("src", F.col("sid").alias("dst"), "slot"))
         known = reduce(DataFrame.unionAll, seen).select("sid")
-        for child, frames in found.items():
-            all_ = stored(reduce(DataFrame.unionAll, frames))
-            edges.append(all_.select("src", F.col("sid").alias("dst"), "slot"))
-            new = all_.drop("src", "slot").dropDuplicates(["sid"]).join(known, "sid", "left_anti").persist()
-            if not new.isEmpty():
-                fresh[child] = new
-        seen += [f.select("sid", "symbol", "members") for f in fresh.values()]
-        if not fresh:
-            none = spark.createDataFrame([], "src string, dst string, slot int")
-            return reduce(DataFrame.unionAll, seen), stored(reduce(DataFrame.unionAll, edges).distinct()) if edges else none
-    raise DepthExceeded(f"states still grow after {max_rounds} rounds")
-
-
-def cyclic_states(states: DataFrame, edges: DataFrame, max_rounds: int = 1000) -> DataFrame:
-    """The states from which the view doesn't end: what is left when states without successors are peeled off."""
-    left = stored(edges.select("src", "dst").distinct())
-    n = left.count()
-    for _ in range(max_rounds):
-        kept = stored(left.join(left.select(F.col("src").alias("dst")).distinct(), "dst", "left_semi").select("src", "dst"))
-        m = kept.count()
+        fresh = store.put(reached.dropDuplicates(["sid"]).join(known, "sid", "left_anti").select("sid", "symbol", "members", "src", "slot"))
+        seen.append(fresh)
+        if len(seen) > 16:
+            # Few large tables instead of many small ones, so that the plans stay short.
+            seen, edges = [store.put(reduce(DataFrame.unionAll, seen))], [store.put(reduce(DataFrame.unionAll, edges))]
+        symbols = [r.symbol for r in fresh.select("symbol").distinct().collect()]
+    none = spark.createDataFrame([], "src string, dst string, slot int")
+    states = reduce(DataFrame.unionAll, seen).select("sid", "symbol", "members")
+    return states, store.put(reduce(DataFrame.unionAll, edges).distinct()) if edges else none
+
+
+def cyclic_states(states: DataFrame, edges: DataFrame, store: Store | None = None) -> DataFrame:
+    """The states from which the view doesn't end: what is left when states without successors are peeled off, until none is."""
+    store = store or Store(states.sparkSession)
+    left, n = store.counted(edges.select("src", "dst").distinct())
+    while n:
+        kept, m = store.counted(left.join(left.select(F.col("src").alias("dst")).distinct(), "dst", "left_semi").select("src", "dst"))
         if m == n:
             break
         left, n = kept, m
@@ -263,3 +383,17 @@ def cyclic_states(states: DataFrame, edges: DataFrame, max_rounds: int = 1000) -
 def terminates_on(vg: ViewGrammar, spark: SparkSession) -> bool:
     """Whether the view ends on the session's instance: polynomial in it, whatever the rules."""
     return cyclic_states(*shared_states(vg, spark)).isEmpty()
+
+
+def unrolled(states: DataFrame, edges: DataFrame, max_depth: int = 100) -> DataFrame:
+    """(symbol, n): how many nodes of each symbol the document has, from the shared states alone: weights pushed along the edges, no path built."""
+    spark = states.sparkSession
+    store = Store(spark)
+    roots = states.join(edges.select(F.col("dst").alias("sid")).distinct(), "sid", "left_anti").select("sid", F.lit(1).cast("bigint").alias("n"))
+    level, total = store.put(roots), []
+    for _ in range(max_depth):
+        total.append(level)
+        level, n = store.counted(level.join(edges, level.sid == edges.src).groupBy(F.col("dst").alias("sid")).agg(F.sum("n").alias("n")))
+        if not n:
+            return reduce(DataFrame.unionAll, total).join(states, "sid").groupBy("symbol").agg(F.sum("n").cast("bigint").alias("n"))
+    raise DepthExceeded(f"deeper than {max_depth} steps: the data may be cyclic")

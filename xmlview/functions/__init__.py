@@ -29,7 +29,7 @@ def element(name: str, *content: Column) -> Column:
 
 def path_text(path: Column) -> Column:
     """A path as text that sorts like it, for keys of up to ten digits."""
-    return F.array_join(F.transform(path, lambda s: F.concat(s["slot"].cast("string"), F.lit(":"), F.lpad(s["ord"].cast("string"), 10, "0"))), "/")
+    return F.array_join(F.transform(path, lambda s: F.concat(s["slot"].cast("string"), F.lit(":"), F.lpad(s["ord"].cast("string"), 10, "0"), F.coalesce(F.concat(F.lit(":"), s["rest"]), F.lit("")))), "/")
 
 
 SQL_FUNCTIONS = {

@@ -66,7 +66,9 @@ class StarRule:
     child: str
     query: Query
     order_by: str
-    """A bigint expression over the child's members, distinct among siblings; it orders them."""
+    """An expression over the child's members, an integer, date, timestamp or text; it orders siblings."""
+    unique: bool = False
+    """Whether order_by tells siblings apart, as a key does. If not, those that tie are told apart, and ordered, by all their members."""
 
 
 @dataclass
@@ -75,7 +77,37 @@ class ViewGrammar:
     attributes: dict[str, tuple[str, ...]]
     rules: dict[str, object]
     keys: dict[str, tuple[str, ...]] = field(default_factory=dict)
-    """Keys of relations, where declared."""
+    """Keys of relations, where declared: a lookup by a whole key gives one tuple at most, and needs no count."""
+    total: frozenset[str] = frozenset()
+    """Relations in which every key that is looked up occurs, by declared references: with the key, no check is left."""
+
+    def needed(self) -> dict[str, set[str]]:
+        """The members of each symbol that rules at or below it refer to: what has to be stored of its tuples."""
+        need: dict[str, set[str]] = {s: set() for s in self.dtd.productions}
+        while True:
+            before = {s: len(v) for s, v in need.items()}
+            for s, r in self.rules.items():
+                if isinstance(r, TextRule):
+                    need[s].add(r.member)
+                if isinstance(r, AltRule):
+                    need[s] |= r.selector.parameters if isinstance(r.selector, Query) else set(PARAMETER.findall(r.selector))
+                for _, child, f in self.edges(s):
+                    used = [f.sql] if isinstance(f, Query) else [x for m, x in f.members.items() if m in need[child]]
+                    need[s] |= {p for x in used for p in PARAMETER.findall(x)}
+            if before == {s: len(v) for s, v in need.items()}:
+                return need
+
+    def one_row(self, f: Query) -> tuple[bool, bool]:
+        """Whether declared keys and references prove that a query gives one row at most, and one at least."""
+        from .static import conjuncts
+
+        found = conjuncts(f.sql)
+        if not found or len(found) != 1 or len(found[0].relations) != 1:
+            return False, False
+        relation = found[0].relations[0]
+        key = self.keys.get(relation)
+        most = bool(key) and {k.lower() for k in key} <= set(found[0].bound)
+        return most, most and relation in self.total and len(found[0].equal) == len(key) and not found[0].unequal
 
     def edges(self, symbol: str) -> list[tuple[int, str, object]]:
         """(slot, child, function) of a production's children, in the DTD's order."""
@@ -142,68 +174,85 @@ def problems(vg: ViewGrammar, spark: SparkSession | None = None, types: dict[str
     return out
 
 
-# Frontiers: all nodes of one template node, as (pid, path, depth, names, m_<member>...).
-FIXED = ["pid", "path", "depth", "names"]
-STEP = "struct<slot:int,ord:bigint>"
+# Frontiers: all nodes of one template node, as (pid, path, m_<member>...): the id of a stored ancestor and the steps from there.
+FIXED = ["pid", "path"]
+STEP = "struct<slot:int,ord:bigint,rest:string>"
+
+
+def steps(slots: list[int]):
+    """A path of single children."""
+    return F.array(*(F.struct(F.lit(s).alias("slot"), F.lit(0).cast("bigint").alias("ord"), F.lit(None).cast("string").alias("rest")) for s in slots)).cast(f"array<{STEP}>")
 
 
 def root_frontier(spark: SparkSession) -> DataFrame:
-    return spark.range(1).select(F.lit(0).cast("bigint").alias("pid"), F.array().cast(f"array<{STEP}>").alias("path"), F.lit(0).alias("depth"), F.array().cast("array<string>").alias("names"))
+    return spark.range(1).select(F.lit(0).cast("bigint").alias("pid"), steps([]).alias("path"))
+
+
+def bind(expression: str) -> str:
+    return PARAMETER.sub(lambda m: f"m_{m[1]}", expression)
+
+
+def _star_step(frontier: DataFrame, rule: StarRule, members: tuple[str, ...]):
+    """The step of a star's child: siblings in the order of the rule, and never two the same, as a star ranges over a set."""
+    key = F.expr(bind(rule.order_by))
+    kind = frontier.select(key.alias("k")).schema["k"].dataType.simpleString()
+    whole = F.to_json(F.struct(*(F.col(f"m_{m}").alias(m) for m in members)), {"ignoreNullFields": "false"})
+    if kind in ("tinyint", "smallint", "int", "bigint"):
+        ord_, rest = key.cast("bigint"), F.lit(None).cast("string")
+    elif kind in ("date", "timestamp"):
+        ord_, rest = F.unix_micros(key.cast("timestamp")), F.lit(None).cast("string")
+    elif kind == "string":
+        ord_, rest = F.lit(0).cast("bigint"), F.coalesce(key, F.lit(""))
+    else:
+        raise TypeError(f"siblings can't be ordered by a {kind}: {rule.order_by}")
+    if not rule.unique:
+        rest = F.concat(F.coalesce(rest, F.lit("")), F.lit("\x01"), whole)
+    return F.struct(F.lit(1).alias("slot"), F.coalesce(ord_, F.lit(-(1 << 63))).alias("ord"), rest.alias("rest"))
 
 
-def step(frontier: DataFrame, vg: ViewGrammar, symbol: str, slot: int, child: str, f, checks: bool = True) -> DataFrame:
-    """The frontier of a child: one plan for all parents, whatever their number."""
-    rule, hidden = vg.rules[symbol], child in vg.dtd.entities
+def step(frontier: DataFrame, vg: ViewGrammar, symbol: str, slot: int, child: str, f, checks: bool = True, needed: set[str] | None = None) -> DataFrame:
+    """The frontier of a child: one plan for all parents, whatever their number. needed: the members that it keeps, by default all."""
+    rule = vg.rules[symbol]
     star, choice = isinstance(rule, StarRule), isinstance(rule, AltRule)
     spark = frontier.sparkSession
 
     def bound(sql: str) -> str:
         return PARAMETER.sub(lambda m: f"f.m_{m[1]}", sql)
 
+    def counted(frame: DataFrame, column: str, query: Query, good: str, message: str) -> DataFrame:
+        """Only rows whose query gave one row; what the declared keys prove isn't checked."""
+        most, least = vg.one_row(query)
+        if not checks or (most and least):
+            return frame
+        one = good if most else f"{good} AND count(*) OVER (PARTITION BY pid, path) = 1"
+        return frame.withColumn(column, F.expr(f"IF({one}, {column}, raise_error('{message}'))"))
+
     if choice:
         if isinstance(rule.selector, Query):
             frontier = spark.sql(f"SELECT f.*, s.* FROM {{f}} f LEFT JOIN LATERAL ({bound(rule.selector.sql)}) s(pick) ON true", f=frontier)
-            if checks:
-                frontier = frontier.withColumn("pick", F.expr(f"IF(count(*) OVER (PARTITION BY pid, path) = 1, pick, raise_error('selector of {symbol} gave several rows'))"))
+            frontier = counted(frontier, "pick", rule.selector, "true", f"selector of {symbol} gave several rows")
         else:
-            frontier = frontier.withColumn("pick", F.expr(PARAMETER.sub(lambda m: f"m_{m[1]}", rule.selector)))
+            frontier = frontier.withColumn("pick", F.expr(bind(rule.selector)))
         if checks:
             frontier = frontier.withColumn("pick", F.expr(f"IF(pick BETWEEN 1 AND {len(rule.branches)}, CAST(pick AS INT), raise_error('selector of {symbol} chose no branch'))"))
         frontier = frontier.where(F.col("pick") == slot).drop("pick")
     members = vg.attributes.get(child, ())
     if isinstance(f, Copy):
-        kept = [F.expr(PARAMETER.sub(lambda m: f"m_{m[1]}", f.members[m_])).alias(f"m_{m_}") for m_ in members]
-        out = frontier.select(*FIXED, *kept)
+        out = frontier.select(*FIXED, *(F.expr(bind(f.members[m])).alias(f"m_{m}") for m in members))
     else:
-        columns = ", ".join(f"b.{m} AS m_{m}" for m in members)
+        columns = "".join(f", b.{m} AS m_{m}" for m in members)
         joined = "JOIN" if star else "LEFT JOIN"
         mark = "" if star else ", b.found_ AS found_"
         body = bound(f.sql) if star else f"SELECT q.*, 1 AS found_ FROM ({bound(f.sql)}) q"
-        out = spark.sql(f"SELECT f.pid, f.path, f.depth, f.names, {columns}{mark} FROM {{f}} f {joined} LATERAL ({body}) b ON true", f=frontier)
+        out = spark.sql(f"SELECT f.pid, f.path{columns}{mark} FROM {{f}} f {joined} LATERAL ({body}) b ON true", f=frontier)
         if star and not f.distinct:
             out = out.dropDuplicates(["pid", "path", *(f"m_{m}" for m in members)])
         if not star:
-            if checks:
-                message = f"rule {symbol} -> {child} owes one tuple"
-                out = out.withColumn("found_", F.expr(f"IF(found_ = 1 AND count(*) OVER (PARTITION BY pid, path) = 1, 1, raise_error('{message}'))")).where("found_ = 1")
-            out = out.drop("found_")
-    order = F.expr(PARAMETER.sub(lambda m: f"m_{m[1]}", rule.order_by)).cast("bigint") if star else F.lit(0).cast("bigint")
-    path = F.concat("path", F.array(F.struct(F.lit(slot).alias("slot"), order.alias("ord"))))
-    return out.select(
-        "pid",
-        path.alias("path"),
-        F.col("depth") if hidden else (F.col("depth") + 1).alias("depth"),
-        F.col("names") if hidden else F.concat("names", F.array(F.lit(child))).alias("names"),
-        *(f"m_{m}" for m in members),
-    )
-
-
-def node_rows(frontier: DataFrame, vg: ViewGrammar, symbol: str) -> DataFrame:
-    """(pid, path, depth, names, kind, text) of a frontier; a text production's element and its text are one row."""
-    rule = vg.rules[symbol]
-    text = F.col(f"m_{rule.member}").cast("string") if isinstance(rule, TextRule) else F.lit(None).cast("string")
-    kind = "entity" if symbol in vg.dtd.entities else "text" if isinstance(rule, TextRule) else "element"
-    return frontier.select(*FIXED, F.lit(kind).alias("kind"), text.alias("text"))
+            out = counted(out, "found_", f, "found_ = 1", f"rule {symbol} -> {child} owes one tuple")
+            out = (out.where("found_ = 1") if checks else out).drop("found_")
+    below = _star_step(out, rule, members) if star else steps([slot])[0]
+    kept = [m for m in members if needed is None or m in needed]
+    return out.select("pid", F.concat("path", F.array(below)).alias("path"), *(f"m_{m}" for m in kept))
 
 
 def collapse_entities(nodes: DataFrame) -> DataFrame:

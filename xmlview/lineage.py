@@ -6,7 +6,8 @@ import os
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
+from pyspark.sql import functions as F
 
 
 def shared_folder(spark: SparkSession) -> str:
@@ -19,8 +20,30 @@ def shared_folder(spark: SparkSession) -> str:
     return where
 
 
-def stored(df: DataFrame) -> DataFrame:
-    """The same rows as a Parquet table in the shared folder: a short plan with statistics, which survives lost executors."""
-    where = f"{shared_folder(df.sparkSession)}/stored-{uuid.uuid4().hex}"
+def stored(df: DataFrame, home: str | None = None) -> DataFrame:
+    """The same rows as a Parquet table in the shared folder: a short plan with statistics, which survives lost executors. home: the folder, see Store."""
+    where = f"{home or shared_folder(df.sparkSession)}/stored-{uuid.uuid4().hex}"
     df.write.parquet(where)
     return df.sparkSession.read.schema(df.schema).parquet(where)
+
+
+class Store:
+    """A folder of stored tables that belong together, and go together."""
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self.folder = spark, f"{shared_folder(spark)}/run-{uuid.uuid4().hex}"
+
+    def put(self, df: DataFrame) -> DataFrame:
+        return stored(df, self.folder)
+
+    def counted(self, df: DataFrame) -> tuple[DataFrame, int]:
+        """The stored table and its number of rows, which the write itself counts."""
+        seen = Observation()
+        out = stored(df.observe(seen, F.count(F.lit(1)).alias("n")), self.folder)
+        return out, int(seen.get["n"])
+
+    def drop(self) -> None:
+        """Delete the tables; nothing that reads them may be run after that."""
+        jvm = self.spark._jvm
+        path = jvm.org.apache.hadoop.fs.Path(self.folder)
+        path.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(path, True)

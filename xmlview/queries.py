@@ -20,7 +20,7 @@ BRAND = workloads.BRAND
 
 def _plain(nodes: DataFrame) -> DataFrame:
     n = collapse_entities(nodes)
-    return n.select(F.col("depth").cast("bigint").alias("depth"), path_text(F.col("path")).alias("path"), F.element_at("names", -1).alias("tag"), "text")
+    return n.select(F.col("depth").cast("bigint").alias("depth"), path_text(F.col("path")).alias("path"), "tag", "text")
 
 
 def _tree(spark, d, cyclic=False, full=False, **options) -> DataFrame:
@@ -116,7 +116,7 @@ def q_part_tree_unfold1(spark, d):
 
 
 def q_part_tree_unfold10(spark, d):
-    return _plain(_tree(spark, d, depth=20, fragmenting="single", anchors="all"))
+    return _plain(_tree(spark, d, depth=20, fragmenting="single", anchors="all", path_ids="dense"))
 
 
 def q_part_tree_adaptive(spark, d):
@@ -124,7 +124,7 @@ def q_part_tree_adaptive(spark, d):
 
 
 def q_part_tree_composite_keys(spark, d):
-    return _plain(_tree(spark, d, depth=6, path_ids="sparse"))
+    return _plain(_tree(spark, d, depth=6, path_ids="off"))
 
 
 def q_part_tree_no_anchors(spark, d):
@@ -140,7 +140,7 @@ def q_part_tree_singletons(spark, d):
 
 
 def q_part_tree_depth_counts(spark, d):
-    n = collapse_entities(_tree(spark, d)).where(F.element_at("names", -1) == "part")
+    n = collapse_entities(_tree(spark, d)).where(F.col("tag") == "part")
     return n.groupBy((F.col("depth") - 2).cast("bigint").alias("level")).agg(F.count("*").alias("n"))
 
 
@@ -184,19 +184,19 @@ def q_thread_nodes(spark, d):
 def q_assembly_nodes(spark, d):
     sources.register(spark, d)
     n = collapse_entities(evaluate.evaluate(workloads.assemblies(), spark).nodes)
-    return n.where(F.element_at("names", -1) == "assembly").groupBy(F.col("depth").cast("bigint").alias("depth")).agg(F.count("*").alias("n"))
+    return n.where(F.col("tag") == "assembly").groupBy(F.col("depth").cast("bigint").alias("depth")).agg(F.count("*").alias("n"))
 
 
 def q_conformance_ok(spark, d):
     sources.register(spark, d)
     vg = workloads.part_hierarchy_addresses()
-    return conformance_violations(evaluate.publish(vg, spark), vg.dtd).select(path_text(F.col("path")).alias("path"), "tag", "reason")
+    return conformance_violations(evaluate.publish(vg, spark), vg.dtd)
 
 
 def q_conformance_broken(spark, d):
     """The same check over a copy from which the supplier names are missing."""
-    nodes = collapse_entities(_tree(spark, d)).where(F.element_at("names", -1) != "sname")
-    return conformance_violations(nodes, workloads.part_hierarchy().dtd).select(path_text(F.col("path")).alias("path"), "tag", "reason")
+    nodes = collapse_entities(_tree(spark, d)).where(F.col("tag") != "sname")
+    return conformance_violations(nodes, workloads.part_hierarchy().dtd)
 
 
 def q_entity_collapse(spark, d):
@@ -232,7 +232,7 @@ def q_abort_candidates(spark, d):
 def q_event_feed(spark, d):
     sources.register(spark, d)
     n = collapse_entities(evaluate.evaluate(workloads.event_feed(), spark, EvalOptions(depth=30)).nodes)
-    return n.where("kind = 'text'").groupBy(F.element_at("names", -1).alias("tag"), "text").agg(F.count("*").alias("n")).where("tag <> 'uid'")
+    return n.where("kind = 'text'").groupBy("tag", "text").agg(F.count("*").alias("n")).where("tag <> 'uid'")
 
 
 def q_doc_label_xml(spark, d):
@@ -241,7 +241,7 @@ def q_doc_label_xml(spark, d):
 
 def q_vector_components(spark, d):
     sources.register(spark, d)
-    n = collapse_entities(evaluate.evaluate(workloads.vectors(), spark, EvalOptions(depth=30)).nodes).where(F.element_at("names", -1) == "c")
+    n = collapse_entities(evaluate.evaluate(workloads.vectors(), spark, EvalOptions(depth=30)).nodes).where(F.col("tag") == "c")
     return n.select(F.element_at("path", 1)["ord"].alias("vec_id"), F.element_at("path", -1)["ord"].alias("pos"), "text")
 
 

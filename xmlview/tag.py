@@ -1,7 +1,8 @@
 """From node rows to XML text.
 
-The scalable tagger sorts node rows by path in ranges and turns each row into text from itself and the row before: no element, and
-no subtree, has to fit in a row or a partition. A partition needs the last row of its left neighbours, which is one small row each.
+Each node is one or two pieces of text with a key that sorts where the piece belongs: an element opens at its path, and closes at its path
+and a step after all others; a text element is one piece. So the document is one range sort of its pieces: no element, and no subtree,
+has to fit in a row or a partition, and no row needs another one.
 """
 
 from __future__ import annotations
@@ -10,96 +11,53 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .functions import escape
-from .lineage import stored
+from .functions import escape, path_text
+from .grammar import STEP
 
+_LAST = f"struct({(1 << 31) - 1} AS slot, {(1 << 63) - 1} AS ord, CAST(NULL AS STRING) AS rest)"
 
-def tag(nodes: DataFrame) -> DataFrame:
-    """(part, seq, xml): the document's pieces in order. nodes: (path, depth, names, kind, text), without entities."""
-    ordered = nodes.where("kind <> 'entity'").withColumn("text", F.when(F.col("kind") == "text", escape(F.col("text"))))
-    ordered = stored(ordered.repartitionByRange("path").sortWithinPartitions("path").withColumn("part", F.spark_partition_id()).withColumn("seq", F.monotonically_increasing_id()))
-    last = ordered.groupBy("part").agg(F.max_by("names", "seq").alias("names"), F.max_by("kind", "seq").alias("kind")).orderBy("part").collect()
-    # One row a partition of the sort: how many there are is set by the session, not by the data.
-    carry, held = {}, ([], "element")
-    for r in last:
-        carry[r.part] = held
-        held = (list(r.names), r.kind)
-    final = last[-1].part if last else -1
-    schema = pa.schema([("part", pa.int32()), ("seq", pa.int64()), ("xml", pa.string())])
 
-    def run(batches):
-        stack: list[str] | None = None
-        part = -1
-        for b in batches:
-            names, kinds, texts, parts, seqs = (b.column(b.schema.get_field_index(c)).to_pylist() for c in ("names", "kind", "text", "part", "seq"))
-            out = []
-            for own, kind, text, p, _ in zip(names, kinds, texts, parts, seqs):
-                if p != part:
-                    # A text element closes itself, so it is never open.
-                    before, before_kind = carry[p]
-                    part, stack = p, list(before[:-1] if before_kind == "text" else before)
-                depth = len(own) - 1
-                close = "".join(f"</{t}>" for t in reversed(stack[depth:]))
-                stack = stack[:depth]
-                if kind == "text":
-                    out.append(f"{close}<{own[-1]}>{text}</{own[-1]}>")
-                else:
-                    stack.append(own[-1])
-                    out.append(f"{close}<{own[-1]}>")
-            if out:
-                yield pa.RecordBatch.from_arrays([pa.array(parts, pa.int32()), pa.array(seqs, pa.int64()), pa.array(out)], schema=schema)
-
-    spread = ordered.repartitionByRange("part").sortWithinPartitions("part", "seq").mapInArrow(run, "part int, seq bigint, xml string")
-    if final < 0:
-        return spread
-    names, kind = held
-    tail = "".join(f"</{t}>" for t in reversed(names[:-1] if kind == "text" else names))
-    end = ordered.sparkSession.createDataFrame([(final + 1, 0, tail)], "part int, seq bigint, xml string")
-    return spread.unionAll(end)
+def pieces(nodes: DataFrame) -> DataFrame:
+    """(key, xml), unsorted. nodes: (path, kind, tag, text), entities allowed."""
+    n = nodes.where("kind <> 'entity'")
+    open_, close = F.concat(F.lit("<"), "tag", F.lit(">")), F.concat(F.lit("</"), "tag", F.lit(">"))
+    end = F.concat("path", F.array(F.expr(_LAST)).cast(f"array<{STEP}>"))
+    whole = F.array(F.struct(F.col("path").alias("key"), F.concat(open_, escape(F.col("text")), close).alias("xml")))
+    both = F.array(F.struct(F.col("path").alias("key"), open_.alias("xml")), F.struct(end.alias("key"), close.alias("xml")))
+    return n.select(F.explode(F.when(F.col("kind") == "text", whole).otherwise(both)).alias("p")).select("p.key", "p.xml")
+
+
+def tag(nodes: DataFrame) -> DataFrame:
+    """(part, seq, xml): the document's pieces, sorted by one range exchange; in the order of seq they are the document."""
+    ordered = pieces(nodes).repartitionByRange("key").sortWithinPartitions("key")
+    return ordered.select(F.spark_partition_id().alias("part"), F.monotonically_increasing_id().alias("seq"), "xml")
 
 
 def document(tagged: DataFrame) -> str:
     """A small document as one string."""
-    return "".join(r.xml for r in tagged.orderBy("part", "seq").collect())
+    return "".join(r.xml for r in tagged.sort("seq").collect())
 
 
-def write_document(tagged: DataFrame, folder: str) -> None:
-    """Ordered part files that make up the document when joined by name."""
-    tagged.repartitionByRange("part", "seq").sortWithinPartitions("part", "seq").select("xml").write.text(folder, lineSep="")
+def write_document(nodes: DataFrame, folder: str) -> None:
+    """Ordered part files that make up the document when joined by name, straight from the sort."""
+    pieces(nodes).repartitionByRange("key").sortWithinPartitions("key").select("xml").write.text(folder, lineSep="")
 
 
 def nested_xml(nodes: DataFrame, below: int = 1) -> DataFrame:
-    """(path, xml) of each subtree rooted below steps from the root: its rows in order, tagged in one task each. For subtrees that fit in memory."""
-    plain = nodes.where("kind <> 'entity'").where(F.size("path") >= below)
-    rows = plain.select(F.slice("path", 1, below).alias("top"), "path", "names", "kind", F.when(F.col("kind") == "text", escape(F.col("text"))).alias("text"))
+    """(key, xml) of each subtree rooted below steps from the root: its pieces in order, joined in one task each. For subtrees that fit in a row."""
+    keyed = pieces(nodes.where(F.size("path") >= below)).select(path_text(F.slice("key", 1, below)).alias("top"), "key", "xml")
     schema = pa.schema([("key", pa.string()), ("xml", pa.string())])
 
     def run(batches):
-        key, stack, out, base = None, [], [], 0
-
-        def close(depth):
-            out.extend(f"</{t}>" for t in reversed(stack[depth:]))
-            del stack[depth:]
-
+        key, parts = None, []
         for b in batches:
-            keys, names, kinds, texts = (b.column(b.schema.get_field_index(c)).to_pylist() for c in ("key", "names", "kind", "text"))
-            for k, own, kind, text in zip(keys, names, kinds, texts):
+            for k, x in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
                 if k != key:
                     if key is not None:
-                        close(0)
-                        yield pa.RecordBatch.from_arrays([pa.array([key]), pa.array(["".join(out)])], schema=schema)
-                    key, stack, out, base = k, [], [], len(own) - 1
-                close(len(own) - 1 - base)
-                if kind == "text":
-                    out.append(f"<{own[-1]}>{text}</{own[-1]}>")
-                else:
-                    out.append(f"<{own[-1]}>")
-                    stack.append(own[-1])
+                        yield pa.RecordBatch.from_arrays([pa.array([key]), pa.array(["".join(parts)])], schema=schema)
+                    key, parts = k, []
+                parts.append(x)
         if key is not None:
-            close(0)
-            yield pa.RecordBatch.from_arrays([pa.array([key]), pa.array(["".join(out)])], schema=schema)
-
-    from .functions import path_text
+            yield pa.RecordBatch.from_arrays([pa.array([key]), pa.array(["".join(parts)])], schema=schema)
 
-    keyed = rows.select(path_text(F.col("top")).alias("key"), "path", "names", "kind", "text")
-    return keyed.repartition("key").sortWithinPartitions("key", "path").select("key", "names", "kind", "text").mapInArrow(run, "key string, xml string")
+    return keyed.repartition("top").sortWithinPartitions("top", "key").select("top", "xml").mapInArrow(run, "key string, xml string")
