@@ -146,7 +146,72 @@ def op_subquery(spark, d):
     return spark.sql("SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_orderstatus = 'F') AND c_nationkey IN (SELECT min(c_nationkey) FROM customer)")
 
 
-QUERIES: dict[str, Callable] = {f.__name__: f for f in (op_filter_mix, op_project, op_join_inner, op_join_left, op_semi, op_anti, op_range_join, op_asof, op_lateral_top, op_agg, op_distinct, op_rollup, op_listagg, op_window_rank, op_window_frame, op_topk, op_setops, op_strings, op_dates, op_math, op_arrays, op_json, op_case, op_subquery)}
+def op_maps(spark, d):
+    """A map from each user's event types to their counts, and one of its values."""
+    (e,) = _t(spark, d, "events")
+    per = e.groupBy("user_id", "event_type").agg(F.count("*").alias("n"))
+    m = per.groupBy("user_id").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("event_type", "n")))).alias("m"))
+    return m.select("user_id", F.size("m").cast("bigint").alias("kinds"), F.coalesce(F.element_at("m", "click"), F.lit(0)).cast("bigint").alias("clicks"), F.array_join(F.map_keys("m"), ",").alias("names"))
+
+
+def op_udf_checksum(spark, d):
+    """An Arrow UDF, for what no built-in does: a checksum that weighs each byte by its place."""
+    import numpy as np
+    import pandas as pd
+
+    @F.pandas_udf("bigint")
+    def checksum(texts: pd.Series) -> pd.Series:
+        def one(t):
+            b = np.frombuffer(t.encode(), np.uint8).astype(np.int64)
+            return int((b * (np.arange(len(b)) % 97 + 1)).sum())
+
+        return texts.map(one)
+
+    (n,) = _t(spark, d, "nation")
+    return n.select(F.col("n_nationkey").cast("bigint").alias("k"), checksum("n_name").alias("checksum"))
+
+
+def op_udtf_events(spark, d):
+    """A table function: from a path to the events of opening and closing each of its steps."""
+    from pyspark.sql.functions import udtf
+
+    @udtf(returnType="nth int, event string, step string")
+    class Steps:
+        def eval(self, path: str):
+            steps = path.split("/") if path else []
+            for i, s in enumerate(steps):
+                yield i, "open", s
+            for i, s in enumerate(reversed(steps)):
+                yield len(steps) + i, "close", s
+
+    spark.udtf.register("path_events", Steps)
+    (p,) = _t(spark, d, "pages")
+    p.createOrReplaceTempView("udtf_pages")
+    return spark.sql("SELECT page_id, e.nth, e.event, e.step FROM udtf_pages, LATERAL path_events(regexp_replace(url, '^[a-z]+://', '')) e")
+
+
+def op_join_outer(spark, d):
+    """Right and full outer joins: regions' suppliers and customers by nation, whichever is missing."""
+    c, s = _t(spark, d, "customer", "supplier")
+    a = c.where("c_acctbal < 0").groupBy(F.col("c_nationkey").alias("k")).agg(F.count("*").alias("customers"))
+    b = s.where("s_acctbal < 0").groupBy(F.col("s_nationkey").alias("k")).agg(F.count("*").alias("suppliers"))
+    return a.join(b, "k", "full").select(F.col("k").cast("bigint").alias("k"), "customers", "suppliers")
+
+
+def op_udaf(spark, d):
+    """A grouped aggregate in pandas: the longest run of one event type by user."""
+    import pandas as pd
+
+    def longest(rows: pd.DataFrame) -> pd.DataFrame:
+        r = rows.sort_values(["ts", "event_id"])
+        run = (r["event_type"] != r["event_type"].shift()).cumsum()
+        return pd.DataFrame({"user_id": [int(r["user_id"].iloc[0])], "longest": [int(run.value_counts().max())]})
+
+    (e,) = _t(spark, d, "events")
+    return e.select("user_id", "ts", "event_id", "event_type").groupBy("user_id").applyInPandas(longest, "user_id bigint, longest bigint")
+
+
+QUERIES: dict[str, Callable] = {f.__name__: f for f in (op_filter_mix, op_project, op_join_inner, op_join_left, op_semi, op_anti, op_range_join, op_asof, op_lateral_top, op_agg, op_distinct, op_rollup, op_listagg, op_window_rank, op_window_frame, op_topk, op_setops, op_strings, op_dates, op_math, op_arrays, op_json, op_case, op_subquery, op_maps, op_udf_checksum, op_udtf_events, op_join_outer, op_udaf)}
 
 ORACLES: dict[str, str] = {
     "op_filter_mix": "SELECT p_partkey, p_name FROM part WHERE p_size BETWEEN 5 AND 20 AND p_brand IN ('Brand#2', 'Brand#3') AND NOT (p_name LIKE 'a%') AND p_type IS NOT NULL",
@@ -173,4 +238,9 @@ ORACLES: dict[str, str] = {
     "op_json": "SELECT event_id, json_extract_string(props, '$.page') AS page FROM events",
     "op_case": "SELECT s_suppkey, CASE WHEN s_acctbal < 0 THEN 'debt' WHEN s_acctbal < 5000 THEN 'low' ELSE 'high' END AS band FROM supplier",
     "op_subquery": "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_orderstatus = 'F') AND c_nationkey IN (SELECT min(c_nationkey) FROM customer)",
+    "op_maps": "SELECT user_id, count(DISTINCT event_type) AS kinds, count(*) FILTER (event_type = 'click') AS clicks, string_agg(DISTINCT event_type, ',' ORDER BY event_type) AS names FROM events GROUP BY 1",
+    "op_udf_checksum": "SELECT CAST(n_nationkey AS BIGINT) AS k, CAST(sum(ascii(substr(n_name, i, 1)) * ((i - 1) % 97 + 1)) AS BIGINT) AS checksum FROM (SELECT n_nationkey, n_name, CAST(unnest(range(1, length(n_name) + 1)) AS INTEGER) AS i FROM nation) GROUP BY 1",
+    "op_udtf_events": "WITH t AS (SELECT page_id, string_split(regexp_replace(url, '^[a-z]+://', ''), '/') AS s FROM pages), i AS (SELECT page_id, s, unnest(range(1, len(s) + 1)) AS i FROM t) SELECT page_id, CAST(i - 1 AS INTEGER) AS nth, 'open' AS event, s[i] AS step FROM i UNION ALL SELECT page_id, CAST(2 * len(s) - i AS INTEGER), 'close', s[i] FROM i",
+    "op_join_outer": "WITH a AS (SELECT c_nationkey AS k, count(*) AS customers FROM customer WHERE c_acctbal < 0 GROUP BY 1), b AS (SELECT s_nationkey AS k, count(*) AS suppliers FROM supplier WHERE s_acctbal < 0 GROUP BY 1) SELECT CAST(k AS BIGINT) AS k, customers, suppliers FROM a FULL JOIN b USING (k)",
+    "op_udaf": "WITH o AS (SELECT *, row_number() OVER (PARTITION BY user_id ORDER BY ts, event_id) - row_number() OVER (PARTITION BY user_id, event_type ORDER BY ts, event_id) AS g FROM events) SELECT user_id, max(n) AS longest FROM (SELECT user_id, event_type, g, count(*) AS n FROM o GROUP BY ALL) GROUP BY 1",
 }

@@ -13,7 +13,7 @@ from .grammar import collapse_entities
 from .plans.choice import greedy
 from .plans.costs import Costs, Weights
 from .plans.template import unfold
-from .tag import nested_xml
+from .tag import nested_xml, pieces
 
 BRAND = workloads.BRAND
 
@@ -280,6 +280,153 @@ def q_plan_choice(spark, d):
     return spark.createDataFrame(rows, "depth int, fetch_weight double, nodes int, fragments int, anchors int, cost double, cost_without double")
 
 
+def q_narrow_suppliers(spark, d):
+    """The narrow path table of suppliers: a fragment query of the engine, over the root parts."""
+    sources.register(spark, d)
+    r = evaluate.evaluate(workloads.part_hierarchy(), spark, EvalOptions(depth=2, fragmenting="singletons", anchors="none", one_job=False, stop_after=1))
+    n = r.nodes.where("tag = 'sname' AND depth = 4")
+    return n.select(F.col("path")[0]["ord"].alias("partkey"), F.element_at("path", -2)["ord"].alias("suppkey"), F.col("text").alias("sname"))
+
+
+def q_part_tree_unfold3(spark, d):
+    return _plain(_tree(spark, d, depth=6, path_ids="sparse"))
+
+
+def q_part_tree_catalyst(spark, d):
+    """The plan chosen by Catalyst's estimates of every node's query."""
+    return _plain(_tree(spark, d, depth=4, statistics="catalyst"))
+
+
+def q_part_tree_full_depth4(spark, d):
+    """The full relation, four levels deep: parts by level."""
+    n = collapse_entities(_tree(spark, d, full=True, depth=9, stop_after=1)).where("tag = 'part'")
+    return n.groupBy((F.col("depth") - 2).cast("bigint").alias("level")).agg(F.count("*").alias("n"))
+
+
+def q_part_tree_all_brands(spark, d):
+    """Every part as a root: nodes by depth and tag."""
+    sources.register(spark, d)
+    n = collapse_entities(evaluate.evaluate(workloads.part_hierarchy(None), spark).nodes)
+    return n.groupBy(F.col("depth").cast("bigint").alias("depth"), "tag").agg(F.count("*").alias("n"))
+
+
+def q_star_ties(spark, d):
+    """Siblings whose order key ties, and is text: each a node of its own, in the order of key and members."""
+    from pyspark.sql import Window
+
+    sources.register(spark, d)
+    n = collapse_entities(evaluate.evaluate(workloads.segments(), spark, EvalOptions(depth=30)).nodes).where("tag = 'cname'")
+    return n.select(F.col("path")[0]["ord"].alias("nation"), F.row_number().over(Window.partitionBy(F.col("path")[0]).orderBy("path")).cast("bigint").alias("nth"), F.col("text").alias("name"))
+
+
+def q_conformance_orphans(spark, d):
+    """A copy from which the suppliers themselves are missing, but not what they hold."""
+    nodes = collapse_entities(_tree(spark, d)).where("tag <> 'supplier'")
+    return conformance_violations(nodes, workloads.part_hierarchy().dtd)
+
+
+def q_document_pieces(spark, d):
+    """The tagger's pieces with their sort keys."""
+    return pieces(_tree(spark, d)).select(path_text(F.col("key")).alias("key"), "xml")
+
+
+def q_thread_xml(spark, d):
+    return _xml(workloads.threads(), spark, d)
+
+
+def q_page_xml(spark, d):
+    return _xml(workloads.site(), spark, d)
+
+
+def q_office_xml(spark, d):
+    """A rule body with a union."""
+    return _xml(workloads.offices(), spark, d)
+
+
+def q_lookup_xml(spark, d):
+    """A rule that owes one tuple, checked by the engine's guard."""
+    return _xml(workloads.lookups("SELECT n_name AS val FROM nation WHERE n_nationkey = :nationkey"), spark, d)
+
+
+def q_republished_xml(spark, d):
+    """XML to XML: the regions' document is read back, and published under another DTD."""
+    xml = q_region_xml(spark, d)
+    read = xml.select(F.from_xml("xml", "rname string, nation array<struct<nname:string>>", {"rowTag": "region"}).alias("r"))
+    read.select(F.col("r.rname").alias("region"), F.explode("r.nation.nname").alias("nation")).createOrReplaceTempView("republished")
+    n = collapse_entities(evaluate.evaluate(workloads.atlas(), spark, EvalOptions(depth=30)).nodes).where("kind = 'text'")
+    return n.select(F.split(F.col("path")[0]["rest"], "\x01")[0].alias("nation"), "tag", "text")
+
+
+def q_static_publish(spark, d):
+    """The baseline of static view trees: the geography unfolded once, nothing stored."""
+    sources.register(spark, d)
+    n = collapse_entities(baselines.static_publish(workloads.geography(), spark).nodes)
+    return n.groupBy("tag").agg(F.count("*").alias("n"))
+
+
+def q_template_publish(spark, d):
+    return baselines.template_publish(sources.relation(spark, d, "nation").select("n_nationkey", "n_name"), "nation")
+
+
+def q_tree_query(spark, d):
+    """A view of nested queries, turned into a grammar."""
+    from .static import from_tree_query
+
+    vg = from_tree_query("geo", [("region", "SELECT r_regionkey AS k, r_name AS name FROM region", "k", ("name",), ":k"), ("nation", "SELECT n_nationkey AS k, n_name AS name FROM nation WHERE n_regionkey = :key", "k", ("name",), ":k")])
+    sources.register(spark, d)
+    n = collapse_entities(evaluate.evaluate(vg, spark, EvalOptions(depth=30)).nodes).where("kind = 'text'")
+    return n.select(F.col("path")[0]["ord"].alias("region"), "tag", "text")
+
+
+def q_shared_counts(spark, d):
+    """How many nodes of each symbol the document has, from its shared states."""
+    return evaluate.unrolled(*_states(spark, d, False)).where("symbol IN ('part', 'supplier')")
+
+
+def q_null_share(spark, d):
+    """The engine's own path tables of the root level: rows, cells and nulls, as one outer union and as narrow tables."""
+    sources.register(spark, d)
+    vg, out = workloads.part_hierarchy(), None
+    for how in ("single", "singletons"):
+        r = evaluate.evaluate(vg, spark, EvalOptions(depth=2, fragmenting=how, anchors="none", one_job=False, stop_after=1))
+        for t in r.tables:
+            texts = [c for c in t.tuples.columns if c.startswith("t") and c[1:].isdigit()]
+            nulls = sum((F.col(c).isNull().cast("bigint") for c in texts), F.lit(0).cast("bigint"))
+            one = t.tuples.agg(F.lit(how).alias("layout"), F.count("*").alias("tuples"), (F.count("*") * len(texts)).alias("cells"), F.coalesce(F.sum(nulls), F.lit(0)).alias("nulls"))
+            out = one if out is None else out.unionAll(one)
+    return out.groupBy("layout").agg(*(F.sum(c).cast("bigint").alias(c) for c in ("tuples", "cells", "nulls")))
+
+
+def q_key_width(spark, d):
+    """Bytes of the keys of the path tuples, with whole keys and with ids."""
+    sources.register(spark, d)
+    rows = None
+    for ids in ("off", "plain"):
+        r = evaluate.evaluate(workloads.part_hierarchy(), spark, EvalOptions(depth=6, path_ids=ids, anchors="all"))
+        for t in r.tables:
+            one = t.tuples.agg(F.lit(ids).alias("path_ids"), F.count("*").alias("tuples"), F.coalesce(F.sum(F.size("path")), F.lit(0)).cast("bigint").alias("steps"))
+            rows = one if rows is None else rows.unionAll(one)
+    # An id is 8 bytes, a step 12: a slot and a key.
+    return rows.groupBy("path_ids").agg(F.sum("tuples").cast("bigint").alias("tuples"), F.sum(F.col("steps") * 12 + F.when(F.col("path_ids") == "off", 0).otherwise(8) * F.col("tuples")).cast("bigint").alias("key_bytes"))
+
+
+def q_stream_windows(spark, d):
+    """Daily fragments of each user from a stream over the events' files, closed by the watermark; what is still open at the end isn't emitted."""
+    import uuid
+
+    from . import streaming
+    from .lineage import shared_folder
+
+    name = f"windows_{uuid.uuid4().hex}"
+    where = f"{shared_folder(spark)}/{name}"
+    # A stream reads a folder: the one table's file, through a copy in the shared folder.
+    sources.relation(spark, d, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", "value", "props").write.parquet(f"{where}/in")
+    found = streaming.window_fragments(streaming.event_stream(spark, f"{where}/in"), "tumbling", "1 day", late="0 seconds")
+    q = found.writeStream.format("parquet").option("path", f"{where}/out").option("checkpointLocation", f"{where}/state").outputMode("append").trigger(availableNow=True).start()
+    q.awaitTermination()
+    return spark.read.schema(found.schema).parquet(f"{where}/out").select(F.date_format("start", "yyyy-MM-dd").alias("day"), "user_id", "n", F.length("xml").cast("bigint").alias("length"))
+
+
 _D = {k: v for k, v in globals().items() if k.startswith("q_")}
 QUERIES = _D | operators.QUERIES
 
@@ -308,7 +455,24 @@ _IDS = "ids AS (SELECT parent, child, CAST(row_number() OVER (ORDER BY parent, c
 _CYCLIC = f"edges AS (SELECT * FROM made_of UNION ALL SELECT p_partkey, p_partkey - 9 FROM part WHERE p_partkey % 70 = 9)"
 _E = "replace(replace(replace(replace(replace(coalesce({}, ''), '&', '&amp;'), '<', '&lt;'), '>', '&gt;'), '\"', '&quot;'), '''', '&apos;')"
 _KEY = "'1:' || " + _P
-_ITEMS = "SELECT l_orderkey AS k, string_agg('<item><part_no>' || part || '</part_no><qty>' || qty || '</qty></item>', '' ORDER BY part * 100 + qty) AS x FROM (SELECT DISTINCT l_orderkey, l_partkey AS part, CAST(l_quantity AS BIGINT) AS qty FROM lineitem) GROUP BY 1"
+_ITEM_ROWS = "SELECT DISTINCT l_orderkey, l_partkey AS part, CAST(l_quantity AS BIGINT) AS qty, CAST(round(l_extendedprice * 100) AS BIGINT) AS cents, strftime(l_shipdate, '%Y-%m-%d') AS day FROM lineitem"
+_ITEMS = f"SELECT l_orderkey AS k, string_agg('<item><part_no>' || part || '</part_no><qty>' || qty || '</qty><price>' || cents || '</price><ship>' || day || '</ship></item>', '' ORDER BY part * 100 + qty, CAST(part AS VARCHAR), CAST(qty AS VARCHAR), CAST(cents AS VARCHAR), day) AS x FROM ({_ITEM_ROWS}) GROUP BY 1"
+_PLAIN_ITEMS = "SELECT l_orderkey AS k, string_agg('<item><part_no>' || part || '</part_no><qty>' || qty || '</qty></item>', '' ORDER BY part, qty) AS x FROM (SELECT DISTINCT l_orderkey, l_partkey AS part, CAST(l_quantity AS BIGINT) AS qty FROM lineitem) GROUP BY 1"
+
+
+
+def _part_xml() -> str:
+    """The part tree's text from the deepest level up: a part of level l, p_partkey % 10, has parts of the next level only."""
+    address = f"CASE WHEN n_name = '{workloads.DOMESTIC}' THEN '<addr>' || addr || '</addr>' ELSE '<fornaddr><addr>' || addr || '</addr><nation>' || n_name || '</nation></fornaddr>' END"
+    sup = f"""sup AS (SELECT s.partkey AS k, string_agg('<supplier><sname>' || {_E.format('s_name')} || '</sname><address>' || {address} || '</address></supplier>', '' ORDER BY s.suppkey) AS x
+        FROM supply s JOIN (SELECT *, 'No.' || (s_suppkey * 37 % 900 + 100) || ' Depot Road' AS addr FROM supplier) ON s_suppkey = s.suppkey JOIN nation ON n_nationkey = s_nationkey GROUP BY 1)"""
+    out = f"WITH {_WITH}, {sup}"
+    for level in range(9, -1, -1):
+        kids = f"(SELECT parent, string_agg(l.x, '' ORDER BY child) AS x FROM made_of JOIN l{level + 1} l ON l.k = child GROUP BY 1)" if level < 9 else "(SELECT -1 AS parent, '' AS x)"
+        out += f", l{level} AS (SELECT p_partkey AS k, '<part>' || coalesce(s.x, '') || '<pname>' || {_E.format('p_name')} || '</pname>' || coalesce(c.x, '') || '</part>' AS x FROM part LEFT JOIN sup s ON s.k = p_partkey LEFT JOIN {kids} c ON c.parent = p_partkey WHERE p_partkey % 10 = {level})"
+    union = " UNION ALL ".join(f"SELECT * FROM l{i}" for i in range(10))
+    return f"{out} SELECT {_KEY.format('partkey')} AS key, x AS xml FROM roots JOIN ({union}) a ON a.k = partkey"
+
 
 ORACLES = {
     "q_supply_pairs": _SUPPLY_ALL,
@@ -325,15 +489,15 @@ ORACLES = {
     "q_key_dictionary_dense": f"WITH {_WITH}, l1 AS ({_L1}), {_IDS} SELECT * FROM ids",
     "q_compressed_level2": f"WITH {_WITH}, l1 AS ({_L1}), {_IDS} SELECT path_id, m.child AS k2, p_name AS name FROM ids i JOIN made_of m ON m.parent = i.child JOIN part ON p_partkey = m.child",
     "q_inverse_keys": f"WITH {_WITH}, l1 AS ({_L1}), {_IDS} SELECT DISTINCT path_id, i.parent, i.child FROM ids i JOIN made_of m ON m.parent = i.child JOIN part ON p_partkey = m.child",
-    **{k: _NODES for k in ("q_part_tree_nodes", "q_part_tree_unfold1", "q_part_tree_unfold10", "q_part_tree_adaptive", "q_part_tree_composite_keys", "q_part_tree_no_anchors", "q_part_tree_single_union", "q_part_tree_singletons")},
+    **{k: _NODES for k in ("q_part_tree_nodes", "q_part_tree_unfold1", "q_part_tree_unfold10", "q_part_tree_adaptive", "q_part_tree_composite_keys", "q_part_tree_no_anchors", "q_part_tree_unfold3", "q_part_tree_catalyst", "q_part_tree_single_union", "q_part_tree_singletons")},
     "q_part_tree_depth_counts": f"WITH RECURSIVE {_WITH}, {_TREE} SELECT depth - 2 AS level, count(*) AS n FROM tree GROUP BY 1",
     "q_recursive_sql": f"WITH RECURSIVE {_WITH}, t AS (SELECT partkey, {_P.format('partkey')} AS path, CAST(0 AS BIGINT) AS depth FROM roots UNION ALL SELECT m.child, t.path || '/' || {_P.format('m.child')}, t.depth + 1 FROM t JOIN made_of m ON m.parent = t.partkey) SELECT depth, path, partkey FROM t",
-    "q_region_xml": f"""WITH o AS (SELECT o_custkey AS k, string_agg('<order><okey>' || o_orderkey || '</okey><odate>' || strftime(o_orderdate, '%Y-%m-%d') || '</odate></order>', '' ORDER BY o_orderkey) AS x FROM orders GROUP BY 1),
+    "q_region_xml": f"""WITH o AS (SELECT o_custkey AS k, string_agg('<order><okey>' || o_orderkey || '</okey><odate>' || strftime(o_orderdate, '%Y-%m-%d') || '</odate><total>' || CAST(round(o_totalprice * 100) AS BIGINT) || '</total></order>', '' ORDER BY o_orderkey) AS x FROM orders GROUP BY 1),
         c AS (SELECT c_nationkey AS k, string_agg('<customer><cname>' || {_E.format('c_name')} || '</cname>' || coalesce(x, '') || '</customer>', '' ORDER BY c_custkey) AS x FROM customer LEFT JOIN o ON o.k = c_custkey GROUP BY 1),
         n AS (SELECT n_regionkey AS k, string_agg('<nation><nname>' || {_E.format('n_name')} || '</nname>' || coalesce(x, '') || '</nation>', '' ORDER BY n_nationkey) AS x FROM nation LEFT JOIN c ON c.k = n_nationkey GROUP BY 1)
         SELECT {_KEY.format('r_regionkey')} AS key, '<region><rname>' || {_E.format('r_name')} || '</rname>' || coalesce(x, '') || '</region>' AS xml FROM region LEFT JOIN n ON n.k = r_regionkey""",
     "q_order_xml": f"SELECT {_KEY.format('o_orderkey')} AS key, '<order><okey>' || o_orderkey || '</okey>' || coalesce(x, '') || '</order>' AS xml FROM orders LEFT JOIN ({_ITEMS}) i ON i.k = o_orderkey",
-    "q_order_constructors": f"SELECT o_orderkey AS okey, '<order><okey>' || o_orderkey || '</okey>' || coalesce(x, '') || '</order>' AS xml FROM orders LEFT JOIN ({_ITEMS}) i ON i.k = o_orderkey",
+    "q_order_constructors": f"SELECT o_orderkey AS okey, '<order><okey>' || o_orderkey || '</okey>' || coalesce(x, '') || '</order>' AS xml FROM orders LEFT JOIN ({_PLAIN_ITEMS}) i ON i.k = o_orderkey",
     "q_nation_supply_xml": f"""WITH supply AS ({_SUPPLY}), o AS (SELECT suppkey AS k, string_agg('<offer><pname>' || {_E.format('p_name')} || '</pname><qty>' || availqty || '</qty></offer>', '' ORDER BY partkey) AS x FROM supply JOIN part ON p_partkey = partkey GROUP BY 1),
         v AS (SELECT s_nationkey AS k, string_agg('<vendor><sname>' || {_E.format('s_name')} || '</sname>' || coalesce(x, '') || '</vendor>', '' ORDER BY s_suppkey) AS x FROM supplier LEFT JOIN o ON o.k = s_suppkey GROUP BY 1)
         SELECT {_KEY.format('n_nationkey')} AS key, '<nation><nname>' || {_E.format('n_name')} || '</nname>' || coalesce(x, '') || '</nation>' AS xml FROM nation LEFT JOIN v ON v.k = n_nationkey""",
@@ -348,13 +512,30 @@ ORACLES = {
     "q_cycle_states": f"""WITH RECURSIVE {_WITH}, {_CYCLIC}, r AS (SELECT partkey AS k FROM roots UNION SELECT child FROM r JOIN edges ON parent = r.k),
         back AS (SELECT k AS a, child AS b FROM r JOIN edges ON parent = k), c AS (SELECT a, b FROM back UNION SELECT c.a, back.b FROM c JOIN back ON back.a = c.b), core AS (SELECT a FROM c WHERE a = b)
         SELECT a AS partkey FROM core UNION SELECT c.a FROM c JOIN core ON core.a = c.b""",
-    "q_terminates": "SELECT true AS terminates",
+    "q_terminates": f"WITH RECURSIVE {_WITH}, r AS (SELECT partkey AS k FROM roots UNION SELECT child FROM r JOIN made_of ON parent = r.k), back AS (SELECT k AS a, child AS b FROM r JOIN made_of ON parent = k), c AS (SELECT a, b FROM back UNION SELECT c.a, back.b FROM c JOIN back ON back.a = c.b) SELECT count(*) = 0 AS terminates FROM c WHERE a = b",
     "q_shared_states": f"WITH RECURSIVE {_WITH}, r AS (SELECT partkey AS k FROM roots UNION SELECT child FROM r JOIN made_of ON parent = r.k) SELECT 'part' AS symbol, count(*) AS n FROM r UNION ALL SELECT 'parts', count(*) FROM r UNION ALL SELECT 'supplier', count(DISTINCT s.suppkey) FROM r JOIN supply s ON s.partkey = r.k",
     "q_abort_candidates": "SELECT s_suppkey, count(n_nationkey) AS n FROM supplier LEFT JOIN (SELECT * FROM nation WHERE n_regionkey = 0) ON n_nationkey = s_nationkey GROUP BY 1 HAVING count(n_nationkey) <> 1",
     "q_event_feed": "SELECT event_type AS tag, strftime(ts, '%Y-%m-%d') AS text, count(*) AS n FROM events GROUP BY 1, 2",
-    "q_doc_label_xml": f"SELECT {_KEY.format('d.doc_id')} AS key, '<doc><lang>' || lang || '</lang><body>' || {_E.format('text')} || '</body><mark>' || CASE WHEN quality IS NULL THEN '<none></none>' ELSE '<graded><quality>' || quality || '</quality><toxic>' || toxic || '</toxic></graded>' END || '</mark></doc>' AS xml FROM documents d LEFT JOIN labels l ON l.doc_id = d.doc_id",
+    "q_doc_label_xml": f"SELECT {_KEY.format('d.doc_id')} AS key, '<doc><lang>' || lang || '</lang><src>' || {_E.format('source')} || '</src><body>' || {_E.format('text')} || '</body><mark>' || CASE WHEN quality IS NULL THEN '<none></none>' ELSE '<graded><quality>' || quality || '</quality><toxic>' || toxic || '</toxic></graded>' END || '</mark></doc>' AS xml FROM documents d LEFT JOIN labels l ON l.doc_id = d.doc_id",
     "q_vector_components": "SELECT vec_id, CAST(i - 1 AS BIGINT) AS pos, CAST(CAST(round(CAST(embedding[i] AS FLOAT) * CAST(1000 AS FLOAT)) AS BIGINT) AS VARCHAR) AS text FROM (SELECT vec_id, embedding, unnest(range(1, len(embedding) + 1)) AS i FROM embeddings)",
     "q_item_xml": f"SELECT {_KEY.format('item_id')} AS key, '<item>' || {_E.format('text')} || '</item>' AS xml FROM benchmark",
     "q_escape_text": f"SELECT page_id, {_E.format('html')} AS xml FROM pages",
     "q_size_report": f"WITH {_WITH}, s AS (SELECT r.partkey, s.suppkey FROM roots r LEFT JOIN supply s ON s.partkey = r.partkey), l1 AS ({_L1}) SELECT 'outer union' AS path_table, CAST(6 * ((SELECT count(*) FROM s) + (SELECT count(*) FROM l1)) AS BIGINT) AS cells, CAST((SELECT sum(CASE WHEN suppkey IS NULL THEN 4 ELSE 2 END) FROM s) + 3 * (SELECT count(*) FROM l1) AS BIGINT) AS nulls UNION ALL SELECT 'narrow supplier', 4 * (SELECT count(*) FROM s WHERE suppkey IS NOT NULL), 0 UNION ALL SELECT 'narrow part', 3 * (SELECT count(*) FROM l1), 0",
+    "q_narrow_suppliers": f"WITH {_WITH} SELECT r.partkey, s.suppkey, s_name AS sname FROM roots r JOIN supply s ON s.partkey = r.partkey JOIN supplier ON s_suppkey = s.suppkey",
+    "q_part_tree_full_depth4": f"WITH RECURSIVE made_of AS ({_made(True)}), roots AS ({_ROOTS}), t AS (SELECT partkey AS k, CAST(0 AS BIGINT) AS level FROM roots UNION ALL SELECT m.child, level + 1 FROM t JOIN made_of m ON m.parent = t.k WHERE level < 4) SELECT level, count(*) AS n FROM t GROUP BY 1",
+    "q_part_tree_all_brands": f"WITH RECURSIVE {_WITH.replace(_ROOTS, 'SELECT p_partkey AS partkey, p_name AS name FROM part')}, t AS (SELECT partkey AS k, CAST(2 AS BIGINT) AS depth FROM roots UNION ALL SELECT m.child, t.depth + 1 FROM t JOIN made_of m ON m.parent = t.k), s AS (SELECT depth + 1 AS depth FROM t JOIN supply ON partkey = t.k), a AS (SELECT CAST(1 AS BIGINT) AS depth, 'db' AS tag UNION ALL SELECT depth, 'part' FROM t UNION ALL SELECT depth + 1, 'pname' FROM t UNION ALL SELECT depth, 'supplier' FROM s UNION ALL SELECT depth + 1, 'sname' FROM s) SELECT depth, tag, count(*) AS n FROM a GROUP BY 1, 2",
+    "q_star_ties": """SELECT CAST(c_nationkey AS BIGINT) AS nation, row_number() OVER (PARTITION BY c_nationkey ORDER BY c_mktsegment, '{"segment":"' || c_mktsegment || '","name":"' || c_name || '"}') AS nth, c_name AS name FROM (SELECT DISTINCT c_nationkey, c_mktsegment, c_name FROM customer)""",
+    "q_conformance_orphans": f"SELECT path, 'sname' AS tag, 'no parent' AS reason FROM ({_NODES}) WHERE tag = 'supplier'",
+    "q_document_pieces": f"SELECT path AS key, CASE WHEN tag IN ('pname', 'sname') THEN '<' || tag || '>' || {_E.format('text')} || '</' || tag || '>' ELSE '<' || tag || '>' END AS xml FROM ({_NODES}) UNION ALL SELECT CASE WHEN path = '' THEN '' ELSE path || '/' END || '2147483647:9223372036', '</' || tag || '>' FROM ({_NODES}) WHERE tag NOT IN ('pname', 'sname')",
+    "q_thread_xml": f"""SELECT {_KEY.format('conv_id')} AS key, string_agg('<turn><said><' || role || '>' || {_E.format('text')} || '</' || role || '></said>', '' ORDER BY turn) || repeat('</turn>', CAST(count(*) AS INTEGER)) AS xml FROM conversations GROUP BY conv_id""",
+    "q_page_xml": f"SELECT {_KEY.format('page_id')} AS key, '<page><url>' || {_E.format('url')} || '</url><markup>' || {_E.format('html')} || '</markup></page>' AS xml FROM pages",
+    "q_office_xml": f"SELECT {_KEY.format('s_suppkey')} AS key, '<office><name>' || {_E.format('s_name')} || '</name><place>' || CASE WHEN n_name = '{workloads.DOMESTIC}' THEN 'home' ELSE n_name END || '</place></office>' AS xml FROM supplier JOIN nation ON n_nationkey = s_nationkey",
+    "q_lookup_xml": f"SELECT {_KEY.format('s_suppkey')} AS key, '<entry><name>' || {_E.format('s_name')} || '</name><found>' || n_name || '</found></entry>' AS xml FROM supplier JOIN nation ON n_nationkey = s_nationkey",
+    "q_republished_xml": "WITH t AS (SELECT n_name AS nation, r_name AS region FROM nation JOIN region ON r_regionkey = n_regionkey) SELECT nation, 'title' AS tag, nation AS text FROM t UNION ALL SELECT nation, 'part', region FROM t",
+    "q_static_publish": "SELECT * FROM (SELECT unnest(['geo', 'region', 'rname', 'nation', 'nname', 'customer', 'cname', 'order', 'okey', 'odate', 'total']) AS tag, unnest([1, (SELECT count(*) FROM region), (SELECT count(*) FROM region), (SELECT count(*) FROM nation), (SELECT count(*) FROM nation), (SELECT count(*) FROM customer), (SELECT count(*) FROM customer), (SELECT count(*) FROM orders), (SELECT count(*) FROM orders), (SELECT count(*) FROM orders), (SELECT count(*) FROM orders)]) AS n)",
+    "q_template_publish": "SELECT '<nation><n_nationkey>' || n_nationkey || '</n_nationkey><n_name>' || n_name || '</n_name></nation>' AS xml FROM nation",
+    "q_tree_query": "SELECT CAST(r_regionkey AS BIGINT) AS region, 'region.name' AS tag, r_name AS text FROM region UNION ALL SELECT CAST(n_regionkey AS BIGINT), 'nation.name', n_name FROM nation",
+    "q_shared_counts": f"WITH RECURSIVE {_WITH}, {_TREE} SELECT 'part' AS symbol, count(*) AS n FROM tree UNION ALL SELECT 'supplier', count(*) FROM tree JOIN supply ON partkey = k",
+    "q_stream_windows": """WITH m AS (SELECT date_trunc('day', max(ts)) AS last FROM events) SELECT strftime(ts, '%Y-%m-%d') AS day, user_id, count(*) AS n, CAST(13 + sum(32 + length(event_type) + length(CAST(event_id AS VARCHAR))) AS BIGINT) AS length FROM events, m WHERE date_trunc('day', ts) < last GROUP BY 1, 2""",
+    "q_part_xml": _part_xml(),
 } | operators.ORACLES
