@@ -71,19 +71,15 @@ class PathTable:
 
     def nodes(self) -> DataFrame:
         """(path, depth, up, tag, kind, text) of each node."""
-        kind = f"array<struct<slots:array<{STEP}>,depth:int,up:int,to_root:boolean,tag:string,kind:string,text:string>>"
+        step_ = "named_struct('slot', {}, 'ord', 0L, 'rest', CAST(NULL AS STRING))"
 
-        def row(n: Emitted):
-            text = F.col(n.text) if n.text else F.lit(None).cast("string")
-            return F.struct(steps(list(n.slots)).alias("slots"), F.lit(n.depth).alias("depth"), F.lit(n.up).alias("up"), F.lit(n.to_root).alias("to_root"), F.lit(n.tag).alias("tag"), F.lit(n.kind).alias("kind"), text.alias("text"))
+        def row(n: Emitted) -> str:
+            slots = ", ".join(step_.format(i) for i in n.slots)
+            return f"named_struct('slots', CAST(array({slots}) AS array<{STEP}>), 'depth', {n.depth}, 'up', {n.up}, 'to_root', {n.to_root}, 'tag', '{n.tag}', 'kind', '{n.kind}', 'text', {n.text or 'CAST(NULL AS STRING)'})"
 
-        by_branch = None
-        for branch, found in self.branches.items():
-            made = F.array(*map(row, found)).cast(kind)
-            by_branch = F.when(F.col("branch") == branch, made) if by_branch is None else by_branch.when(F.col("branch") == branch, made)
-        full = self.tuples.join(self.whole.withColumnsRenamed({"depth": "depth_", "up": "up_"}), "pid").select(F.concat("whole", "path").alias("path"), "depth_", "up_", F.explode(by_branch).alias("n"))
-        up = F.col("n.up") + F.when(F.col("n.to_root"), F.col("up_")).otherwise(0)
-        return full.select(F.concat("path", "n.slots").alias("path"), (F.col("depth_") + F.col("n.depth")).alias("depth"), up.alias("up"), "n.tag", "n.kind", "n.text")
+        made = " ".join(f"WHEN {branch} THEN array({', '.join(map(row, found))})" for branch, found in self.branches.items())
+        full = self.tuples.join(self.whole.withColumnsRenamed({"depth": "depth_", "up": "up_"}), "pid").selectExpr("concat(whole, path) AS path", "depth_", "up_", f"explode(CASE branch {made} END) AS n")
+        return full.selectExpr("concat(path, n.slots) AS path", "depth_ + n.depth AS depth", "n.up + IF(n.to_root, up_, 0) AS up", "n.tag AS tag", "n.kind AS kind", "n.text AS text")
 
 
 @dataclass
@@ -212,23 +208,23 @@ def evaluate(vg: ViewGrammar, spark: SparkSession, options: EvalOptions | None =
     next_id = 1
     codes: dict[int, tuple[int, int]] = {0: (1, 0)}
 
-    def keep(frame: DataFrame) -> tuple[DataFrame, DataFrame | None, int]:
-        """The stored tuples under ids of their own, their ids with what they stand for, and how many they are."""
-        nonlocal next_id
+    def keep(frame: DataFrame, number: int) -> tuple[DataFrame, DataFrame | None, int]:
+        """The stored tuples under ids of their own, their ids with what they stand for, and how many they are. number: of the stored table."""
         members = [c for c in frame.columns if c.startswith("m_")]
         if o.path_ids == "off":
             kept, n = store.counted(frame)
             return kept, None, n
+        # Ids of a stored table lie in a range of its own: 2**19 partitions of 2**33 rows, 2**11 tables.
+        start = (number << 52) + 1
         if o.path_ids == "plain":
-            kept, n = store.counted(frame.withColumn("path_id", F.monotonically_increasing_id() + next_id))
-            # Ids of a stored table lie in a range of its own: 2**19 partitions of 2**33 rows, 2**11 tables.
-            next_id += 1 << 52
+            kept, n = store.counted(frame.withColumn("path_id", F.monotonically_increasing_id() + start))
         else:
-            kept = assign_path_ids(frame, ["pid", "path"], o.path_ids == "dense", store.put, next_id, False)
+            kept = assign_path_ids(frame, ["pid", "path"], o.path_ids == "dense", store.put, start, False)
             n = kept.count()
-            next_id += n if o.path_ids == "dense" else 1 << 52
-        return kept.select(F.col("path_id").alias("pid"), steps([]).alias("path"), *members), kept.select(F.col("path_id").alias("id"), "pid", "path"), n
+        return kept.selectExpr("path_id AS pid", f"CAST(array() AS array<{STEP}>) AS path", *members), kept.selectExpr("path_id AS id", "pid", "path"), n
 
+    # Stored tables that don't build on one another are written side by side.
+    pool = ThreadPoolExecutor(4)
     while handles:
         if rounds == o.max_rounds:
             raise DepthExceeded(f"not done after {rounds} rounds: the data may be cyclic")
@@ -257,24 +253,30 @@ def evaluate(vg: ViewGrammar, spark: SparkSession, options: EvalOptions | None =
                     node = tree.nodes[node].parent  # noqa: B023
                 return node
 
-            for a in sorted(anchors if final else anchors | tree.open):
-                if a == 0:
-                    continue
-                joins += r.joins(a)
-                r.base[a], made, n = keep(r.frontier(a))
-                anchored += a in anchors
-                above = expand[nearest(a)]
-                expand[a] = above if made is None else made.join(above, "pid").select(F.col("id").alias("pid"), F.concat("whole", "path").alias("whole"), "depth", "up")
-                if made is not None:
-                    whole.append(expand[a])
-                to_parent, root = r.up[a]
-                if a in tree.open and not final and made is None:
-                    code = {c: following_codes.setdefault((d + r.depth[a], to_parent + (u if root else 0)), len(following_codes)) for c, (d, u) in codes.items()}
-                    recoded = F.create_map(*[F.lit(x).cast("bigint") for kv in code.items() for x in kv])
-                    following.append((tree.nodes[a].symbol, r.base[a].withColumn("pid", recoded[F.col("pid")]), above, n))
-                elif a in tree.open and not final:
-                    ends = expand[a].withColumn("depth", F.col("depth") + r.depth[a]).withColumn("up", F.lit(to_parent) + (F.col("up") if root else 0))
-                    following.append((tree.nodes[a].symbol, r.base[a], ends, n))
+            wave = [a for a in sorted(anchors if final else anchors | tree.open) if a]
+            while wave:
+                # Of the nodes to store, those with no other above them that is still to be stored.
+                now = [a for a in wave if not set(tree.path(a)[:-1]) & set(wave)]
+                wave = [a for a in wave if a not in now]
+                bases = {a: nearest(a) for a in now}
+                joins += sum(r.joins(a) for a in now)
+                made_now = list(pool.map(lambda x: keep(*x), [(r.frontier(a), next_id + i) for i, a in enumerate(now)]))
+                next_id += len(now)
+                for a, (kept_a, made, n) in zip(now, made_now):
+                    r.base[a] = kept_a
+                    anchored += a in anchors
+                    above = expand[bases[a]]
+                    expand[a] = above if made is None else made.join(above, "pid").select(F.col("id").alias("pid"), F.concat("whole", "path").alias("whole"), "depth", "up")
+                    if made is not None:
+                        whole.append(expand[a])
+                    to_parent, root = r.up[a]
+                    if a in tree.open and not final and made is None:
+                        code = {c: following_codes.setdefault((d + r.depth[a], to_parent + (u if root else 0)), len(following_codes)) for c, (d, u) in codes.items()}
+                        recoded = F.create_map(*[F.lit(x).cast("bigint") for kv in code.items() for x in kv])
+                        following.append((tree.nodes[a].symbol, r.base[a].withColumn("pid", recoded[F.col("pid")]), above, n))
+                    elif a in tree.open and not final:
+                        ends = expand[a].withColumn("depth", F.col("depth") + r.depth[a]).withColumn("up", F.lit(to_parent) + (F.col("up") if root else 0))
+                        following.append((tree.nodes[a].symbol, r.base[a], ends, n))
             for fragment in fragments:
                 own = {i for i in fragment if first or i != 0}
                 if own:
@@ -285,9 +287,7 @@ def evaluate(vg: ViewGrammar, spark: SparkSession, options: EvalOptions | None =
         together = reduce(DataFrame.unionAll, whole) if o.path_ids != "off" else dictionary
         jobs = [sum(branches, [])] if o.one_job else branches
         wide = [outer_union([(b, t) for b, t, _, _ in job], ["pid", "path"], False) for job in jobs if job]
-        with ThreadPoolExecutor(1 if o.one_job else 4) as pool:
-            kept = list(pool.map(store.put, wide))
-        tables += [PathTable(t, {b: e for b, _, e, _ in job}, together) for t, job in zip(kept, (j for j in jobs if j))]
+        writing = [pool.submit(store.put, w) for w in wide]
         first = False
         # Empty leaves end here; the rest starts the next round.
         alive = [(s, f, e, n) for s, f, e, n in following if n]
@@ -295,12 +295,14 @@ def evaluate(vg: ViewGrammar, spark: SparkSession, options: EvalOptions | None =
         rows += total
         if total > o.max_rows:
             raise DepthExceeded(f"{total} open nodes exceed max_rows")
+        last = together
         if alive and o.path_ids != "off":
             dictionary = store.put(reduce(DataFrame.unionAll, [e for _, _, e, _ in alive]))
         elif alive:
             # Whole paths stay with the tuples; a code tells what they lack, the depth and the parent's place.
             codes = {c: v for v, c in following_codes.items()}
             dictionary = spark.createDataFrame([(c, [], *v) for c, v in codes.items()], dictionary.schema)
+        tables += [PathTable(t.result(), {b: e for b, _, e, _ in job}, last) for t, job in zip(writing, (j for j in jobs if j))]
         merged: dict[str, list[tuple[DataFrame, int]]] = {}
         for s, f, _, n in alive:
             merged.setdefault(s, []).append((f, n))
@@ -308,6 +310,7 @@ def evaluate(vg: ViewGrammar, spark: SparkSession, options: EvalOptions | None =
         if o.adaptive_depth:
             # Leaves that survive well promise full levels below; few survivors, empty ones.
             depth = depth + 2 if following and len(alive) == len(following) else max(2, depth - 2)
+    pool.shutdown()
     return Result(tables, store, rounds, queries, anchored, joins, estimated, rows)
 
 

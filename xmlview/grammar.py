@@ -78,6 +78,8 @@ class ViewGrammar:
     rules: dict[str, object]
     keys: dict[str, tuple[str, ...]] = field(default_factory=dict)
     """Keys of relations, where declared: a lookup by a whole key gives one tuple at most, and needs no count."""
+    key_types: dict[str, str] = field(default_factory=dict)
+    """Types of the expressions that order siblings, as they are found."""
     total: frozenset[str] = frozenset()
     """Relations in which every key that is looked up occurs, by declared references: with the key, no check is left."""
 
@@ -181,7 +183,8 @@ STEP = "struct<slot:int,ord:bigint,rest:string>"
 
 def steps(slots: list[int]):
     """A path of single children."""
-    return F.array(*(F.struct(F.lit(s).alias("slot"), F.lit(0).cast("bigint").alias("ord"), F.lit(None).cast("string").alias("rest")) for s in slots)).cast(f"array<{STEP}>")
+    one = ", ".join(f"named_struct('slot', {s}, 'ord', 0L, 'rest', CAST(NULL AS STRING))" for s in slots)
+    return F.expr(f"CAST(array({one}) AS array<{STEP}>)")
 
 
 def root_frontier(spark: SparkSession) -> DataFrame:
@@ -192,22 +195,24 @@ def bind(expression: str) -> str:
     return PARAMETER.sub(lambda m: f"m_{m[1]}", expression)
 
 
-def _star_step(frontier: DataFrame, rule: StarRule, members: tuple[str, ...]):
-    """The step of a star's child: siblings in the order of the rule, and never two the same, as a star ranges over a set."""
-    key = F.expr(bind(rule.order_by))
-    kind = frontier.select(key.alias("k")).schema["k"].dataType.simpleString()
-    whole = F.to_json(F.struct(*(F.col(f"m_{m}").alias(m) for m in members)), {"ignoreNullFields": "false"})
+def _star_key(vg: ViewGrammar, symbol: str, frame: DataFrame, members: tuple[str, ...]) -> str:
+    """The step of a star's child as SQL over m_ columns: siblings in the order of the rule, and never two the same, as a star ranges over a set."""
+    rule, key = vg.rules[symbol], bind(vg.rules[symbol].order_by)
+    kind = vg.key_types.get(symbol)
+    if kind is None:
+        kind = vg.key_types[symbol] = frame.selectExpr(f"{key} AS k").schema["k"].dataType.simpleString()
     if kind in ("tinyint", "smallint", "int", "bigint"):
-        ord_, rest = key.cast("bigint"), F.lit(None).cast("string")
+        ord_, rest = f"CAST({key} AS BIGINT)", "CAST(NULL AS STRING)"
     elif kind in ("date", "timestamp"):
-        ord_, rest = F.unix_micros(key.cast("timestamp")), F.lit(None).cast("string")
+        ord_, rest = f"unix_micros(CAST({key} AS TIMESTAMP))", "CAST(NULL AS STRING)"
     elif kind == "string":
-        ord_, rest = F.lit(0).cast("bigint"), F.coalesce(key, F.lit(""))
+        ord_, rest = "0L", f"coalesce({key}, '')"
     else:
         raise TypeError(f"siblings can't be ordered by a {kind}: {rule.order_by}")
     if not rule.unique:
-        rest = F.concat(F.coalesce(rest, F.lit("")), F.lit("\x01"), whole)
-    return F.struct(F.lit(1).alias("slot"), F.coalesce(ord_, F.lit(-(1 << 63))).alias("ord"), rest.alias("rest"))
+        whole = ", ".join(f"'{m}', m_{m}" for m in members)
+        rest = f"concat(coalesce({rest}, ''), '\x01', to_json(named_struct({whole}), map('ignoreNullFields', 'false')))"
+    return f"named_struct('slot', 1, 'ord', coalesce({ord_}, {-(1 << 63) + 1}L), 'rest', {rest})"
 
 
 def step(frontier: DataFrame, vg: ViewGrammar, symbol: str, slot: int, child: str, f, checks: bool = True, needed: set[str] | None = None) -> DataFrame:
@@ -219,40 +224,40 @@ def step(frontier: DataFrame, vg: ViewGrammar, symbol: str, slot: int, child: st
     def bound(sql: str) -> str:
         return PARAMETER.sub(lambda m: f"f.m_{m[1]}", sql)
 
-    def counted(frame: DataFrame, column: str, query: Query, good: str, message: str) -> DataFrame:
-        """Only rows whose query gave one row; what the declared keys prove isn't checked."""
+    def counted(column: str, query: Query, good: str, message: str) -> str:
+        """An expression that fails unless the query gave one row; what the declared keys prove isn't checked."""
         most, least = vg.one_row(query)
         if not checks or (most and least):
-            return frame
+            return column
         one = good if most else f"{good} AND count(*) OVER (PARTITION BY pid, path) = 1"
-        return frame.withColumn(column, F.expr(f"IF({one}, {column}, raise_error('{message}'))"))
+        return f"IF({one}, {column}, raise_error('{message}'))"
 
     if choice:
         if isinstance(rule.selector, Query):
             frontier = spark.sql(f"SELECT f.*, s.* FROM {{f}} f LEFT JOIN LATERAL ({bound(rule.selector.sql)}) s(pick) ON true", f=frontier)
-            frontier = counted(frontier, "pick", rule.selector, "true", f"selector of {symbol} gave several rows")
+            pick = counted("pick", rule.selector, "true", f"selector of {symbol} gave several rows")
         else:
-            frontier = frontier.withColumn("pick", F.expr(bind(rule.selector)))
+            pick = bind(rule.selector)
         if checks:
-            frontier = frontier.withColumn("pick", F.expr(f"IF(pick BETWEEN 1 AND {len(rule.branches)}, CAST(pick AS INT), raise_error('selector of {symbol} chose no branch'))"))
-        frontier = frontier.where(F.col("pick") == slot).drop("pick")
+            frontier = frontier.withColumn("pick", F.expr(pick))
+            pick = f"IF(pick BETWEEN 1 AND {len(rule.branches)}, CAST(pick AS INT), raise_error('selector of {symbol} chose no branch'))"
+        frontier = frontier.where(f"{pick} = {slot}").drop("pick")
     members = vg.attributes.get(child, ())
+    kept = [m for m in members if needed is None or m in needed]
+    below = f"named_struct('slot', {slot}, 'ord', 0L, 'rest', CAST(NULL AS STRING))"
     if isinstance(f, Copy):
-        out = frontier.select(*FIXED, *(F.expr(bind(f.members[m])).alias(f"m_{m}") for m in members))
-    else:
-        columns = "".join(f", b.{m} AS m_{m}" for m in members)
-        joined = "JOIN" if star else "LEFT JOIN"
-        mark = "" if star else ", b.found_ AS found_"
-        body = bound(f.sql) if star else f"SELECT q.*, 1 AS found_ FROM ({bound(f.sql)}) q"
-        out = spark.sql(f"SELECT f.pid, f.path{columns}{mark} FROM {{f}} f {joined} LATERAL ({body}) b ON true", f=frontier)
-        if star and not f.distinct:
+        return frontier.selectExpr("pid", f"concat(path, array({below})) AS path", *(f"{bind(f.members[m])} AS m_{m}" for m in kept))
+    columns = "".join(f", b.{m} AS m_{m}" for m in members)
+    if star:
+        out = spark.sql(f"SELECT f.pid, f.path{columns} FROM {{f}} f JOIN LATERAL ({bound(f.sql)}) b ON true", f=frontier)
+        if not f.distinct:
             out = out.dropDuplicates(["pid", "path", *(f"m_{m}" for m in members)])
-        if not star:
-            out = counted(out, "found_", f, "found_ = 1", f"rule {symbol} -> {child} owes one tuple")
-            out = (out.where("found_ = 1") if checks else out).drop("found_")
-    below = _star_step(out, rule, members) if star else steps([slot])[0]
-    kept = [m for m in members if needed is None or m in needed]
-    return out.select("pid", F.concat("path", F.array(below)).alias("path"), *(f"m_{m}" for m in kept))
+        below = _star_key(vg, symbol, out, members)
+    else:
+        out = spark.sql(f"SELECT f.pid, f.path{columns}, b.found_ AS found_ FROM {{f}} f LEFT JOIN LATERAL (SELECT q.*, 1 AS found_ FROM ({bound(f.sql)}) q) b ON true", f=frontier)
+        if checks:
+            out = out.withColumn("found_", F.expr(counted("found_", f, "found_ = 1", f"rule {symbol} -> {child} owes one tuple"))).where("found_ = 1")
+    return out.selectExpr("pid", f"concat(path, array({below})) AS path", *(f"m_{m}" for m in kept))
 
 
 def collapse_entities(nodes: DataFrame) -> DataFrame:
