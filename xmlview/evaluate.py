@@ -13,7 +13,7 @@ from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
 from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 from .dtd import recursive_types
@@ -342,39 +342,84 @@ def shared_states(vg: ViewGrammar, spark: SparkSession, max_rounds: int | None =
             mine = mine.withColumn("v", F.from_json("members", types[symbol]))
         return mine.select(F.col("sid").alias("pid"), steps([]).alias("path"), *(F.col("v")[m].alias(f"m_{m}") for m in vg.attributes.get(symbol, ())))
 
+    def expand(frame: DataFrame, symbol: str, on_way: frozenset[str]) -> list[DataFrame]:
+        """The states below a frontier, and through copies those further below: a copy is no job of its own."""
+        out = []
+        for slot, child, f in vg.edges(symbol):
+            if child not in leaf:
+                below = step(frame, vg, symbol, slot, child, f, False)
+                state = keyed(below.withColumnRenamed("pid", "src").withColumn("slot", F.lit(slot)), child)
+                out.append(state)
+                if isinstance(f, Copy) and child not in on_way and isinstance(vg.rules[symbol], SeqRule):
+                    further.add(child)
+                    out += expand(frontier(state.drop("src", "slot"), child), child, on_way | {child})
+        return out
+
     start = spark.range(1).select(F.lit(None).cast("string").alias("src"), F.lit(None).cast("int").alias("slot"))
-    seen = [store.put(keyed(start, vg.dtd.root).select("sid", "symbol", "members", "src", "slot"))]
+    columns = ["sid", "symbol", "members", "src", "slot"]
+    seen = [store.put(keyed(start, vg.dtd.root).select(*columns))]
     fresh, symbols, edges, rounds = seen[0], [vg.dtd.root], [], 0
     while symbols:
         if rounds == max_rounds:
             raise DepthExceeded(f"states still grow after {max_rounds} rounds")
         rounds += 1
-        found = []
-        for symbol in symbols:
-            for slot, child, f in vg.edges(symbol):
-                if child not in leaf:
-                    below = step(frontier(fresh, symbol), vg, symbol, slot, child, f, False)
-                    found.append(keyed(below.withColumnRenamed("pid", "src").withColumn("slot", F.lit(slot)), child))
+        further: set[str] = set()
+        found = [x for symbol in symbols for x in expand(frontier(fresh, symbol), symbol, frozenset({symbol}))]
         if not found:
             break
-        reached = store.put(reduce(DataFrame.unionAll, found).select("sid", "symbol", "members", "src", "slot"))
+        reached = store.put(reduce(DataFrame.unionAll, found).select(*columns))
         edges.append(reached.select("src", F.col("sid").alias("dst"), "slot"))
         known = reduce(DataFrame.unionAll, seen).select("sid")
-        fresh = store.put(reached.dropDuplicates(["sid"]).join(known, "sid", "left_anti").select("sid", "symbol", "members", "src", "slot"))
+        there = Observation()
+        new = reached.dropDuplicates(["sid"]).join(known, "sid", "left_anti").select(*columns)
+        fresh = store.put(new.observe(there, F.collect_set("symbol").alias("symbols")))
         seen.append(fresh)
         if len(seen) > 16:
             # Few large tables instead of many small ones, so that the plans stay short.
             seen, edges = [store.put(reduce(DataFrame.unionAll, seen))], [store.put(reduce(DataFrame.unionAll, edges))]
-        symbols = [r.symbol for r in fresh.select("symbol").distinct().collect()]
+        # What only copies lead to was expanded with what it is a copy of.
+        symbols = sorted(set(there.get["symbols"]) - (further - set(_by_query(vg))))
     none = spark.createDataFrame([], "src string, dst string, slot int")
     states = reduce(DataFrame.unionAll, seen).select("sid", "symbol", "members")
     return states, store.put(reduce(DataFrame.unionAll, edges).distinct()) if edges else none
 
 
+def _by_query(vg: ViewGrammar) -> list[str]:
+    """The symbols that some rule gives otherwise than as a copy in a sequence."""
+    return [c for s in vg.dtd.productions for _, c, f in vg.edges(s) if not (isinstance(f, Copy) and isinstance(vg.rules[s], SeqRule))]
+
+
+def _core(batches):
+    """The edges that are left when those to states without successors are dropped again and again."""
+    import numpy as np
+    import pyarrow as pa
+
+    rows = [b for b in batches if b.num_rows]
+    if not rows:
+        return
+    t = pa.Table.from_batches(rows)
+    names, at = np.unique(np.concatenate((t["src"].to_numpy(), t["dst"].to_numpy())).astype(str), return_inverse=True)
+    src, dst = at[: len(t)], at[len(t) :]
+    live = np.ones(len(t), bool)
+    while True:
+        out = np.bincount(src[live], minlength=len(names))
+        drop = live & (out[dst] == 0)
+        if not drop.any():
+            break
+        live &= ~drop
+    yield from t.filter(pa.array(live)).combine_chunks().to_batches()
+
+
+#: Edges of a state graph that one task may hold: about 150 bytes each.
+EDGES_PER_TASK = 2_000_000
+
+
 def cyclic_states(states: DataFrame, edges: DataFrame, store: Store | None = None) -> DataFrame:
     """The states from which the view doesn't end: what is left when states without successors are peeled off, until none is."""
     store = store or Store(states.sparkSession)
     left, n = store.counted(edges.select("src", "dst").distinct())
+    if n <= EDGES_PER_TASK:
+        left, n = store.put(left.coalesce(1).mapInArrow(_core, "src string, dst string")), 0
     while n:
         kept, m = store.counted(left.join(left.select(F.col("src").alias("dst")).distinct(), "dst", "left_semi").select("src", "dst"))
         if m == n:
