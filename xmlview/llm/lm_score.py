@@ -103,7 +103,7 @@ def _stored(batches):
         for r, e, _, _ in K.blocks(b.column(1), BLOCK):
             sink = pa.BufferOutputStream()
             own = b.slice(r, e - r)
-            with pa.ipc.new_stream(sink, own.schema, options=pa.ipc.IpcWriteOptions(compression="zstd")) as w:
+            with pa.ipc.new_stream(sink, own.schema, options=pa.ipc.IpcWriteOptions(compression=pa.Codec("zstd", compression_level=9))) as w:
                 w.write_batch(own)
             yield batch_of(schema, [at], [sink.getvalue().to_pybytes()])
             at += 1
@@ -145,7 +145,7 @@ def spelling(count: np.ndarray) -> np.ndarray:
 
 
 def _sent(buckets: int):
-    """(bucket, block, hashes, counts in all texts, counts in good ones) of each block's words and pairs."""
+    """(bucket, block, hashes of words, of pairs, counts in all texts, counts in good ones) of each block."""
     schema = pa.schema([("bucket", pa.int32()), ("block", pa.int64()), ("body", pa.binary())])
 
     def run(batches):
@@ -156,7 +156,8 @@ def _sent(buckets: int):
                 every = np.concatenate((np.bincount(x.word, minlength=len(x.words)), np.bincount(x.pair, minlength=len(x.pairs))))
                 fine = np.concatenate((np.bincount(x.word, good, len(x.words)), np.bincount(x.pair, good, len(x.pairs)))).astype(np.int64)
                 keys, parts = x.entries(buckets)
-                out = [(k, block, squeezed(body_of(keys[at] >> U(32), every[at], fine[at]))) for k, at in parts]
+                # Words and pairs are in the order of their hashes, and ascending planes are small.
+                out = [(k, block, squeezed(body_of(*(keys[v] >> U(32) for v in np.split(at, [np.searchsorted(at, len(x.words))])), every[at], fine[at]))) for k, at in parts]
                 yield batch_of(schema, *([list(c) for c in zip(*out)] if out else [[], [], []]))
 
     return run
@@ -177,7 +178,7 @@ def _summed(batches):
     """(block, bucket, sums): for each block the sums of what it sent to a bucket, in its order."""
     schema = pa.schema([("block", pa.int64()), ("bucket", pa.int32()), ("body", pa.binary())])
     for bucket, t in groups(batches, "bucket"):
-        found = [[v.astype(np.uint32) for v in unsqueezed(x)] for x in t["body"]]
+        found = [[np.concatenate((w, p)), every, fine] for w, p, every, fine in ([v.astype(np.uint32) for v in unsqueezed(x)] for x in t["body"])]
         keys, at = np.unique(np.concatenate([f[0] for f in found]), return_inverse=True)
         sums = [np.bincount(at, np.concatenate([f[i] for f in found]), len(keys)).astype(np.int64) for i in (1, 2)]
         cut_ = np.cumsum([0] + [len(f[0]) for f in found])
