@@ -97,7 +97,7 @@ def typecheck_after(nodes: DataFrame, dtd: Dtd) -> DataFrame:
 
 def template_publish(df: DataFrame, row_tag: str) -> DataFrame:
     """Each row by a fixed template: an element with one child for each column."""
-    return df.select(F.to_xml(F.struct(*df.columns), {"rowTag": row_tag, "indent": ""}).alias("xml"))
+    return df.select(F.regexp_replace(F.to_xml(F.struct(*df.columns), {"rowTag": row_tag, "indent": ""}), "\\s+$", "").alias("xml"))
 
 
 def constructor_publish(orders: DataFrame, items: DataFrame) -> DataFrame:
