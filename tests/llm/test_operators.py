@@ -356,12 +356,28 @@ def test_warc_urls(spark):
 
 def test_licenses(spark, docs, empty):
     texts = license_scan.TEMPLATES
+    names = list(texts)
     rows = [(i, prose(50) + "\n" + t + "\n" + prose(30)) for i, t in enumerate(texts.values())]
-    rows += [(600 + i, prose(10) + " " + " ".join(t.split()[:-1]) + " " + prose(5)) for i, t in enumerate(texts.values()) if len(t.split()) > 12] + EDGE
-    got = Counter((r.doc_id, r.license) for r in license_scan.scan(frame(spark, rows)).collect())
-    want = Counter((i, n) for i, t in rows for n in license_scan.brute(t))
-    missed = want - got
-    assert sum(missed.values()) <= 0.01 * sum(want.values()) and len(want) > 20
+    rows += [(600 + i, prose(10) + " " + " ".join(t.split()[:-1]) + " " + prose(5)) for i, t in enumerate(texts.values()) if len(t.split()) > 24] + EDGE
+    other = {1000: "This work is licensed under the terms that are given in the general part of version 3.", 1001: "Licensed under CC BY-XY 4.0.", 1002: "The License of the software is free and the copyright notice is above.", 1003: prose(400)}
+    got = {}
+    for r in license_scan.scan(frame(spark, rows + list(other.items()))).collect():
+        got.setdefault(r.doc_id, {})[r.license] = r.containment
+    # Every whole template is found, and so are the long ones without their last word.
+    for i, n in enumerate(names):
+        assert got[i][n] == 1.0, n
+        assert 600 + i not in got or n in got[600 + i], n
+    assert sum(600 + i in got for i in range(len(names))) == sum(len(t.split()) > 24 for t in texts.values())
+    # Nothing else is, but what the text also holds to the required share.
+    for d, found in got.items():
+        share = license_scan.brute(dict(rows + list(other.items()))[d])
+        for n, c in found.items():
+            assert share[n] >= c - 1e-9 and c >= license_scan.CONTAINMENT, (d, n)
+    extra = sum(len(f) for f in got.values()) - len(got)
+    assert extra <= 4 and not set(got) & set(other), {d: f for d, f in got.items() if len(f) > 1}
+    for version in ("2", "3"):
+        one = license_scan.scan(frame(spark, [(1, texts[f"GPL-{version}.0-notice"]), (2, texts[f"GPL-{version}.0-or-later"])])).collect()
+        assert {(r.doc_id, r.license) for r in one} == {(1, f"GPL-{version}.0-notice"), (2, f"GPL-{version}.0-or-later")}
     assert license_scan.scan(docs).count() == 0 and license_scan.scan(empty).count() == 0
     assert license_scan.collision(0.5) > 0.98
 
