@@ -146,6 +146,113 @@ def test_termination(spark):
         evaluate.evaluate(vg, spark, EvalOptions(depth=4, max_rounds=3))
 
 
+def test_siblings_that_tie(spark):
+    """Rows with equal order keys are nodes of their own; text keys order too."""
+    spark.createDataFrame([(1, "a", "x"), (1, "b", "x"), (1, None, "w"), (1, "b", "x")], "k bigint, n string, s string").createOrReplaceTempView("tied")
+    for order, want in ((":k", {"a", "b", None}), (":s", [None, "a", "b"])):
+        vg = workloads.grammar("<!ELEMENT r (x*)> <!ELEMENT x (n)> <!ELEMENT n (#PCDATA)>", {"x": ("k", "n", "s")}, {"r": StarRule("x", Query("SELECT k, n, s FROM tied"), order), "x": SeqRule({"n": Copy({"val": ":n"})})})
+        nodes = evaluate.publish(vg, spark)
+        got = [r.text for r in nodes.where("tag = 'n'").orderBy("path").collect()]
+        assert (got == want if isinstance(want, list) else set(got) == want) and len(got) == 3
+        assert conformance_violations(nodes, vg.dtd).count() == 0
+        assert ET.fromstring(tag.document(tag.tag(nodes))).find("x/n") is not None
+    with pytest.raises(TypeError, match="can't be ordered"):
+        evaluate.publish(workloads.grammar("<!ELEMENT r (n*)> <!ELEMENT n (#PCDATA)>", {"n": ("val",)}, {"r": StarRule("n", Query("SELECT 0.5D AS val"), ":val")}), spark)
+
+
+def test_orphans_and_repeats_are_violations(spark):
+    workloads.register_worked_instance(spark)
+    vg = workloads.part_hierarchy("Sel")
+    nodes = evaluate.publish(vg, spark).cache()
+    assert sorted((r.tag, r.reason) for r in conformance_violations(nodes.where("tag <> 'supplier'"), vg.dtd).collect()) == [("sname", "no parent")] * 3
+    assert {r.reason for r in conformance_violations(nodes.union(nodes.where("tag = 'supplier'")), vg.dtd).collect()} == {"path occurs twice", "children not in the content model"}
+    # A parent whose children are spread over many tasks.
+    spark.range(3000).selectExpr("id AS item_id", "cast(id AS string) AS text").createOrReplaceTempView("benchmark")
+    wide = evaluate.publish(workloads.items(), spark)
+    assert conformance_violations(wide, workloads.items().dtd).count() == 0
+    broken = conformance_violations(wide.withColumn("tag", F.when(F.col("text") == "1234", "bench").otherwise(F.col("tag"))), workloads.items().dtd)
+    assert ("bench", "children not in the content model") in {(r.tag, r.reason) for r in broken.collect()}
+
+
+def test_static_verdicts_are_sound(spark):
+    sources.register(spark, "/root/testdata/sf0.001")
+    part = "SELECT p_partkey AS k FROM part WHERE p_brand = 'Brand#2'"
+
+    def choice(selector, branch):
+        return workloads.grammar(
+            "<!ELEMENT r (x*)> <!ELEMENT x (y)> <!ELEMENT y (a | b)> <!ELEMENT a (#PCDATA)> <!ELEMENT b (#PCDATA)>",
+            {"x": ("k",), "y": ("k",)},
+            {"r": StarRule("x", Query(part, True), ":k", True), "x": SeqRule({"y": Copy({"k": ":k"})}), "y": __import__("xmlview.grammar", fromlist=["AltRule"]).AltRule(selector, (("a", branch), ("b", Copy({"val": ":k"}))))},
+        )
+
+    lookup = Query("SELECT s_name AS val FROM supplier WHERE s_nationkey = :k")
+    assert static.always_terminates(choice("IF(:k > 3, 1, 2)", lookup)).kind == "may_abort"
+    assert static.always_terminates(choice("IF(:k > 3, 1, 2)", Copy({"val": ":k"}))).kind == "always"
+    assert static.always_terminates(choice(":k", Copy({"val": ":k"}))).kind == "unknown"
+    assert static.always_terminates(choice("IF(:k > 3, 1, 3)", Copy({"val": ":k"}))).kind == "may_abort"
+
+    def loop(where):
+        return workloads.grammar(
+            "<!ELEMENT r (x*)> <!ELEMENT x (%xs;)> <!ENTITY % xs \"(x*)\">",
+            {"x": ("k",), "xs": ("k",)},
+            {"r": StarRule("x", Query(part, True), ":k", True), "x": SeqRule({"xs": Copy({"k": ":k"})}), "xs": StarRule("x", Query(f"SELECT child AS k FROM made_of WHERE {where}", True), ":k", True)},
+        )
+
+    assert static.always_terminates(loop("parent = :k AND child <> child")).kind == "always"
+    assert static.always_terminates(loop("parent = 1 AND parent = 2")).kind == "always"
+    assert static.always_terminates(loop("parent = :k AND child <> parent")).kind == "unknown"
+    assert static.always_terminates(loop("parent = :k")).kind == "may_loop"
+    # The witness is run: the view doesn't end on it.
+    verdict = static.always_terminates(loop("parent = :k"), spark=spark)
+    assert verdict.kind == "may_loop" and set(verdict.witness["instance"]) == {"part", "made_of"}
+
+
+def test_guards_follow_declared_keys():
+    vg = workloads.lookups("SELECT n_name AS val FROM nation WHERE n_nationkey = :nationkey")
+    f = vg.rules["entry"].children["found"]
+    assert vg.one_row(f) == (False, False)
+    vg.keys = {"nation": ("n_nationkey",)}
+    assert vg.one_row(f) == (True, False)
+    vg.total = frozenset({"nation"})
+    assert vg.one_row(f) == (True, True)
+    assert workloads.part_hierarchy().needed()["supplier"] == {"name"} and workloads.part_hierarchy().needed()["part"] == {"partkey", "name"}
+
+
+def test_streams(spark, tmp_path):
+    from xmlview import streaming
+
+    e = spark.read.parquet("/root/testdata/sf0.001/events.parquet").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", "value", "props")
+    e.repartitionByRange(3, "ts").write.parquet(str(tmp_path / "in"))
+    stream = streaming.event_stream(spark, str(tmp_path / "in"))
+    got = streaming.run_to_table(streaming.window_fragments(stream), "w1", str(tmp_path / "s1")).collect()
+    every = {(str(r.d), r.user_id): r.n for r in e.groupBy(F.to_date("ts").alias("d"), "user_id").agg(F.count("*").alias("n")).collect()}
+    assert got and all(every[str(r.start.date()), r.user_id] == r.n == r.xml.count("<act>") for r in got)
+    for kind, slide in (("sliding", "6 hours"), ("session", None)):
+        assert streaming.run_to_table(streaming.window_fragments(stream, kind, "12 hours", slide), f"w_{kind}", str(tmp_path / kind)).count() > 0
+    twice = stream.union(stream)
+    assert streaming.run_to_table(streaming.distinct_events(twice, ["event_id"], "60 days"), "w2", str(tmp_path / "s2")).count() == e.count()
+    closed = streaming.run_to_table(streaming.open_elements(stream, "1 hour", "1 hour"), "w3", str(tmp_path / "s3")).collect()
+    assert closed and all(r.xml.count("/>") == r.n for r in closed)
+    seen = []
+    streaming.publish_batches(workloads.event_feed(), stream, "events", lambda nodes, i: seen.append(nodes.where("tag = 'user'").count()), str(tmp_path / "s4")).awaitTermination()
+    assert seen and min(seen) > 0
+    with pytest.raises(streaming.StreamingRecursionError):
+        streaming.publish_batches(workloads.threads(), stream, "conversations", print, str(tmp_path / "s5"))
+
+
+def test_document_sinks(spark, tmp_path):
+    from xmlview.sources.xmltree import register_sink
+
+    workloads.register_worked_instance(spark)
+    nodes = evaluate.publish(workloads.part_hierarchy("Sel"), spark)
+    want = tag.document(tag.tag(nodes))
+    tag.write_document(nodes, str(tmp_path / "text"))
+    assert "".join(f.read_text() for f in sorted((tmp_path / "text").glob("part-*"))) == want
+    register_sink(spark)
+    tag.pieces(nodes).repartitionByRange("key").sortWithinPartitions("key").select("xml").write.format("xmltree").mode("append").option("path", str(tmp_path / "tree")).save()
+    assert "".join(f.read_text() for f in sorted((tmp_path / "tree").glob("part-*"))) == want
+
+
 def random_costs(seed, n):
     rng = random.Random(seed)
     nodes = [Node(0, "s", None, 0, None, 0)]

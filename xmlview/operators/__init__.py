@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -157,7 +158,6 @@ def op_maps(spark, d):
 def op_udf_checksum(spark, d):
     """An Arrow UDF, for what no built-in does: a checksum that weighs each byte by its place."""
     import numpy as np
-    import pandas as pd
 
     @F.pandas_udf("bigint")
     def checksum(texts: pd.Series) -> pd.Series:
@@ -200,8 +200,6 @@ def op_join_outer(spark, d):
 
 def op_udaf(spark, d):
     """A grouped aggregate in pandas: the longest run of one event type by user."""
-    import pandas as pd
-
     def longest(rows: pd.DataFrame) -> pd.DataFrame:
         r = rows.sort_values(["ts", "event_id"])
         run = (r["event_type"] != r["event_type"].shift()).cumsum()

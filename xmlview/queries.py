@@ -402,7 +402,7 @@ def q_key_width(spark, d):
     sources.register(spark, d)
     rows = None
     for ids in ("off", "plain"):
-        r = evaluate.evaluate(workloads.part_hierarchy(), spark, EvalOptions(depth=6, path_ids=ids, anchors="all"))
+        r = evaluate.evaluate(workloads.part_hierarchy(), spark, EvalOptions(depth=8, path_ids=ids, anchors="all", stop_after=1))
         for t in r.tables:
             one = t.tuples.agg(F.lit(ids).alias("path_ids"), F.count("*").alias("tuples"), F.coalesce(F.sum(F.size("path")), F.lit(0)).cast("bigint").alias("steps"))
             rows = one if rows is None else rows.unionAll(one)
@@ -536,6 +536,6 @@ ORACLES = {
     "q_template_publish": "SELECT '<nation><n_nationkey>' || n_nationkey || '</n_nationkey><n_name>' || n_name || '</n_name></nation>' AS xml FROM nation",
     "q_tree_query": "SELECT CAST(r_regionkey AS BIGINT) AS region, 'region.name' AS tag, r_name AS text FROM region UNION ALL SELECT CAST(n_regionkey AS BIGINT), 'nation.name', n_name FROM nation",
     "q_shared_counts": f"WITH RECURSIVE {_WITH}, {_TREE} SELECT 'part' AS symbol, count(*) AS n FROM tree UNION ALL SELECT 'supplier', count(*) FROM tree JOIN supply ON partkey = k",
-    "q_stream_windows": """WITH m AS (SELECT date_trunc('day', max(ts)) AS last FROM events) SELECT strftime(ts, '%Y-%m-%d') AS day, user_id, count(*) AS n, CAST(13 + sum(32 + length(event_type) + length(CAST(event_id AS VARCHAR))) AS BIGINT) AS length FROM events, m WHERE date_trunc('day', ts) < last GROUP BY 1, 2""",
+    "q_stream_windows": """WITH m AS (SELECT date_trunc('day', max(ts)) AS last FROM events) SELECT strftime(ts, '%Y-%m-%d') AS day, user_id, count(*) AS n, CAST(13 + sum(33 + length(event_type) + length(CAST(event_id AS VARCHAR))) AS BIGINT) AS length FROM events, m WHERE date_trunc('day', ts) < last GROUP BY 1, 2""",
     "q_part_xml": _part_xml(),
 } | operators.ORACLES
