@@ -81,6 +81,43 @@ def test_toxicity(spark, docs, empty):
     assert toxicity.score(empty, toxicity.train(empty, labels)).count() == 0
 
 
+def test_toxicity_against_brute_force(spark):
+    """Counts, chi-square, log-count ratios, the choice of features and the scores, from the n-grams themselves."""
+    rng = random.Random(6)
+    rows = [(i, prose(25, rng) + (" Scumword" if i % 4 == 0 else "") + (" x" * (i % 3))) for i in range(160)]
+    labels = spark.createDataFrame([(i, int(i % 4 == 0)) for i, _ in rows], "doc_id bigint, toxic int")
+    model = toxicity.train(frame(spark, rows), labels)
+
+    def grams(t):
+        b = kernels.fold(np.frombuffer(t.encode(), np.uint8)).tobytes()
+        return {(k, b[i : i + n]) for k, n in enumerate(toxicity.ORDERS) for i in range(len(b) - n + 1)}
+
+    def slot(k, g):
+        h = int.from_bytes(g, "little") * 0x9E3779B97F4A7C15 % 2**64 >> (64 - toxicity.BITS)
+        return h + (k << toxicity.BITS)
+
+    held = {i: {slot(*g) for g in grams(t)} for i, t in rows}
+    a, b = Counter(s for i in held if i % 4 == 0 for s in held[i]), Counter(s for i in held if i % 4 for s in held[i])
+    n1 = sum(i % 4 == 0 for i in held)
+    n0 = len(held) - n1
+
+    def chi(s):
+        have = a[s] + b[s]
+        return len(held) * (a[s] * (n0 - b[s]) - b[s] * (n1 - a[s])) ** 2 / (have * (len(held) - have) * n1 * n0) if have < len(held) else 0
+
+    best = sorted((s for s in {*a, *b} if chi(s) >= toxicity.LEAST_CHI_SQUARE), key=lambda s: (-chi(s), s))[: toxicity.FEATURES]
+    assert model.slots.tolist() == best and len(best) > 5
+    room = len(toxicity.ORDERS) * 2**toxicity.BITS
+    ratio = np.array([np.log((a[s] + 1) / (sum(a.values()) + room)) - np.log((b[s] + 1) / (sum(b.values()) + room)) for s in best])
+    pairs = sorted((i, best.index(s)) for i in held for s in held[i] if s in best)
+    weights, bias = toxicity._fit(np.array([float(i % 4 == 0) for i in held]), np.array([i for i, _ in pairs]), np.array([j for _, j in pairs]), ratio, toxicity.PENALTY)
+    assert np.allclose(model.weights, weights, atol=1e-6) and model.bias == pytest.approx(bias, abs=1e-6)
+    got = {r.doc_id: r.score for r in toxicity.score(frame(spark, rows), model).collect()}
+    for i in held:
+        z = bias + sum(weights[best.index(s)] for s in held[i] if s in best)
+        assert got[i] == pytest.approx(1 / (1 + np.exp(-z)), abs=1e-6)
+
+
 def fuzzy_lines(rows, least=line_dedup.THRESHOLD):
     lines = sorted({(d, i, x.strip()) for d, t in rows for i, x in enumerate(t.split("\n")) if x.strip()})
 
