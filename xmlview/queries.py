@@ -419,9 +419,9 @@ def q_stream_windows(spark, d):
 
     name = f"windows_{uuid.uuid4().hex}"
     where = f"{shared_folder(spark)}/{name}"
-    # A stream reads a folder: the one table's file, through a copy in the shared folder.
+    # A stream reads a folder: the table's rows, through a copy in the shared folder, all of whose files make one batch, so that none is late.
     sources.relation(spark, d, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"), "user_id", "event_type", "value", "props").write.parquet(f"{where}/in")
-    found = streaming.window_fragments(streaming.event_stream(spark, f"{where}/in"), "tumbling", "1 day", late="0 seconds")
+    found = streaming.window_fragments(streaming.event_stream(spark, f"{where}/in", 1 << 30), "tumbling", "1 day", late="0 seconds")
     q = found.writeStream.format("parquet").option("path", f"{where}/out").option("checkpointLocation", f"{where}/state").outputMode("append").trigger(availableNow=True).start()
     q.awaitTermination()
     return spark.read.schema(found.schema).parquet(f"{where}/out").select(F.date_format("start", "yyyy-MM-dd").alias("day"), "user_id", "n", F.length("xml").cast("bigint").alias("length"))

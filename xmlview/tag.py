@@ -39,8 +39,11 @@ def document(tagged: DataFrame) -> str:
 
 
 def write_document(nodes: DataFrame, folder: str) -> None:
-    """Ordered part files that make up the document when joined by name, straight from the sort."""
-    pieces(nodes).repartitionByRange("key").sortWithinPartitions("key").select("xml").write.text(folder, lineSep="")
+    """Ordered part files that make up the document when joined by name, straight from the sort.
+
+    A line ends after each piece, which is between elements, never inside a text, where a DTD's content of elements lets white space be.
+    """
+    pieces(nodes).repartitionByRange("key").sortWithinPartitions("key").select("xml").write.text(folder)
 
 
 def nested_xml(nodes: DataFrame, below: int = 1) -> DataFrame:
