@@ -277,7 +277,7 @@ def _encode(model: str):
         for b in batches:
             # A slice holds some MB of text: tokens of more would take too much memory at once.
             _, offs = K.texts(b.column(1))
-            cuts = np.unique(np.append(np.searchsorted(offs, np.arange(offs[0], offs[-1] + 1, 8 << 20)), b.num_rows))
+            cuts = np.unique(np.append(np.searchsorted(offs, np.arange(offs[0], offs[-1] + 1, 2 << 20)), b.num_rows))
             start = 0
             for end in cuts[cuts > 0].tolist():
                 own = b.column(1).slice(start, end - start)
