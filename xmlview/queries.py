@@ -116,11 +116,11 @@ def q_part_tree_unfold1(spark, d):
 
 
 def q_part_tree_unfold10(spark, d):
-    return _plain(_tree(spark, d, depth=20, fragmenting="single", anchors="all", path_ids="dense"))
+    return _plain(_tree(spark, d, depth=20, fragmenting="single", anchors="all"))
 
 
 def q_part_tree_adaptive(spark, d):
-    return _plain(_tree(spark, d, depth=4, adaptive_depth=True))
+    return _plain(_tree(spark, d, depth=4, adaptive_depth=True, path_ids="dense"))
 
 
 def q_part_tree_composite_keys(spark, d):
