@@ -289,6 +289,11 @@ def test_lm_score(spark, docs, empty, monkeypatch):
     assert lm_score.score(empty, labels).count() == 0 and lm_score.score(docs, labels.limit(0)).count() == docs.count()
 
 
+def test_lm_score_counts_come_back():
+    v = np.array([0, 1, 254, 255, 256, 70_000, 2**24, 2**31, 2**40 + 7, 3])
+    assert (lm_score._unsplit(*frames.unsqueezed(pa.array([frames.squeezed(frames.body_of(*lm_score._split(v)))])[0])) == v).all()
+
+
 def test_lm_score_any_script(spark):
     """Rare characters are told apart like others: of two texts in a script that few documents have, the one like the good text scores lower."""
     rng = random.Random(3)

@@ -162,14 +162,15 @@ def _sent(buckets: int):
     return run
 
 
-def _split(v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Counts as bytes, and in turn those that are too large for them."""
-    return np.minimum(v, 255), v[v >= 255]
+def _split(v: np.ndarray) -> list[np.ndarray]:
+    """Counts as bytes, and in turn those that are too large for them, byte by byte: like bytes together are small when compressed."""
+    high = v[v >= 255]
+    return [np.minimum(v, 255), high & 255, high >> 8 & 255, high >> 16 & 255, high >> 24]
 
 
-def _unsplit(low: np.ndarray, high: np.ndarray) -> np.ndarray:
+def _unsplit(low: np.ndarray, *high: np.ndarray) -> np.ndarray:
     out = low.copy()
-    out[low == 255] = high
+    out[low == 255] = sum(h << 8 * i for i, h in enumerate(high))
     return out
 
 
@@ -205,8 +206,7 @@ def _scored(buckets: int, held):
             keys, parts = x.entries(buckets)
             sums = np.zeros((2, len(keys)), np.int64)
             for k, at in parts:
-                low, high, good_low, good_high = back[k]
-                sums[0, at], sums[1, at] = _unsplit(low, high), _unsplit(good_low, good_high)
+                sums[0, at], sums[1, at] = _unsplit(*back[k][:5]), _unsplit(*back[k][5:])
             pair_bytes = byte_pairs(x.buf, x.s, x.e)
             own_word, own_pair, starts = x.own(x.word), x.own(x.pair), x.ends - x.size + 1
             loss = []
