@@ -198,6 +198,27 @@ def test_ngram_join_splits_large_tiles(spark, monkeypatch):
     assert {(r.left_id, r.right_id): r.jaccard for r in ngram_join.every_pair(ngram_join.similar(frame(spark, rows))).collect()} == want
 
 
+def in_order(step, batches, key="bucket"):
+    """What a step of mapInArrow gives, sorted as the next one gets it."""
+    return pa.Table.from_batches(list(step(iter(batches)))).sort_by(key).to_batches()
+
+
+def test_ngram_join_with_shared_names(monkeypatch):
+    """A text and one that goes on for as long again, in which many n-grams share their 32 bits of hash: a candidate still, as it is among millions of n-grams."""
+    full = ngram_join.sets
+    for bits in (14, 16, 18, 32):
+        for more in (2, 4, 8):
+            texts = [" ".join(f"w{i}" for i in range(3000)), " ".join(f"w{i}" for i in range(6000 - more))]
+            sets = [{int(x) for x in full(*kernels.texts(pa.array([t])), 3)[1]} for t in texts]
+            assert len(sets[0] & sets[1]) >= ngram_join.THRESHOLD * len(sets[0] | sets[1])
+            monkeypatch.setattr(ngram_join, "sets", lambda buf, offs, n, low=np.uint64((1 << 32 + bits) - 1): kernels.distinct_in_rows((r := full(buf, offs, n))[0], r[1] & low))
+            rows = [pa.RecordBatch.from_arrays([pa.array([1, 2]), pa.array(texts)], names=["doc_id", "text"])]
+            for step in (ngram_join._packed(4, 3), ngram_join._repeated(4), ngram_join._prefixes(4, ngram_join.THRESHOLD)):
+                rows = in_order(step, rows)
+            found = list(ngram_join._candidates(ngram_join.THRESHOLD)(iter(rows)))
+            assert {(x["kind"], x["a"], x["b"]) for f in found for x in f.to_pylist()} == {(1, 1, 2)}, (bits, more)
+
+
 def test_bodies():
     rng = np.random.default_rng(2)
     planes = [np.array([-(2**63), 2**63 - 1]), np.array([2**63 - 1, -(2**63)]), np.zeros(0, np.int64), np.array([5, 5, 9, 70000]), rng.integers(-9, 9, 50), rng.integers(0, 2**64, 9, dtype=np.uint64).view(np.int64)]

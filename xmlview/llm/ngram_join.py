@@ -92,9 +92,10 @@ def _emit(out: list[tuple[int, int, bytes]]) -> pa.RecordBatch:
 
 
 def _packed(buckets: int, n: int):
-    """kind 0, by print of the set: (doc_ids, sizes, prints); kind 1, by n-gram: (doc_ids, how many n-grams of each follow, n-grams).
+    """kind 0, by print of the set: (doc_ids, sizes, prints, how many n-grams have no name of their own); kind 1, by n-gram: (doc_ids, how many names of each follow, names).
 
-    An n-gram goes by 32 bits of its hash within its bucket; should two share them, both seem more frequent than they are, and that is all.
+    An n-gram's name is its bucket with 32 bits of its hash; n-grams that share one seem more frequent than they are. Of those that share one within a document
+    the name goes once, and the document's names are as many fewer than its n-grams: prefixes and places are counted in names.
     """
 
     def run(batches):
@@ -103,29 +104,31 @@ def _packed(buckets: int, n: int):
             for r, e, buf, offs in K.blocks(b.column(1), 4 * K.BLOCK):
                 row, g = sets(buf, offs, n)
                 size, print_ = _prints(row, g, e - r)
-                full = np.flatnonzero(size)
-                out = [(k, 0, body_of(*v)) for k, *v in split_by((print_[full] % U(buckets)).astype(np.int32), ids[r:e][full], size[full], print_[full])]
-                for k, x, i in split_by((g % U(buckets)).astype(np.int32), g, row):
-                    own, count = np.unique(i, return_counts=True)
-                    out.append((k, 1, body_of(ids[r + own], count, x >> U(32))))
+                full, lost, out = np.flatnonzero(size), size.copy(), []
+                for k, x, i in split_by((g % U(buckets)).astype(np.int32), g >> U(32), row):
+                    new = np.append(True, (x[1:] != x[:-1]) | (i[1:] != i[:-1]))
+                    own, count = np.unique(i[new], return_counts=True)
+                    lost[own] -= count
+                    out.append((k, 1, body_of(ids[r + own], count, x[new])))
+                out += [(k, 0, body_of(*v)) for k, *v in split_by((print_[full] % U(buckets)).astype(np.int32), ids[r:e][full], size[full], print_[full], lost[full])]
                 yield _emit(out)
 
     return run
 
 
 def _repeated(buckets: int):
-    """kind 0, by document: (doc_ids, sizes, least documents with the same set); kind 1, by document: (bucket, doc_ids, how many n-grams of
+    """kind 0, by document: (doc_ids, sizes, least documents with the same set, n-grams without a name); kind 1, by document: (bucket, doc_ids, how many n-grams of
     each follow, n-grams, how often each occurs) of those that several documents have."""
 
     def run(batches):
         for bucket, rows in groups(batches, "bucket"):
-            doc, size, print_ = _gathered(_of_kind(rows, 0), 3)
+            doc, size, print_, lost = _gathered(_of_kind(rows, 0), 4)
             if len(doc):
                 order = np.lexsort((doc, size, print_))
-                doc, size, print_ = doc[order], size[order], print_[order]
+                doc, size, print_, lost = doc[order], size[order], print_[order], lost[order]
                 new = np.append(True, (print_[1:] != print_[:-1]) | (size[1:] != size[:-1]))
                 head = doc[np.maximum.accumulate(np.where(new, np.arange(len(doc)), 0))]
-                yield _emit([(k, 0, body_of(*v)) for k, *v in split_by((doc % buckets).astype(np.int32), doc, size, head)])
+                yield _emit([(k, 0, body_of(*v)) for k, *v in split_by((doc % buckets).astype(np.int32), doc, size, head, lost)])
             doc, count, gram = _gathered(_of_kind(rows, 1), 3)
             doc, index = np.unique(doc, return_inverse=True)
             # The n-gram in the high part of a key, the document in the low part: one sort orders both.
@@ -158,9 +161,9 @@ def _prefixes(buckets: int, t: float):
 
     def run(batches):
         for bucket, rows in groups(batches, "bucket"):
-            doc, size, head = _gathered(_of_kind(rows, 0), 3)
+            doc, size, head, lost = _gathered(_of_kind(rows, 0), 4)
             doc, first = np.unique(doc, return_index=True)
-            size, head = size[first], head[first]
+            size, head, lost = size[first], head[first], lost[first]
             copy = head != doc
             if copy.any():
                 yield _emit([(int(bucket), 0, body_of(head[copy], size[copy], doc[copy]))])
@@ -180,13 +183,14 @@ def _prefixes(buckets: int, t: float):
             at, name = at[order], name[order]
             count = np.bincount(at, minlength=len(doc))
             begin = np.concatenate(([0], np.cumsum(count)))
-            # The n-grams that no other document has come first, and fill the prefix without partners.
-            # One more than the prefix, should two n-grams of a document share their 32 bits.
-            left = size - np.ceil(t * size - 1e-9).astype(np.int64) + 2 - (size - count)
+            # The names that no other document has come first, and fill the prefix without partners. A prefix has as many names as without
+            # shared ones it would have n-grams: what lacks a name is missing among the shared and among all n-grams alike.
+            alone = size - lost - count
+            left = size - np.ceil(t * size - 1e-9).astype(np.int64) + 1 - alone
             nth = np.arange(len(at)) - begin[at]
             taken = nth < left[at]
-            # Where in its set's order an n-gram stands, in 255ths rounded down.
-            spot = (255 * (size - count)[at][taken] + 255 * nth[taken]) // size[at][taken]
+            # Where in its set's order a name stands, in 255ths of the size rounded down.
+            spot = (255 * alone[at][taken] + 255 * nth[taken]) // size[at][taken]
             at, name = at[taken], name[taken]
             out = []
             for k, x, i, q in split_by((K.mix(name.view(U)) % U(buckets)).astype(np.int32), name, at, np.clip(spot, 0, 255)):
@@ -273,7 +277,7 @@ def _candidates(t: float):
                 a, b = who[i], who[j]
                 x, y = width[a], width[b]
                 # Of the n-grams that two alike sets share, the first stands where enough are left for the overlap they need.
-                need = np.ceil(t / (1 + t) * (x + y) - 1e-9) - 1
+                need = np.ceil(t / (1 + t) * (x + y) - 1e-9)
                 ok = (a != b) & (x >= need) & (spot[i] * x <= 255 * (x - need)) & (spot[j] * y <= 255 * (y - need))
                 held.append(np.unique(a[ok] * len(own) + b[ok]))
                 n += len(held[-1])
