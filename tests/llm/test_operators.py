@@ -6,6 +6,7 @@ from collections import Counter, defaultdict
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import pytest
 
 import corpus_pipeline
@@ -198,6 +199,29 @@ def test_ngram_join_splits_large_tiles(spark, monkeypatch):
     assert {(r.left_id, r.right_id): r.jaccard for r in ngram_join.every_pair(ngram_join.similar(frame(spark, rows))).collect()} == want
 
 
+def test_ngram_join_variants(monkeypatch):
+    """Hundreds of variants of a text, all of which share n-grams: every pair is a candidate, few come more than three times, and what a task holds or a row has stays bounded."""
+    rng = random.Random(3)
+    base = prose(300, rng).split()
+    texts = [" ".join(w if rng.random() > 0.04 else rng.choice(WORDS) for w in base) for _ in range(400)]
+    sets = [sets_of(t) for t in texts]
+    want = {(a, b) for a in range(len(sets)) for b in range(a + 1, len(sets)) if len(sets[a] & sets[b]) >= ngram_join.THRESHOLD * len(sets[a] | sets[b])}
+    rows = [pa.RecordBatch.from_arrays([pa.array(range(len(texts))), pa.array(texts)], names=["doc_id", "text"])]
+    for step in (ngram_join._packed(4, 3), ngram_join._repeated(4), ngram_join._prefixes(4, ngram_join.THRESHOLD)):
+        rows = in_order(step, rows)
+    monkeypatch.setattr(ngram_join, "IN_HAND", 4000)
+    monkeypatch.setattr(ngram_join, "IN_ROW", 50)
+    found = [pa.Table.from_batches([f]) for f in ngram_join._candidates(ngram_join.THRESHOLD)(iter(rows))]
+    pairs = [(f["a"].to_numpy()[row], b) for f in found for row, b in [ngram_join._unchained(f)]]
+    assert max(len(b) for _, b in pairs) < 4000 + (1 << 18) and max(x for f in found for x in pc.list_value_length(f["more"]).to_pylist()) < 50
+    count = sum(len(b) for _, b in pairs)
+    assert not want - {x for a, b in pairs for x in zip(a.tolist(), b.tolist())} and count < 3 * len(want), (count, len(want))
+    united = [f for part in [pa.concat_tables(found).sort_by("a")] for f in ngram_join._united(iter(part.combine_chunks().to_batches()))]
+    assert max(f.num_rows + pc.sum(pc.list_value_length(f["more"])).as_py() for f in united) < 8000
+    got = Counter(x for f in united if f["kind"][0].as_py() == 1 for row, b in [ngram_join._unchained(f)] for x in zip(f["a"].to_numpy()[row].tolist(), b.tolist()))
+    assert not want - set(got) and set(got.values()) == {1}
+
+
 def in_order(step, batches, key="bucket"):
     """What a step of mapInArrow gives, sorted as the next one gets it."""
     return pa.Table.from_batches(list(step(iter(batches)))).sort_by(key).to_batches()

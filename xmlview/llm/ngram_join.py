@@ -6,14 +6,17 @@ counts in how many documents each occurs; only those in more than one go back to
 rare ones first, and two sets that are alike enough share one of the first |x| - ceil(t|x|) + 1 n-grams of each. Where a document's
 n-grams that no other has fill this prefix, it has no partner; of the others, the few repeated n-grams of the prefix are exchanged. Copies of
 a set leave before that, as one short row each. Among the documents of a prefix n-gram, in the order of their sizes, each meets only
-the band of those whose size the threshold allows. The pairs are verified in tiles, by neighbourhood and size band: a tile holds each set
+the band of those whose size the threshold allows, and of these not those with which it shares one of the BEFORE prefix n-grams before this one, where the two have met. The pairs are verified in tiles, by neighbourhood and size band: a tile holds each set
 once, a bitmap of the hashed n-grams bounds the overlap of a pair from above by bit counts, and the pairs that remain get their exact
-overlap from the sorted arrays. Large tiles are split. No cap on partners or candidates is set anywhere.
+overlap from the sorted arrays, or, where a tile's sets share few n-grams, from a bit for each. Large tiles are split. No cap on partners or candidates is set anywhere.
 
+classes() returns one row for each document: (doc_id, class_id, links). links counts the documents that it is alike, copies included; a class is all that
+chains of alike documents tie together, and goes by its least document; a document without a like is a class of its own, with 0 links. Links are
+counted and chained within a tile, so that pairs, as many as the square of a cluster of variants, are verified one by one, but neither kept nor sent on.
 A row of similar() is either two different sets, between the least documents that have them, or a further copy of a set: (least
 document, copy, 1.0). This says all there is to say, in a size that doesn't grow with the square of the copies; every_pair() expands it.
 
-Defined results: null, empty and word-less texts have no n-grams and are in no pair; rows with a null doc_id are ignored, and near
+Defined results: null, empty and word-less texts have no n-grams and are in no pair, each a class of its own; rows with a null doc_id are ignored, and near
 copies of them aren't reported; a row that repeats a doc_id with the same text is the same document, and with another
 text, the one with the greatest set counts, of these the greatest text; ties and repeats never pair a document with itself; other columns are
 ignored by similar() and kept by keep_one(), in which rows with a null doc_id stay.
@@ -23,17 +26,24 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .components import components
+from .components import components, forest
 from .frames import arrays_of, batch_of, body_of, cut, forget, groups, lean, partitions, passes, pick, sieve, split_by, spread
 
 N, THRESHOLD = 3, 0.5
 BITMAP_BITS = 2048
 #: Pairs, and partners of one set, from which a tile is split.
 TILE_PAIRS, TILE_ROW = 1 << 19, 1 << 15
+#: Names of a prefix that go with a name as those before it.
+BEFORE = 3
+#: Pairs that a task has in hand at once, and pairs of a row at most.
+IN_HAND, IN_ROW = 1 << 20, 1 << 10
+#: Words of a row of bits for each n-gram that sets of a cell share; with more, pairs are counted from the sorted arrays.
+EXACT_WORDS = 128
 U = np.uint64
 
 
@@ -157,7 +167,8 @@ def _repeated(buckets: int):
 
 
 def _prefixes(buckets: int, t: float):
-    """kind 0: (least documents, sizes, copies) of sets that several have; kind 1, by n-gram: (doc_ids, the n-grams' document, sizes, n-grams, their places) of the prefixes."""
+    """kind 0: (least documents, sizes, copies) of sets that several have; kind 1, by n-gram: (doc_ids, the n-grams' document, sizes, n-grams in two planes, their places, and
+    for each of the names of the prefix that came just before, from 1, 0 for none, two planes more)."""
 
     def run(batches):
         for bucket, rows in groups(batches, "bucket"):
@@ -192,40 +203,72 @@ def _prefixes(buckets: int, t: float):
             # Where in its set's order a name stands, in 255ths of the size rounded down.
             spot = (255 * alone[at][taken] + 255 * nth[taken]) // size[at][taken]
             at, name = at[taken], name[taken]
+            before = [np.zeros(len(at), np.int64) for _ in range(BEFORE)]
+            for k, plane in enumerate(before, 1):
+                plane[k:] = np.where(at[k:] == at[:-k], name[:-k] + 1, 0)
             out = []
-            for k, x, i, q in split_by((K.mix(name.view(U)) % U(buckets)).astype(np.int32), name, at, np.clip(spot, 0, 255)):
+            for k, x, i, q, *prior in split_by((K.mix(name.view(U)) % U(buckets)).astype(np.int32), name, at, np.clip(spot, 0, 255), *before):
                 own, local = np.unique(i, return_inverse=True)
-                out.append((k, 1, body_of(doc[own], local, size[own], x // buckets, x % buckets, q)))
+                out.append((k, 1, body_of(doc[own], local, size[own], x // buckets, x % buckets, q, *(v for y in prior for v in (y // buckets, y % buckets)))))
             yield _emit(out)
 
     return run
 
 
-def banded_pairs(group: np.ndarray, size: np.ndarray, t: float, at_once: int = 1 << 20):
-    """Places (i, j) of every two members of a group whose sizes allow the threshold, in chunks of about at_once pairs; sorted by group and size."""
-    widest = int(size.max()) + 1 if len(size) else 1
-    band = group * widest + np.minimum(widest - 1, np.floor(size / t + 1e-9)).astype(np.int64)
-    count = np.searchsorted(group * widest + size, band, "right") - np.arange(len(size)) - 1
-    first = np.flatnonzero(count > 0)
-    count = count[first]
+def _spans(first: np.ndarray, begin: np.ndarray, count: np.ndarray, at_once: int):
+    """(first[k], each of the count[k] places from begin[k]) for every k, in chunks of about at_once pairs."""
+    some = np.flatnonzero(count > 0)
+    first, begin, count = first[some], begin[some], count[some]
     done, i = np.cumsum(count), 0
     while i < len(first):
         j = max(i + 1, int(np.searchsorted(done, (done[i - 1] if i else 0) + at_once, "right")))
         c = count[i:j]
-        a = np.repeat(first[i:j], c)
-        yield a, a + 1 + np.arange(c.sum()) - np.repeat(np.concatenate(([0], np.cumsum(c)[:-1])), c)
+        yield np.repeat(first[i:j], c), np.arange(c.sum()) + np.repeat(begin[i:j] - np.concatenate(([0], np.cumsum(c)[:-1])), c)
         i = j
 
 
+def banded_pairs(group: np.ndarray, size: np.ndarray, t: float, at_once: int = IN_HAND >> 2, apart: np.ndarray | None = None):
+    """Places (i, j) of every two members of a group whose sizes allow the threshold, in chunks of about at_once pairs; sorted by group and size.
+
+    apart: a class of each member; of the largest class of a group no two are paired, unless it is class 0.
+    """
+    if not len(size):
+        return
+    widest = int(size.max()) + 1
+    key = group * widest + size
+    top = group * widest + np.minimum(widest - 1, np.floor(size / t + 1e-9)).astype(np.int64)
+    rest = np.ones(len(size), bool)
+    if apart is not None:
+        order = np.lexsort((apart, group))
+        new = np.flatnonzero(np.append(True, (group[order][1:] != group[order][:-1]) | (apart[order][1:] != apart[order][:-1])))
+        length = np.diff(np.append(new, len(order))) * (apart[order[new]] != 0)
+        runs = np.lexsort((length, group[order[new]]))
+        of = group[order[new[runs]]]
+        largest = runs[np.append(of[1:] != of[:-1], True)]
+        largest = largest[length[largest] > 1]
+        inner = np.zeros(len(new), bool)
+        inner[largest] = True
+        rest[order] = ~np.repeat(inner, np.diff(np.append(new, len(order))))
+    places, main = np.flatnonzero(rest), np.flatnonzero(~rest)
+    own = np.arange(len(places))
+    for i, j in _spans(own, own + 1, np.searchsorted(key[places], top[places], "right") - own - 1, at_once):
+        yield places[i], places[j]
+    if len(main):
+        low = group[places] * widest + np.ceil(t * size[places] - 1e-9).astype(np.int64)
+        begin = np.searchsorted(key[main], low)
+        for i, j in _spans(places, begin, np.searchsorted(key[main], top[places], "right") - begin, at_once):
+            yield np.minimum(i, main[j]), np.maximum(i, main[j])
+
+
 #: Pairs (a, b) with the same a and band in one row: the first b, and the steps to the further ones.
 _PAIRS = pa.schema([("kind", pa.int32()), ("a", pa.int64()), ("band", pa.int32()), ("b", pa.int64()), ("more", pa.list_(pa.int32()))])
 _PAIRS_SQL = "kind int, a bigint, band int, b bigint, more array<int>"
 
 
 def _chained(kind: int, a: np.ndarray, band: np.ndarray, b: np.ndarray, *others) -> pa.RecordBatch:
-    """Sorted pairs as rows; others: further columns by which rows differ."""
+    """Sorted pairs as rows of IN_ROW pairs at most; others: further columns by which rows differ."""
     step = np.diff(b, prepend=b[:1])
-    new = np.append(True, (a[1:] != a[:-1]) | (band[1:] != band[:-1]))[: len(a)] | (step < 0) | (step >= 1 << 31)
+    new = np.append(True, (a[1:] != a[:-1]) | (band[1:] != band[:-1]))[: len(a)] | (step < 0) | (step >= 1 << 31) | (np.arange(len(a)) % IN_ROW == 0)
     for o in others:
         new[1:] |= o[1:] != o[:-1]
     at = np.flatnonzero(new)
@@ -258,7 +301,8 @@ def _candidates(t: float):
             if len(doc):
                 order = np.lexsort((doc, head))
                 yield _chained(0, head[order], size[order], doc[order])
-            doc, at, size, high, low, spot = _gathered(_of_kind(rows, 1), 6, shift=1)
+            doc, at, size, high, low, spot, *prior = _gathered(_of_kind(rows, 1), 6 + 2 * BEFORE, shift=1)
+            del rows
             if not len(doc):
                 continue
             own, first, index = np.unique(doc, return_index=True, return_inverse=True)
@@ -269,31 +313,62 @@ def _candidates(t: float):
             order = np.lexsort((who, low, high))
             who, spot, high, low = who[order], spot[order], high[order], low[order]
             group = np.cumsum(np.append(False, (high[1:] != high[:-1]) | (low[1:] != low[:-1])))
-            shared = np.bincount(group)[group] > 1
-            who, spot, group = who[shared], spot[shared], group[shared]
-            del high, low, shared, order
-            held, n = [], 0
-            for i, j in banded_pairs(group, width[who], t):
-                a, b = who[i], who[j]
-                x, y = width[a], width[b]
-                # Of the n-grams that two alike sets share, the first stands where enough are left for the overlap they need.
-                need = np.ceil(t / (1 + t) * (x + y) - 1e-9)
-                ok = (a != b) & (x >= need) & (spot[i] * x <= 255 * (x - need)) & (spot[j] * y <= 255 * (y - need))
-                held.append(np.unique(a[ok] * len(own) + b[ok]))
-                n += len(held[-1])
-                if n > 1 << 22:
-                    held = [np.unique(np.concatenate(held))]
-                    n = 0
-            seen = np.unique(np.concatenate(held)) if held else np.zeros(0, np.int64)
-            if len(seen):
+            size = width[who]
+            # Where an n-gram stands too late to be the first that its set shares even with the least set of its band, it stands for no pair.
+            widest = int(width.max()) + 1
+            least = size[np.searchsorted(group * widest + size, group * widest + np.ceil(t * size - 1e-9).astype(np.int64))]
+            early = spot * size <= 255 * (size - np.ceil(t / (1 + t) * (size + least) - 1e-9))
+            early &= (np.bincount(group, early) > 1)[group]
+            who, spot, group, size = who[early], spot[early], group[early], size[early]
+            prior = [(h[order][early].astype(U) << U(31) | m[order][early].astype(U)).view(np.int64) for h, m in zip(prior[::2], prior[1::2])]
+            del high, low, early, order, least
+
+            def flushed(held):
+                seen = np.unique(np.concatenate(held))
                 i, j = seen // len(own), seen % len(own)
                 a, b, band = np.minimum(own[i], own[j]), np.maximum(own[i], own[j]), np.log2(width[i]).astype(np.int32)
                 order = np.lexsort((b, band, a))
-                yield _chained(1, a[order], band[order], b[order])
+                return _chained(1, a[order], band[order], b[order])
+
+            held, n = [], 0
+            for i, j in banded_pairs(group, size, t, apart=prior[0]):
+                x, y = size[i], size[j]
+                # Of the n-grams that two alike sets share, the first stands where enough are left for the overlap they need.
+                need = np.ceil(t / (1 + t) * (x + y) - 1e-9)
+                ok = (who[i] != who[j]) & (x >= need) & (spot[i] * x <= 255 * (x - need)) & (spot[j] * y <= 255 * (y - need))
+                i, j = i[ok], j[ok]
+                # Two that share one of the names before this one too are paired there, or have been: never at the first name they share is this so.
+                for p in prior:
+                    for q in prior:
+                        ok = (p[i] != q[j]) | (p[i] == 0)
+                        i, j = i[ok], j[ok]
+                held.append(who[i] * len(own) + who[j])
+                n += len(i)
+                if n > IN_HAND:
+                    yield flushed(held)
+                    held, n = [], 0
+            if n:
+                yield flushed(held)
 
     return run
 
 
+def _portions(rows: pa.Table, key: str | None = None):
+    """Slices of rows of about IN_HAND pairs; with a key, by which rows are sorted, rows of one key stay together."""
+    done = np.cumsum(pc.list_value_length(rows["more"]).to_numpy().astype(np.int64) + 1)
+    ends = np.arange(1, len(rows) + 1)
+    if key:
+        k = rows[key].to_numpy()
+        ends = np.append(np.flatnonzero(k[1:] != k[:-1]) + 1, len(k))
+    start = 0
+    while start < len(rows):
+        most = (done[start - 1] if start else 0) + IN_HAND
+        at = np.searchsorted(ends, start, "right")
+        end = int(ends[max(at, np.searchsorted(done[ends - 1], most, "right") - 1)])
+        yield rows.slice(start, end - start)
+        start = end
+
+
 def _whole(batches, key: str):
     """Tables of batches that are sorted by key, such that no key's rows are in two of them."""
     held = []
@@ -319,21 +394,19 @@ def _united(batches):
         copies = rows.filter(pa.array(kind == 0))
         if len(copies):
             yield from copies.combine_chunks().to_batches()
-        pairs = rows.filter(pa.array(kind == 1))
-        if not len(pairs):
-            continue
-        row, b = _unchained(pairs)
-        a, band = pairs["a"].to_numpy()[row], pairs["band"].to_numpy()[row]
-        order = np.lexsort((b, band, a))
-        a, band, b = a[order], band[order], b[order]
-        new = np.append(True, (a[1:] != a[:-1]) | (b[1:] != b[:-1]))
-        a, band, b = a[new], band[new], b[new]
-        yield _chained(1, a, band, b)
-        order = np.lexsort((a, b))
-        a, b = a[order], b[order]
-        least = np.append(True, b[1:] != b[:-1])
-        none = pa.array([[]] * int(least.sum()), pa.list_(pa.int32()))
-        yield pa.RecordBatch.from_arrays([pa.array(np.full(least.sum(), 2, np.int32)), pa.array(b[least]), pa.array(np.zeros(least.sum(), np.int32)), pa.array(a[least]), none], schema=_PAIRS)
+        for pairs in _portions(rows.filter(pa.array(kind == 1)), "a"):
+            row, b = _unchained(pairs)
+            a, band = pairs["a"].to_numpy()[row], pairs["band"].to_numpy()[row]
+            order = np.lexsort((b, band, a))
+            a, band, b = a[order], band[order], b[order]
+            new = np.append(True, (a[1:] != a[:-1]) | (b[1:] != b[:-1]))
+            a, band, b = a[new], band[new], b[new]
+            yield _chained(1, a, band, b)
+            order = np.lexsort((a, b))
+            a, b = a[order], b[order]
+            least = np.append(True, b[1:] != b[:-1])
+            none = pa.array([[]] * int(least.sum()), pa.list_(pa.int32()))
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(least.sum(), 2, np.int32)), pa.array(b[least]), pa.array(np.zeros(least.sum(), np.int32)), pa.array(a[least]), none], schema=_PAIRS)
 
 
 _CELLS_SQL = "kind int, a bigint, band int, b bigint, more array<int>, cell bigint"
@@ -341,9 +414,7 @@ _CELLS_SQL = "kind int, a bigint, band int, b bigint, more array<int>, cell bigi
 
 def _cells(batches):
     """kind 1: the pairs of each cell of a tile; kind 0: the documents a of each cell. A cell is its tile, unless the tile is split in parts * parts."""
-    for rows in batches:
-        if not rows.num_rows:
-            continue
+    for rows in (part for batch in batches for part in _portions(pa.Table.from_batches([batch]))):
         row, b = _unchained(rows)
         a, band, tile, parts = (rows[c].to_numpy(zero_copy_only=False)[row] for c in ("a", "band", "tile", "parts"))
         i, j = (K.mix(v.astype(np.int64).view(U)) % parts.astype(U) for v in (a, b))
@@ -384,33 +455,89 @@ def bitmap(grams: np.ndarray) -> np.ndarray:
     return np.packbits(bits).view(U)
 
 
+def _shared_bits(grams: list[np.ndarray], most: int = EXACT_WORDS) -> np.ndarray | None:
+    """For each set a row of bits, one for each n-gram that several sets have; None if that takes more than most words a row."""
+    flat = np.concatenate(grams)
+    order = np.argsort(flat, kind="stable")
+    new = np.append(True, flat[order][1:] != flat[order][:-1])
+    several = np.diff(np.append(np.flatnonzero(new), len(flat))) > 1
+    if several.sum() > 64 * most:
+        return None
+    bit = np.empty(len(flat), np.int64)
+    bit[order] = np.where(several, np.cumsum(several) - 1, -1)[np.cumsum(new) - 1]
+    of, used = np.repeat(np.arange(len(grams)), [len(g) for g in grams]), bit >= 0
+    out = np.zeros((len(grams), 64 * max(1, -(-int(several.sum()) // 64))), bool)
+    out[of[used], bit[used]] = True
+    return np.packbits(out, axis=1).view(U)
+
+
+def _alike(rows: pa.Table, t: float):
+    """(documents, sizes, copies, and for the pairs of a cell that are alike: places i, j of their documents, overlaps)."""
+    kind = rows["kind"].to_numpy()
+    is_set, is_pair = np.flatnonzero(kind == 0), np.flatnonzero(kind == 1)
+    own, bodies = rows["a"].to_numpy()[is_set], rows["grams"].combine_chunks()
+    order = np.argsort(own)
+    grams = [np.frombuffer(bodies[int(i)].as_buffer(), U) for i in is_set[order]]
+    own, copies = own[order], rows["copies"].to_numpy()[is_set[order]].astype(np.int64)
+    size, found = np.array([len(g) for g in grams], np.int64), []
+    pairs = rows.take(pa.array(is_pair))
+    row, b = _unchained(pairs)
+    x, y = np.searchsorted(own, pairs["a"].to_numpy()[row]), np.searchsorted(own, b)
+    exact = _shared_bits(grams) if len(x) > 2 * len(own) else None
+    maps = np.stack([bitmap(g) for g in grams]) if exact is None else None
+    for at in range(0, len(x), 1 << 14):
+        i, j = x[at : at + (1 << 14)], y[at : at + (1 << 14)]
+        need = np.ceil(t / (1 + t) * (size[i] + size[j]) - 1e-9)
+        if exact is not None:
+            overlap = np.zeros(len(i), np.int64)
+            for w in range(0, exact.shape[1], 16):
+                overlap += np.bitwise_count(exact[i, w : w + 16] & exact[j, w : w + 16]).sum(1, dtype=np.int64)
+        else:
+            only_i = np.bitwise_count(maps[i] & ~maps[j]).sum(1, dtype=np.int64)
+            only_j = np.bitwise_count(maps[j] & ~maps[i]).sum(1, dtype=np.int64)
+            may = np.minimum(size[i] - only_i, size[j] - only_j) >= need
+            i, j, need = i[may], j[may], need[may]
+            overlap = np.array([_overlap(grams[u], grams[v]) for u, v in zip(i.tolist(), j.tolist())], np.int64)
+        ok = overlap >= need
+        found.append((i[ok], j[ok], overlap[ok]))
+    return own, size, copies, *(np.concatenate(v) for v in zip(*found))
+
+
+def _checked(batches):
+    """The rows of each cell that has sets and pairs."""
+    for _, rows in groups(batches, "cell"):
+        if len(np.unique(rows["kind"].to_numpy())) == 2:
+            yield rows
+
+
 def _verify(t: float):
     schema = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("overlap", pa.int64()), ("size_left", pa.int64()), ("size_right", pa.int64())])
 
     def run(batches):
-        for _, rows in groups(batches, "cell"):
-            kind = rows["kind"].to_numpy()
-            is_set, is_pair = np.flatnonzero(kind == 0), np.flatnonzero(kind == 1)
-            if not len(is_set) or not len(is_pair):
+        for rows in _checked(batches):
+            own, size, _, i, j, overlap = _alike(rows, t)
+            for at in range(0, len(i), 1 << 16):
+                x, y = i[at : at + (1 << 16)], j[at : at + (1 << 16)]
+                yield batch_of(schema, own[x], own[y], overlap[at : at + (1 << 16)], size[x], size[y])
+
+    return run
+
+
+def _links(t: float):
+    """(a, b, links) of each document a that is alike others of its cell: the least document b that a chain of the cell's pairs ties it to, and
+    how many documents these others are, with their copies."""
+    schema = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("links", pa.int64())])
+
+    def run(batches):
+        for rows in _checked(batches):
+            own, _, copies, i, j, _ = _alike(rows, t)
+            if not len(i):
                 continue
-            own, bodies = rows["a"].to_numpy()[is_set], rows["grams"].combine_chunks()
-            order = np.argsort(own)
-            grams = [np.frombuffer(bodies[int(i)].as_buffer(), U) for i in is_set[order]]
-            own = own[order]
-            maps, size = np.stack([bitmap(g) for g in grams]), np.array([len(g) for g in grams])
-            pairs = rows.take(pa.array(is_pair))
-            row, b = _unchained(pairs)
-            x, y = np.searchsorted(own, pairs["a"].to_numpy()[row]), np.searchsorted(own, b)
-            for at in range(0, len(x), 1 << 14):
-                i, j = x[at : at + (1 << 14)], y[at : at + (1 << 14)]
-                need = np.ceil(t / (1 + t) * (size[i] + size[j]) - 1e-9)
-                only_i = np.bitwise_count(maps[i] & ~maps[j]).sum(1, dtype=np.int64)
-                only_j = np.bitwise_count(maps[j] & ~maps[i]).sum(1, dtype=np.int64)
-                may = np.minimum(size[i] - only_i, size[j] - only_j) >= need
-                i, j, need = i[may], j[may], need[may]
-                overlap = np.array([_overlap(grams[u], grams[v]) for u, v in zip(i.tolist(), j.tolist())], np.int64)
-                ok = overlap >= need if len(overlap) else np.zeros(0, bool)
-                yield batch_of(schema, own[i[ok]], own[j[ok]], overlap[ok], size[i[ok]], size[j[ok]])
+            links = np.zeros(len(own), np.int64)
+            for u, v in ((i, j), (j, i)):
+                links += np.bincount(u, copies[v], len(own)).astype(np.int64)
+            node, root = forest(i, j)
+            yield batch_of(schema, own[node], own[root], links[node])
 
     return run
 
@@ -439,13 +566,13 @@ def _one_text_each(texts: DataFrame, n: int) -> DataFrame:
 
 def _copies(batches):
     schema = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("size", pa.int64())])
-    for rows in batches:
+    for rows in (part for batch in batches for part in _portions(pa.Table.from_batches([batch]))):
         row, b = _unchained(rows)
         yield batch_of(schema, rows["a"].to_numpy()[row], b, rows["band"].to_numpy()[row].astype(np.int64))
 
 
-def matches(docs: DataFrame, threshold: float = THRESHOLD, n: int = N) -> tuple[DataFrame, DataFrame]:
-    """(a, b, overlap, sizes) of alike documents a < b with different sets, and (a, b, size): b has the same set as the lesser a, which stands for it."""
+def _worked(docs: DataFrame, threshold: float, n: int, step, kind: str) -> tuple[DataFrame, DataFrame]:
+    """What a step makes of the cells of pairs that may be alike, and (a, b, size): b has the same set as the lesser a, which stands for it."""
     texts = pick(docs, "doc_id", "text").select(F.col("doc_id").cast("bigint"), "text").where("doc_id IS NOT NULL AND text IS NOT NULL")
     texts = _one_text_each(texts, n)
     buckets = partitions(docs.sparkSession)
@@ -462,17 +589,41 @@ def matches(docs: DataFrame, threshold: float = THRESHOLD, n: int = N) -> tuple[
     pairs = united.where("kind = 1").drop("kind")
     low = united.where("kind = 2").groupBy("a").agg(F.min("b").alias("low"))
     tiled = pairs.join(low, "a", "left").withColumn("tile", F.least("a", "low")).drop("low")
-    wide = F.greatest(F.ceil(F.sqrt(F.sum(F.size("more") + 1) / TILE_PAIRS)), F.ceil((F.max(F.size("more")) + 1) / TILE_ROW))
-    large = tiled.groupBy("tile", "band").agg(wide.alias("parts")).where("parts > 1")
+    wide = F.greatest(F.ceil(F.sqrt(F.sum("pairs") / TILE_PAIRS)), F.ceil(F.max("pairs") / TILE_ROW))
+    large = tiled.groupBy("a", "tile", "band").agg(F.sum(F.size("more") + 1).alias("pairs")).groupBy("tile", "band").agg(wide.alias("parts")).where("parts > 1")
     split = tiled.join(large, ["tile", "band"], "left").withColumn("parts", F.coalesce("parts", F.lit(1)).cast("bigint"))
     cells = cut(split.mapInArrow(lean(_cells), _CELLS_SQL))
     members = cells.where("kind = 0").select("cell", F.col("a").alias("doc_id")).distinct()
     grams = texts.mapInArrow(lean(_sets_of(sieve(members.select("doc_id")), n)), "doc_id bigint, grams binary")
+    same = united.where("kind = 0").select("a", "band", "b", "more")
+    members = members.join(same.groupBy(F.col("a").alias("doc_id")).agg(F.sum(F.size("more") + 1).alias("further")), "doc_id", "left")
     none = F.lit(None)
-    sets_ = members.join(grams, "doc_id").select("cell", F.lit(0).alias("kind"), F.col("doc_id").alias("a"), none.cast("bigint").alias("b"), none.cast("array<int>").alias("more"), "grams")
-    rows = sets_.union(cells.where("kind = 1").select("cell", "kind", "a", "b", "more", none.cast("binary")))
-    alike = exchange(rows, _verify(threshold), "a bigint, b bigint, overlap bigint, size_left bigint, size_right bigint", "cell")
-    return alike, united.where("kind = 0").select("a", "band", "b", "more").mapInArrow(_copies, "a bigint, b bigint, size bigint")
+    sets_ = members.join(grams, "doc_id").select("cell", F.lit(0).alias("kind"), F.col("doc_id").alias("a"), none.cast("bigint").alias("b"), none.cast("array<int>").alias("more"), (1 + F.coalesce("further", F.lit(0))).alias("copies"), "grams")
+    rows = sets_.union(cells.where("kind = 1").select("cell", "kind", "a", "b", "more", F.lit(0).cast("bigint"), none.cast("binary")))
+    return exchange(rows, step, kind, "cell"), same.mapInArrow(lean(_copies), "a bigint, b bigint, size bigint")
+
+
+def matches(docs: DataFrame, threshold: float = THRESHOLD, n: int = N) -> tuple[DataFrame, DataFrame]:
+    """(a, b, overlap, sizes) of alike documents a < b with different sets, and (a, b, size): b has the same set as the lesser a, which stands for it."""
+    return _worked(docs, threshold, n, _verify(threshold), "a bigint, b bigint, overlap bigint, size_left bigint, size_right bigint")
+
+
+def linked(docs: DataFrame, threshold: float = THRESHOLD, n: int = N) -> tuple[DataFrame, DataFrame]:
+    """(a, b, links), see _links(), of which a document has a row for each cell; and (a, b): b has the same set as the lesser a. No pair leaves its cell."""
+    per, same = _worked(docs, threshold, n, _links(threshold), "a bigint, b bigint, links bigint")
+    return cut(per), cut(same.select("a", "b"))
+
+
+def classes(docs: DataFrame, threshold: float = THRESHOLD, n: int = N) -> DataFrame:
+    """(doc_id, class_id, links) of every document: see the module."""
+    per, same = linked(docs, threshold, n)
+    roots = components(per.select("a", "b").union(same)).toDF("doc_id", "class_id")
+    of_set = per.select(F.col("a").alias("doc_id"), "links").union(same.select("a", F.lit(1).cast("bigint"))).groupBy("doc_id").agg(F.sum("links").alias("links"))
+    of_copy = same.join(of_set, F.col("a") == F.col("doc_id")).select(F.col("b").alias("doc_id"), "links")
+    known = of_set.union(of_copy).join(roots, "doc_id").select("doc_id", "class_id", "links")
+    every = pick(docs, "doc_id").select(F.col("doc_id").cast("bigint")).where("doc_id IS NOT NULL")
+    rows = known.union(every.select("doc_id", F.lit(None).cast("bigint"), F.lit(0).cast("bigint")))
+    return rows.groupBy("doc_id").agg(F.coalesce(F.max("class_id"), "doc_id").alias("class_id"), F.max("links").alias("links"))
 
 
 def similar(docs: DataFrame, threshold: float = THRESHOLD, n: int = N) -> DataFrame:
@@ -495,8 +646,8 @@ def every_pair(pairs: DataFrame) -> DataFrame:
 
 def keep_one(docs: DataFrame, threshold: float = THRESHOLD, n: int = N) -> DataFrame:
     """The documents but those that a chain of alike documents ties to one with a lesser doc_id; with all their columns."""
-    alike, same = matches(docs, threshold, n)
-    roots = components(alike.select("a", "b").union(same.select("a", "b")))
+    per, same = linked(docs, threshold, n)
+    roots = components(per.select("a", "b").union(same))
     gone = roots.where("node <> root").select(F.col("node").alias("gone_id"))
     names = docs.columns
     plain = docs.toDF(*(f"c{i}" for i in range(len(names))))
