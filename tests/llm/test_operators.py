@@ -199,6 +199,31 @@ def test_ngram_join_splits_large_tiles(spark, monkeypatch):
     assert {(r.left_id, r.right_id): r.jaccard for r in ngram_join.every_pair(ngram_join.similar(frame(spark, rows))).collect()} == want
 
 
+def test_ngram_join_classes(spark, monkeypatch, docs, empty):
+    """A row for each document, with the class and the number of links that all pairs give; tiles are split or not, and pairs in hand are few."""
+    rng = random.Random(8)
+    base = prose(90, rng).split()
+    rows = [(1000 + i, " ".join(w if rng.random() > 0.03 else rng.choice(WORDS) for w in base)) for i in range(60)]
+    rows += [(i + 500, t) for i, t in rows[:20]] + ROWS + EDGE
+    sets = {d: s for d, t in rows if d is not None and t is not None and (s := sets_of(t))}
+    ids = {d for d, _ in rows if d is not None}
+    links, root = Counter(), {d: d for d in ids}
+    for a in sorted(sets):
+        for b in sorted(sets):
+            if a < b and len(sets[a] & sets[b]) >= ngram_join.THRESHOLD * len(sets[a] | sets[b]):
+                links[a] += 1
+                links[b] += 1
+                low, high = sorted((root[a], root[b]))
+                root = {k: low if v == high else v for k, v in root.items()}
+    want = {(d, root[d], links[d]) for d in ids}
+    assert max(links.values()) > 50
+    for pairs in (1 << 19, 64):
+        monkeypatch.setattr(ngram_join, "TILE_PAIRS", pairs)
+        got = ngram_join.classes(frame(spark, rows))
+        assert got.columns == ["doc_id", "class_id", "links"] and sorted(tuple(r) for r in got.collect()) == sorted(want)
+    assert ngram_join.classes(empty).count() == 0
+
+
 def test_ngram_join_variants(monkeypatch):
     """Hundreds of variants of a text, all of which share n-grams: every pair is a candidate, few come more than three times, and what a task holds or a row has stays bounded."""
     rng = random.Random(3)
