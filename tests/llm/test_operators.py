@@ -10,7 +10,7 @@ import pyarrow.compute as pc
 import pytest
 
 import corpus_pipeline
-from xmlview.llm import components, decontaminate, frames, kernels, license_scan, line_dedup, lm_score, nearest, ngram_join, sentencepiece_scan, substring_dedup, toxicity, warc
+from xmlview.llm import components, decontaminate, frames, kernels, license_scan, line_dedup, lm_score, nearest, ngram_join, queries, sentencepiece_scan, substring_dedup, toxicity, warc
 
 random.seed(11)
 WORDS = ["".join(random.choice("abcdefgéüñ") for _ in range(random.randint(2, 8))) for _ in range(400)]
@@ -525,6 +525,34 @@ def test_neighbours_without_clusters(spark):
     assert np.mean([len(got[i] & set(near[i].tolist())) / 10 for i in range(len(x))]) > 0.99
 
 
+def test_search(spark, tmp_path):
+    """Every 50th vector against all of them, with and without clusters; nothing else is asked, all vectors are answers, and each query gets all k."""
+    rng = np.random.default_rng(4)
+    loose = rng.normal(size=(6000, 24)).astype(np.float32)
+    tight = (rng.normal(size=(40, 24))[rng.integers(0, 40, 6000)] + 0.2 * rng.normal(size=(6000, 24))).astype(np.float32)
+    odd = [(50000, None, 1), (None, loose[0].tolist(), 1), (50050, [1.0], 1), (50100, [float("nan")] * 24, 1)]
+    for x, n, size in ((loose, 6000, 16), (tight, 6000, 16), (loose, 6000, 96), (loose, 200, 96), (loose, 7, 96)):
+        rows = [(i - 100, v.tolist(), 1) for i, v in enumerate(x[:n])] + [(9999, x[3].tolist(), 1), (3 - 100, x[3].tolist(), 1), (10000, x[3].tolist(), 1)]
+        table = spark.createDataFrame(rows + odd, "vec_id bigint, embedding array<float>, list int")
+        table.write.parquet(f"{tmp_path}/embeddings.parquet", mode="overwrite")
+        got = defaultdict(list)
+        for r in (queries.op3_nearest_neighbours(spark, str(tmp_path)) if size == 96 else nearest.search(table, list_size=size)).orderBy("vec_id", "rank").collect():
+            got[r.vec_id].append((r.neighbour_id, r.distance))
+        ids = np.array([*range(-100, n - 100), 9999, 10000])
+        full = np.concatenate((x[:n], x[3:4], x[3:4]))
+        asked = [i for i in ids.tolist() if i % 50 == 0]
+        assert set(got) == set(asked)
+        d = nearest.distances(full, full)
+        np.fill_diagonal(d, np.inf)
+        at = {i: j for j, i in enumerate(ids.tolist())}
+        near = {i: set(ids[np.argsort(d[at[i]], kind="stable")[: min(10, n + 1)]].tolist()) for i in asked}
+        found = np.mean([len(near[i] & {o for o, _ in got[i]}) / len(near[i]) for i in asked])
+        assert found >= (0.9 if n > 7 else 1), (found, n, size)
+        assert got[10000][:2] == [(-97, 0.0), (9999, 0.0)] and all(len(got[i]) == min(10, n + 1) and i not in dict(got[i]) for i in asked)
+        assert all(abs(x - np.sqrt(((full[at[i]].astype(float) - full[at[o]]) ** 2).sum())) < 1e-6 for i in asked for o, x in got[i])
+    assert nearest.search(table.limit(0)).count() == 0 and nearest.search(table.where("vec_id = -50")).count() == 0
+
+
 def test_pipeline(spark, tmp_path, docs):
     rng = random.Random(8)
     toxic = [(3000 + i, prose(50, rng) + (" scumword " + prose(20, rng) if i % 4 == 0 else "")) for i in range(200)]
